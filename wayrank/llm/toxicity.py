@@ -106,7 +106,7 @@ def narrow_lexicon(names: tuple[str, ...], fired: np.ndarray, y: np.ndarray) ->
     stems = [n.rstrip("*") for n in names]
     barred = np.zeros(len(names), bool)
     out, weight, other = [], (y == 1).astype(float), (y == 0).sum()
-    o, least = fired[y == 0].sum(0), np.log(10 * max(1, fired.shape[1]))
+    o, least = fired[y == 0].sum(0), 2 + 1.5 * np.log(max(1, fired.shape[1]))
     while len(out) < fired.shape[1] and weight.sum() > 0:
         found = _evidence(weight @ fired, o, weight.sum() / (weight.sum() + other))
         found[barred] = 0
