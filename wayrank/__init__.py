@@ -1,0 +1 @@
+"""Importance-weighted trajectory search on Spark."""
