@@ -23,16 +23,18 @@ from wayrank.llm.common import hash_bound, held_out
 #: Length of the hashed vectors.
 DIM = 8192
 UNKNOWN = "und"
+#: No letters are assigned from here on.
+LAST = 0x323FF
 
 
 @functools.cache
 def _letters() -> tuple[np.ndarray, np.ndarray]:
-    """For every code point: is it a letter; its lower case (where that is one code point)."""
-    chars = [chr(i) for i in range(0x110000)]
-    is_letter = np.fromiter((c.isalpha() for c in chars), bool, len(chars))
-    lower = np.arange(len(chars), dtype=np.uint32)
-    for i in np.flatnonzero(is_letter):
-        if len(x := chars[i].lower()) == 1:
+    """For code points below LAST (the last is no letter and stands for all above): is it a
+    letter; its lower case (where that is one code point)."""
+    is_letter = np.fromiter((chr(i).isalpha() for i in range(LAST + 1)), bool, LAST + 1)
+    lower = np.arange(LAST + 1, dtype=np.uint32)
+    for i in np.flatnonzero(is_letter).tolist():
+        if len(x := chr(i).lower()) == 1:
             lower[i] = ord(x)
     return is_letter, lower
 
@@ -41,6 +43,7 @@ def ngrams(text: str | None) -> tuple[np.ndarray, np.ndarray, int]:
     """Hashed n-grams of the whole text (ascending), their counts, and the number of letters."""
     is_letter, lower = _letters()
     codes = np.frombuffer((text or "").encode("utf-32-le", "surrogatepass"), "<u4")
+    codes = np.minimum(codes, LAST)
     letter = is_letter[codes]
     n = int(letter.sum())
     if not n:
@@ -119,28 +122,26 @@ def fit(docs: DataFrame, *, text: str = "text", lang: str = "lang", key: str = "
 
     got = known.where(F.col("h") <= bound).select("lang", "text").mapInPandas(vectors, "lang string, at binary, counts binary, n long").limit(2 * sample).collect()
     got = sorted(got, key=lambda r: (r["lang"], bytes(r["at"]), bytes(r["counts"])))
-    counts = np.zeros((len(got), DIM), np.float32)
-    for i, r in enumerate(got):
-        counts[i, np.frombuffer(r["at"], "<u2")] = np.frombuffer(r["counts"], "<u4")
-    idf = np.log((1 + len(got)) / (1 + (counts > 0).sum(0))) + 1
-    x = np.log1p(counts) * idf.astype(np.float32)
-    x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
-    of = np.array([r["lang"] for r in got])
-    langs, centroids = [], []
-    for name in sorted(set(of)):
-        rows = x[of == name]
-        k = max(1, min(clusters, len(rows) // 8))
-        centroids.append(_cluster(rows, k))
-        langs += [name] * k
-    model = Model(tuple(langs), np.vstack(centroids) if centroids else np.zeros((0, DIM)), idf, np.zeros(16))
-    floors = np.full(16, np.inf)
-    own = np.array(langs)
-    for i, r in enumerate(got):
-        b = _bin(r["n"])
-        floors[b] = min(floors[b], float((model.centroids[own == of[i]] @ x[i]).max()))
+    df, rows = np.zeros(DIM), {}
+    for r in got:
+        at = np.frombuffer(r["at"], "<u2").astype(np.int64)
+        df[at] += 1
+        rows.setdefault(r["lang"], []).append((at, np.frombuffer(r["counts"], "<u4"), r["n"]))
+    idf = (np.log((1 + len(got)) / (1 + df)) + 1).astype(np.float32)
+    langs, centroids, floors = [], [], np.full(16, np.inf)
+    for name in sorted(rows):  # one language's vectors at a time are dense
+        x = np.zeros((len(rows[name]), DIM), np.float32)
+        for v, (at, c, _) in zip(x, rows[name], strict=True):
+            v[at] = np.log1p(c) * idf[at]
+        x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
+        own = _cluster(x, max(1, min(clusters, len(x) // 8)))
+        for best, (_, _, n) in zip((x @ own.T).max(1), rows[name], strict=True):
+            floors[_bin(n)] = min(floors[_bin(n)], float(best))
+        langs += [name] * len(own)
+        centroids.append(own)
     floors = np.minimum.accumulate(floors[::-1])[::-1] * slack
     floors[np.isinf(floors)] = floors[np.isfinite(floors)].max() if np.isfinite(floors).any() else 0.0
-    return Model(model.langs, model.centroids.astype(np.float32), idf.astype(np.float32), floors)
+    return Model(tuple(langs), np.vstack(centroids).astype(np.float32) if centroids else np.zeros((0, DIM), np.float32), idf, floors)
 
 
 def predict_column(model: Model, text: Column) -> Column:

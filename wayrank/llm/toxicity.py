@@ -86,7 +86,7 @@ def _evidence(t: np.ndarray, o: np.ndarray, base: float) -> np.ndarray:
     return np.where(p > base, ratio, 0.0)
 
 
-def choose_lexicon(rows: list[tuple[str, int, int]], toxic: int, other: int, most: int = 512, lift: float = 12.0, among: float = 1e6) -> tuple[str, ...]:
+def choose_lexicon(rows: list[tuple[str, int, int]], toxic: int, other: int, most: int = 384, lift: float = 12.0, among: float = 1e6) -> tuple[str, ...]:
     """Candidates from (feature, toxic texts, other texts): those with lift and with
     more evidence than chance gives the best of ``among`` features, most evidence first."""
     if not rows:
@@ -100,7 +100,7 @@ def choose_lexicon(rows: list[tuple[str, int, int]], toxic: int, other: int, mos
 
 def narrow_lexicon(names: tuple[str, ...], fired: np.ndarray, y: np.ndarray) -> list[int]:
     """Greedy cover: of the candidates (columns) those that stay evidence for toxic texts
-    (y = 1) when a text counts half as much for each chosen one that it holds already;
+    (y = 1) when a text counts 0.3 times as much for each chosen one that it holds already;
     the rest only come along in texts that are toxic anyway. Of a word and its
     beginnings one is chosen."""
     stems = [n.rstrip("*") for n in names]
@@ -115,7 +115,7 @@ def narrow_lexicon(names: tuple[str, ...], fired: np.ndarray, y: np.ndarray) ->
             break
         out.append(best)
         barred |= np.array([n.startswith(stems[best]) or stems[best].startswith(n) for n in stems])
-        weight[fired[:, best] > 0] /= 2
+        weight[fired[:, best] > 0] *= 0.3
     return sorted(out)
 
 
@@ -236,11 +236,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
     some = slim.where(order <= F.lit(hash_bound(unlabelled / max(total, 1))))
     votes = labelled.select("text", "y").unionByName(some.join(known, "doc_id", "left_anti").select("text", F.lit(-1).alias("y"))).mapInPandas(vote, "y int, hits binary").limit(4 * sample + 2 * unlabelled).collect()
     votes = sorted((r["y"], bytes(r["hits"])) for r in votes)
-    hits = np.array([np.frombuffer(h, np.uint8) for _, h in votes], float).reshape(len(votes), len(voters))
-    fired, y = np.minimum(hits, 1), np.array([v[0] for v in votes])
+    hits = np.frombuffer(b"".join(h for _, h in votes), np.uint8).reshape(len(votes), len(voters))
+    fired, y = (hits > 0).astype(np.float32), np.array([v[0] for v in votes])
     kept = narrow_lexicon(voters.lexicon, fired[:, : len(voters.lexicon)], y)
     columns = [*kept, *range(len(voters.lexicon), len(voters))]
-    voters, fired, hits = Voters(tuple(voters.lexicon[i] for i in kept)), fired[:, columns], hits[:, columns]
+    voters, fired, hits = Voters(tuple(voters.lexicon[i] for i in kept)), fired[:, columns].astype(float), hits[:, columns].astype(float)
     model = fit_label_model(fired, y)
     coef, bias = train_linear(_design(hits, len(voters.lexicon)), model.posterior(fired))
     return Model(voters, model, coef, bias)
