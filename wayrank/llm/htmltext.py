@@ -28,8 +28,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from wayrank.llm.common import cut
 from wayrank.llm.url_filter import split_url
 
+#: Template tokens that may be broadcast (a dozen bytes each), and salts of a host beyond that.
+MOST_SENT, SALTS = 500_000, 64
+
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 ATTRIBUTE = re.compile(r"([a-zA-Z-]+)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+)")
 
@@ -176,14 +180,15 @@ def templates(pages: DataFrame, *, url: str = "url", page: str = "html", support
 
     def count(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
-            rows = []
-            for at, uid, body in zip(frame["host"], frame["uid"], frame["html"], strict=True):
-                tags, blocks = occurrence(body)
-                for is_block, counts in ((False, tags), (True, blocks)):
-                    for token, n in counts.items():
-                        rows.append((at, token, is_block, xxhash.xxh64_intdigest(f"{uid}:{n}") >> 16, n))
-                rows.append((at, 0, False, xxhash.xxh64_intdigest(f"{uid}:1") >> 16, 1))  # the page itself
-            yield pd.DataFrame(rows, columns=["host", "token", "block", "vector", "n"])
+            for start in range(0, len(frame), 500):
+                rows, part = [], frame.iloc[start : start + 500]
+                for at, uid, body in zip(part["host"], part["uid"], part["html"], strict=True):
+                    tags, blocks = occurrence(body)
+                    for is_block, counts in ((False, tags), (True, blocks)):
+                        for token, n in counts.items():
+                            rows.append((at, token, is_block, xxhash.xxh64_intdigest(f"{uid}:{n}") >> 16, n))
+                    rows.append((at, 0, False, xxhash.xxh64_intdigest(f"{uid}:1") >> 16, 1))  # the page itself
+                yield pd.DataFrame(rows, columns=["host", "token", "block", "vector", "n"])
 
     slim = pages.select(host.alias("host"), F.monotonically_increasing_id().alias("uid"), F.coalesce(F.col(page), F.lit("")).alias("html"))
     seen = slim.mapInPandas(count, "host string, token long, block boolean, vector long, n long")
@@ -200,11 +205,18 @@ def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", p
     A null page has empty text, a null url belongs to the host without a name. Repeated
     rows stay, a host with fewer than ``support`` pages has no template and is read by
     its elements alone, an empty table gives an empty result, other columns are not
-    read.
+    read. Templates are broadcast if they hold at most ``MOST_SENT`` tokens; beyond it
+    pages are joined to them by host and salt, so that a large host is split.
     """
-    known = templates(pages, url=url, page=page, support=support)
+    known = cut(templates(pages, url=url, page=page, support=support))
     host = split_url(F.col(url))[0]
-    rows = pages.select(F.col(page_id).alias("page_id"), F.col(url).alias("url"), host.alias("host"), F.col(page).alias("html")).join(known, "host", "left")
+    rows = pages.select(F.col(page_id).alias("page_id"), F.col(url).alias("url"), host.alias("host"), F.col(page).alias("html"))
+    sent = known.agg(F.count(F.lit(1)) + F.coalesce(F.sum(F.size("blocks")), F.lit(0))).first()[0]
+    if sent <= MOST_SENT:
+        rows = rows.join(F.broadcast(known), "host", "left")
+    else:
+        salted = known.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        rows = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(salted, ["host", "salt"], "left")
 
     @F.pandas_udf("string")
     def run(bodies: pd.Series, blocks: pd.Series) -> pd.Series:
