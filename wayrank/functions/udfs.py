@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from wayrank.operators.grid import Space
@@ -46,13 +47,13 @@ def box_of(x: str = "x", y: str = "y") -> Column:
     return F.struct(F.min(x).alias("x0"), F.min(y).alias("y0"), F.max(x).alias("x1"), F.max(y).alias("y1"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def max_weight(w: pd.Series) -> float:
     """A grouped aggregate in pandas, for the interface's sake; ``max`` is the fast form."""
     return float(w.max()) if len(w) else float("nan")
 
 
-@udtf(returnType="level int, code long, seq int")
+@udtf(returnType=T.StructType([T.StructField("level", T.IntegerType()), T.StructField("code", T.LongType()), T.StructField("seq", T.IntegerType())]))
 class DominanceCells:
     """Table function: the cells of one packed trajectory's diagram, (level, code) with each candidate's seq."""
 

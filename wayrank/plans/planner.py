@@ -20,17 +20,14 @@ def plan_search(wpoints: DataFrame, places: DataFrame, k: int, index: object | N
     return "bulk" if places.select("query_id").distinct().count() >= MANY_QUERIES else "grid_ta"
 
 
-def plan_text(df: DataFrame) -> str:
-    return df._jdf.queryExecution().toString()
-
-
 def executed(df: DataFrame) -> str:
-    return df._jdf.queryExecution().executedPlan().toString()
+    """The physical plan in the formatted layout, with every node's details."""
+    return df.sparkSession._jvm.PythonSQLUtils.explainString(df._jdf.queryExecution(), "formatted")
 
 
 def exchanges(df: DataFrame) -> int:
     """Shuffles of the physical plan."""
-    return len(re.findall(r"^[\s:+*()\d-]*(?:\+- )?Exchange (?:hash|range|Single|Round)", executed(df), re.M))
+    return len(re.findall(r"^\(\d+\) Exchange", executed(df), re.M))
 
 
 def pushed_filters(df: DataFrame) -> list[str]:

@@ -15,7 +15,11 @@ from wayrank.sources.tables import table
 WP = O.ctes(O.WALK_USER, *O.weigh("walk_user"))
 P = O.ctes(O.WALK_USER)
 Q = O.ctes(*O.USER)
-BY = Window.partitionBy("traj_id").orderBy("seq")
+
+
+def by():  # noqa: ANN201
+    """The window of a trajectory's samples in order."""
+    return Window.partitionBy("traj_id").orderBy("seq")
 
 
 def _walk(spark: SparkSession, d: str) -> DataFrame:
@@ -162,7 +166,7 @@ STEP = "sqrt((x - lag(x) over w) * (x - lag(x) over w) + (y - lag(y) over w) * (
 
 @query(WP + f"select traj_id, count(*) as n, round(sum(step), 3) as length, round(max(t) - min(t), 3) as duration, round(min(x), 3) as x0, round(max(y), 3) as y1, round(max(w), 6) as w_max from (select *, {STEP} as step from wp window w as (partition by traj_id order by seq)) group by 1")
 def agg_traj_profile(spark: SparkSession, d: str) -> DataFrame:
-    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(BY), F.lag("y").over(BY))
+    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(by()), F.lag("y").over(by()))
     g = weighted(spark, d).withColumn("step", step).groupBy("traj_id")
     return g.agg(
         F.count(F.lit(1)).alias("n"), F.round(F.sum("step"), 3).alias("length"), F.round(F.max("t") - F.min("t"), 3).alias("duration"),
@@ -251,16 +255,16 @@ def agg_stats(spark: SparkSession, d: str) -> DataFrame:
 
 @query(P + f"select traj_id, seq, round({STEP}, 4) as step, round({STEP} / nullif(t - lag(t) over w, 0), 6) as speed, round(atan2(lead(y) over w - y, lead(x) over w - x), 6) as heading from walk_user window w as (partition by traj_id order by seq)")
 def win_lag_step(spark: SparkSession, d: str) -> DataFrame:
-    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(BY), F.lag("y").over(BY))
-    gap = F.col("t") - F.lag("t").over(BY)
-    heading = F.atan2(F.lead("y").over(BY) - F.col("y"), F.lead("x").over(BY) - F.col("x"))
+    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(by()), F.lag("y").over(by()))
+    gap = F.col("t") - F.lag("t").over(by())
+    heading = F.atan2(F.lead("y").over(by()) - F.col("y"), F.lead("x").over(by()) - F.col("x"))
     return _walk(spark, d).select("traj_id", "seq", F.round(step, 4).alias("step"), F.round(step / F.nullif(gap, F.lit(0.0)), 6).alias("speed"), F.round(heading, 6).alias("heading"))
 
 
 @query(P + f"select traj_id, seq, round(coalesce(sum(step) over (partition by traj_id order by seq), 0), 3) as path from (select *, {STEP} as step from walk_user window w as (partition by traj_id order by seq))")
 def win_running_path(spark: SparkSession, d: str) -> DataFrame:
-    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(BY), F.lag("y").over(BY))
-    path = F.sum("step").over(BY.rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    step = geo.dist(F.col("x"), F.col("y"), F.lag("x").over(by()), F.lag("y").over(by()))
+    path = F.sum("step").over(by().rowsBetween(Window.unboundedPreceding, Window.currentRow))
     return _walk(spark, d).withColumn("step", step).select("traj_id", "seq", F.round(F.coalesce(path, F.lit(0.0)), 3).alias("path"))
 
 
@@ -284,7 +288,7 @@ def win_rank_kinds(spark: SparkSession, d: str) -> DataFrame:
 
 @query(P + "select traj_id, seq, round(first_value(x) over w, 4) as f, round(last_value(x) over w, 4) as l, round(nth_value(x, 3) over w, 4) as third from walk_user window w as (partition by traj_id order by seq rows between unbounded preceding and unbounded following)")
 def win_first_last(spark: SparkSession, d: str) -> DataFrame:
-    w = BY.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    w = by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return _walk(spark, d).select("traj_id", "seq", F.round(F.first("x").over(w), 4).alias("f"), F.round(F.last("x").over(w), 4).alias("l"), F.round(F.nth_value("x", 3).over(w), 4).alias("third"))
 
 

@@ -13,6 +13,7 @@ def local_session(cores: int = 8, memory: str = "8g") -> SparkSession:
     conf = {
         "spark.sql.shuffle.partitions": "8", "spark.driver.memory": memory, "spark.ui.enabled": "false", "spark.sql.session.timeZone": "UTC",
         "spark.sql.adaptive.enabled": "true", "spark.sql.execution.arrow.pyspark.enabled": "true", "spark.ui.showConsoleProgress": "false",
+        "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
     }
     spark = SparkSession.builder.master(f"local[{cores}]").appName("wayrank").config(map=conf).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
