@@ -7,7 +7,8 @@ so far (all its members at once, as arrays), compares its members with one anoth
 keeps diverse neighbours and links back. Queries visit every shard in blocks, and
 each shard's best are merged.
 
-Largest inner product is made nearest by one more component, which brings all vectors
+Equal vectors of a shard are one node with several ids, so copies neither crowd the
+neighbour lists nor hide one another. Largest inner product is made nearest by one more component, which brings all vectors
 of a shard to the same length; a query has 0 there. Scores are inner products of the
 original vectors in double precision.
 """
@@ -28,8 +29,9 @@ from pyspark.sql import functions as F
 class Graph:
     """A shard's index. ``layers[0]`` has a row for each vector; row i of layer l > 0 is that of vector ``members[l][i]``."""
 
-    ids: np.ndarray
-    vectors: np.ndarray  # double, as given
+    ids: np.ndarray  # vector i has ids[starts[i]:starts[i + 1]], ascending
+    starts: np.ndarray
+    vectors: np.ndarray  # double, as given, all different
     layers: list[np.ndarray]
     members: list[np.ndarray]
     entry: int
@@ -78,12 +80,11 @@ def _beam(points: np.ndarray, queries: np.ndarray, neighbours: np.ndarray, start
 def _diverse(points: np.ndarray, at: np.ndarray, sims: np.ndarray, most: int) -> np.ndarray:
     """Of candidates (rows; best first, -1 for none) those nearer to the centre than to any kept before; then the best others."""
     b, c = at.shape
-    half = (points * points).sum(1) / 2
     kept = np.full((b, most), -1)
     count = np.zeros(b, int)
     chosen = np.zeros((b, c), bool)
     vec = points[at]
-    # In terms of squared distance: |x-k|^2 > |x-q|^2  <=>  half(k) - x.k > half(q) - x.q; all have equal length here.
+    # All points have equal length, so nearer means a larger inner product.
     to_kept = np.full((b, c), -np.inf, np.float32)
     for j in range(c):
         ok = (at[:, j] >= 0) & (count < most) & (to_kept[:, j] < sims[:, j])
@@ -94,7 +95,6 @@ def _diverse(points: np.ndarray, at: np.ndarray, sims: np.ndarray, most: int) ->
         count[who] += 1
         chosen[who, j] = True
         to_kept[who] = np.maximum(to_kept[who], np.einsum("bcd,bd->bc", vec[who], vec[who, j]))
-    del half
     for j in range(c):
         who = np.flatnonzero((at[:, j] >= 0) & ~chosen[:, j] & (count < most))
         kept[who, count[who]] = at[who, j]
@@ -125,8 +125,14 @@ def _link_back(points: np.ndarray, layer: np.ndarray, new: np.ndarray, chosen: n
         layer[nodes[part]] = np.where(room[:, None], both[:, :most], _diverse(points, both, sims, most))
 
 
-def build(ids: np.ndarray, vectors: np.ndarray, *, m: int = 12, width: int = 48, batch: int = 256) -> Graph:
+def build(all_ids: np.ndarray, vectors: np.ndarray, *, m: int = 16, width: int = 64, batch: int = 256) -> Graph:
     """Graph of a shard: rows of up to 2m neighbours on the lowest layer, m above."""
+    order = np.argsort(all_ids, kind="stable")
+    all_ids, vectors = all_ids[order], np.ascontiguousarray(vectors[order]) + 0.0  # no negative zeros
+    _, first, group = np.unique(vectors.view(f"V{vectors.shape[1] * 8}").ravel(), return_index=True, return_inverse=True)
+    sizes = np.bincount(group, minlength=len(first))
+    all_ids, starts = all_ids[np.argsort(group, kind="stable")], np.concatenate(([0], np.cumsum(sizes)))
+    vectors, ids = vectors[first], all_ids[starts[:-1]]
     n = len(ids)
     points = _augment(vectors)
     u = np.array([(xxhash.xxh64_intdigest(int(i).to_bytes(8, "little", signed=True), 3) + 1) / 2**64 for i in ids])
@@ -160,12 +166,12 @@ def build(ids: np.ndarray, vectors: np.ndarray, *, m: int = 12, width: int = 48,
             _link_back(points, layers[k], group, chosen)
         done += len(group)
     members = [np.arange(n)] + [np.flatnonzero(level >= k) for k in range(1, top + 1)]
-    return Graph(ids, vectors, [layers[0], *(layers[k][members[k]] for k in range(1, top + 1))], members, entry)
+    return Graph(all_ids, starts, vectors, [layers[0], *(layers[k][members[k]] for k in range(1, top + 1))], members, entry)
 
 
-def search(graph: Graph, queries: np.ndarray, k: int, width: int = 96) -> tuple[np.ndarray, np.ndarray]:
-    """Positions (queries x k, -1 for none) and inner products in double precision."""
-    n, points = len(graph.ids), graph.vectors.astype(np.float32)
+def search(graph: Graph, queries: np.ndarray, k: int, width: int = 224) -> tuple[np.ndarray, np.ndarray]:
+    """Ids (queries x k, -1 for none) and inner products in double precision, best first, ties to the smaller id."""
+    n, points = len(graph.vectors), graph.vectors.astype(np.float32)
     asked = queries.astype(np.float32)
     at = np.full((len(queries), 1), graph.entry)
     for level in range(len(graph.layers) - 1, 0, -1):
@@ -174,9 +180,18 @@ def search(graph: Graph, queries: np.ndarray, k: int, width: int = 96) -> tuple[
         at, _ = _beam(points, asked, full, at[:, :1], 1, 1)
     at, _ = _beam(points, asked, graph.layers[0], at, max(width, k))
     score = np.where(at >= 0, np.einsum("qsd,qd->qs", graph.vectors[at], queries), -np.inf)
-    ids = np.where(at >= 0, graph.ids[at], np.iinfo(np.int64).max)
+    # No more than the k smallest ids of a vector can be among the k best.
+    counts = np.where(at >= 0, np.minimum(np.diff(graph.starts), k)[at], 0)
+    wide = int(counts.max())
+    ids = np.full((*at.shape, wide), np.iinfo(np.int64).max)
+    for j in range(wide):
+        has = counts > j
+        ids[has, j] = graph.ids[graph.starts[at[has]] + j]
+    ids, score = ids.reshape(len(at), -1), np.repeat(score, wide, axis=1)
+    score[ids == np.iinfo(np.int64).max] = -np.inf
     order = np.lexsort((ids, -score), axis=1)[:, :k]
-    return np.take_along_axis(at, order, 1), np.take_along_axis(score, order, 1)
+    ids, score = np.take_along_axis(ids, order, 1), np.take_along_axis(score, order, 1)
+    return np.where(np.isinf(score), -1, ids), score
 
 
 def usable(vector: Column) -> Column:
@@ -185,7 +200,7 @@ def usable(vector: Column) -> Column:
     return F.coalesce(vector.isNotNull() & (F.size(vector) > 0) & good & F.exists(vector, lambda x: x != 0), F.lit(False))
 
 
-INDEX = "dim int, shard int, ids binary, vectors binary, levels int, widths binary, counts binary, members binary, neighbours binary, entry int"
+INDEX = "dim int, shard int, ids binary, starts binary, vectors binary, levels int, widths binary, counts binary, members binary, neighbours binary, entry int"
 
 
 def index(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", rows: int = 8192) -> DataFrame:
@@ -198,7 +213,7 @@ def index(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embeddin
         frame = frame.sort_values("id", kind="stable")
         g = build(frame["id"].to_numpy(np.int64), np.stack(frame["v"].to_numpy()).astype(float))
         return pd.DataFrame([{
-            "dim": key[0], "shard": key[1], "ids": g.ids.astype("<i8").tobytes(), "vectors": g.vectors.astype("<f8").tobytes(), "levels": len(g.layers),
+            "dim": key[0], "shard": key[1], "ids": g.ids.astype("<i8").tobytes(), "starts": g.starts.astype("<i8").tobytes(), "vectors": g.vectors.astype("<f8").tobytes(), "levels": len(g.layers),
             "widths": np.array([x.shape[1] for x in g.layers], "<i4").tobytes(), "counts": np.array([len(x) for x in g.members], "<i4").tobytes(),
             "members": np.concatenate(g.members).astype("<i4").tobytes(), "neighbours": np.concatenate([x.ravel() for x in g.layers]).astype("<i4").tobytes(), "entry": g.entry,
         }])
@@ -208,13 +223,13 @@ def index(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embeddin
 
 def load(row: pd.Series) -> Graph:
     """The graph of an index row."""
-    ids = np.frombuffer(row["ids"], "<i8")
+    ids, starts = np.frombuffer(row["ids"], "<i8"), np.frombuffer(row["starts"], "<i8")
     widths, counts = np.frombuffer(row["widths"], "<i4"), np.frombuffer(row["counts"], "<i4")
     flat, names = np.frombuffer(row["neighbours"], "<i4").astype(np.int64), np.frombuffer(row["members"], "<i4").astype(np.int64)
     stops, ends = np.cumsum(widths * counts), np.cumsum(counts)
     layers = [flat[e - w * c : e].reshape(c, w) for e, w, c in zip(stops, widths, counts, strict=True)]
     members = [names[e - c : e] for e, c in zip(ends, counts, strict=True)]
-    return Graph(ids, np.frombuffer(row["vectors"], "<f8").reshape(len(ids), -1), layers, members, int(row["entry"]))
+    return Graph(ids, starts, np.frombuffer(row["vectors"], "<f8").reshape(len(starts) - 1, -1), layers, members, int(row["entry"]))
 
 
 def nearest(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, rows: int = 8192, block: int = 256) -> DataFrame:
@@ -227,7 +242,6 @@ def nearest(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedd
     task holds its graph and one block of queries.
     """
     graphs = index(vectors, vec_id=vec_id, vector=vector, rows=rows)
-    places = graphs.select("dim", "shard")
     asked = vectors.select(F.col(vec_id).cast("bigint").alias("id"), F.col(vector).cast("array<double>").alias("v")).where(F.col("id").isNotNull() & (F.col("id") % every == 0) & usable(F.col("v")))
     n = vectors.count()
     shards = max(1, -(-n // rows))
@@ -235,7 +249,6 @@ def nearest(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedd
     blocks = asked.groupBy("dim", "block").agg(F.collect_list(F.struct("id", "v")).alias("queries"))  # about ``block`` rows each, by a hash
     sent = blocks.select("dim", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), "block", "queries")
     both = graphs.withColumn("block", F.lit(-1)).unionByName(sent, allowMissingColumns=True)
-    del places
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         graph, of = None, None
@@ -247,9 +260,9 @@ def nearest(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedd
                 if of != (row["dim"], row["shard"]):
                     continue  # no vectors there
                 ids = np.array([q["id"] for q in row["queries"]], np.int64)
-                at, score = search(graph, np.array([q["v"] for q in row["queries"]], float), k + 1)
-                out = pd.DataFrame({"query_id": np.repeat(ids, at.shape[1]), "vec_id": graph.ids[at].ravel(), "score": score.ravel()})
-                yield out[(at.ravel() >= 0) & (out["query_id"] != out["vec_id"])]
+                found, score = search(graph, np.array([q["v"] for q in row["queries"]], float), k + 1)
+                out = pd.DataFrame({"query_id": np.repeat(ids, found.shape[1]), "vec_id": found.ravel(), "score": score.ravel()})
+                yield out[~np.isinf(score.ravel()) & (out["query_id"] != out["vec_id"])]
 
     found = both.repartition(max(1, shards), "dim", "shard").sortWithinPartitions("dim", "shard", "block").mapInPandas(run, "query_id long, vec_id long, score double")
     best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")

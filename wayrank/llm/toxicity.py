@@ -2,7 +2,7 @@
 
 Voters are lexicon words and word beginnings found by how much more often toxic than
 other labelled texts hold them, and patterns of shouting and address. Each fires on a
-text or abstains. A generative model of the votes, fitted by expectation maximisation
+text or stays silent. A generative model of the votes, fitted by expectation maximisation
 over labelled and unlabelled texts (labels anchor it), estimates how often each voter
 fires on either class, and from what co-occurs beyond that, how far voters repeat one
 another; repeated evidence counts less. Its posteriors are the labels that a logistic
@@ -129,15 +129,12 @@ class LabelModel:
 
     def posterior(self, votes: np.ndarray) -> np.ndarray:
         p = np.clip(self.fires, 1e-4, 1 - 1e-4)
-        # A voter that does not fire abstains: only what fires is evidence, silence of all of them is one more vote.
-        silent = np.log(np.clip([self.silence(0), self.silence(1)], 1e-4, 1))
-        fired = votes @ (self.weight * (np.log(p[1]) - np.log(p[0]))) + np.where(votes.any(1), 0.0, silent[1] - silent[0])
-        z = fired + np.log(self.prior / (1 - self.prior))
+        fired, silent = np.log(p[1] / p[0]), np.log((1 - p[1]) / (1 - p[0]))
+        # The strongest vote counts in full, those that repeat it by their weights.
+        first = np.maximum(votes * ((1 - self.weight) * fired), 0).max(axis=1, initial=0.0)
+        z = votes @ (self.weight * (fired - silent)) + first + (self.weight * silent).sum() + np.log(self.prior / (1 - self.prior))
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
-    def silence(self, y: int) -> float:
-        return float(np.exp((self.weight * np.log1p(-np.clip(self.fires[y], 1e-4, 1 - 1e-4))).sum()))
-
 
 def fit_label_model(votes: np.ndarray, labels: np.ndarray, rounds: int = 25) -> LabelModel:
     """votes: 0/1 per text and voter; labels: 1, 0 or -1 where unknown."""
@@ -236,6 +233,8 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
     some = slim.where(order <= F.lit(hash_bound(unlabelled / max(total, 1))))
     votes = labelled.select("text", "y").unionByName(some.join(known, "doc_id", "left_anti").select("text", F.lit(-1).alias("y"))).mapInPandas(vote, "y int, hits binary").limit(4 * sample + 2 * unlabelled).collect()
     votes = sorted((r["y"], bytes(r["hits"])) for r in votes)
+    if not {0, 1} <= {y for y, _ in votes}:
+        return Model(Voters((), ()), None, np.zeros(0), 0.0)
     hits = np.frombuffer(b"".join(h for _, h in votes), np.uint8).reshape(len(votes), len(voters))
     fired, y = (hits > 0).astype(np.float32), np.array([v[0] for v in votes])
     kept = narrow_lexicon(voters.lexicon, fired[:, : len(voters.lexicon)], y)
