@@ -2,12 +2,11 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from wayrank.session import checkpointed as cut  # noqa: F401
+
 #: A word: a run of anything but space, tab, line feed, vertical tab, form feed, carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -21,18 +20,6 @@ def width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the shared checkpoint folder and cut its lineage.
-
-    The folder is the one the session names in ``spark.checkpoint.dir``; only a
-    session without one (tests) gets a folder of its own.
-    """
-    spark = df.sparkSession
-    if spark.conf.get("spark.checkpoint.dir", None) is None and spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(os.path.join(tempfile.gettempdir(), "wayrank-checkpoints"))
-    return df.checkpoint(eager=True)
-
-
 def fold(doc_id: Column) -> Column:
     """The fold of a document: crc32 of its id as text, modulo 5. Fold 0 is held out."""
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))) % F.lit(5)

@@ -113,7 +113,7 @@ def mix(
     goal = cut(goal)
     named = F.broadcast(goal.select(F.col("source").alias("s2"), "source_size", "target", "shards", "block"))  # a row per source
     placed = slim.join(named, F.col("source").eqNullSafe(F.col("s2"))).drop("s2")
-    placed = placed.withColumn("shard", F.pmod(F.xxhash64("digest"), F.col("shards")))
+    placed = placed.withColumn("shard", F.conv(F.substring("digest", 1, 8), 16, 10).cast("bigint") % F.col("shards"))
     # Null and text sources must not meet in a key.
     key = F.concat(F.when(F.col("source").isNull(), F.lit("n")).otherwise(F.lit("s")), F.coalesce("source", F.lit("")))
     placed = placed.withColumn("src", key)

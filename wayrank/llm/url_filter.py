@@ -32,8 +32,11 @@ def split_url(url: Column) -> tuple[Column, Column]:
 
 
 def rule_frame(spark: SparkSession, rules: list[tuple[str, str, str]]) -> DataFrame:
-    """Rules from (verdict, host, path) triples."""
-    return spark.createDataFrame(rules, "verdict string, host string, path string")
+    """Rules from (verdict, host, path) triples, as literals of the plan."""
+    names = ("verdict", "host", "path")
+    rows = [F.struct(*[F.lit(v).cast("string").alias(n) for n, v in zip(names, r, strict=True)]) for r in rules]
+    kind = "array<struct<verdict:string,host:string,path:string>>"
+    return spark.range(1).select(F.inline(F.array(*rows).cast(kind)))
 
 
 def _boundaries(rules: DataFrame) -> DataFrame:
