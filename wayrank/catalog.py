@@ -562,6 +562,12 @@ def effect_of_k(spark: SparkSession, d: str) -> DataFrame:
     return effect(spark, d, "walk_user", (3,), (1, 10))
 
 
+@query()
+def effect_supplier(spark: SparkSession, d: str) -> DataFrame:
+    """The same sweep on few long trajectories."""
+    return effect(spark, d, "walk_supplier", (1, 3), (5,))
+
+
 @query()
 def scalability(spark: SparkSession, d: str) -> DataFrame:
     """grid-TA and grid-FA on clone sets of growing size: accesses per query."""
@@ -658,6 +664,53 @@ def topk_overlap(spark: SparkSession, d: str) -> DataFrame:
     return measures.overlap(weighted(spark, d), places(spark, d), 5)
 
 
+@query()
+def ordered_lists(spark: SparkSession, d: str) -> DataFrame:
+    """The heads of the ordered lists: (cell, rank, lb, traj_id)."""
+    return _r(grid_index(spark, d).ordered.where("rank <= 5").select("cell", "rank", "lb", "traj_id"), "lb")
+
+
+@query(O.ctes(O.VISIT_CUSTOMER, *O.queries("visit_customer", 20, 2), O.near("visit_customer"), O.sums(2)) + O.topk())
+def exact_topk_scores(spark: SparkSession, d: str) -> DataFrame:
+    """Given scores above one."""
+    return _topk(exact.topk(weighted(spark, d, "visit_customer"), places(spark, d, "visit_customer", m=2), 5))
+
+
+def _trips(trips: dict[int, list[tuple[float, float]]]) -> str:
+    return "values " + ", ".join(f"({k}, {i}, cast({x} as double), cast({s} as double))" for k, trip in trips.items() for i, (x, s) in enumerate(trip))
+
+
+#: Hand-made trips on a line: (position, dwell) by trajectory, and the places asked for.
+SHOP = {1: [(0, 900), (4000, 3600), (5010, 8), (9000, 1800)], 2: [(0, 900), (4020, 3600), (4980, 8), (9000, 1800)], 3: [(0, 900), (4850, 3600), (9000, 1800)], 4: [(0, 900), (5160, 3600), (9000, 1800)]}
+STOPS = [0.0, 5000.0, 9000.0]
+STORY = (
+    f"with p(traj_id, seq, x, dwell) as ({_trips(SHOP)}), q(i, qx) as (values {', '.join(f'({i}, cast({x} as double))' for i, x in enumerate(STOPS))}), "
+    "n as (select traj_id, i, min(abs(x - qx) / (1 - exp(-0.002::double * dwell))) as a, min(abs(x - qx)) as b from p, q group by all) "
+    "select cast(traj_id as bigint) as traj_id, round(sum(a), 4) as weighted, round(sum(b), 4) as plain from n group by 1"
+)
+
+
+@query(STORY)
+def story_shop(spark: SparkSession, d: str) -> DataFrame:
+    """Who stopped near the shop against who drove past it: both sums."""
+    rows = [(k, i, float(x), 0.0, float(i), float(s)) for k, trip in SHOP.items() for i, (x, s) in enumerate(trip)]
+    trips = spark.createDataFrame(rows, "traj_id long, seq int, x double, y double, t double, dwell double")
+    wp = importance.Fixed().apply(trips)
+    q = spark.createDataFrame([(0, i, x, 0.0) for i, x in enumerate(STOPS)], "query_id int, i int, x double, y double")
+    a, b = (distance.to_query(distance.to_places(p, q)) for p in (wp, importance.unit(wp)))
+    return _r(a.select("traj_id", F.col("dist").alias("weighted")).join(b.select("traj_id", F.col("dist").alias("plain")), "traj_id"), "weighted", "plain")
+
+
+@query("select 0 as match_seq, round(80 / (1 - exp(-0.002::double * 3600)), 4) as d, round(40 / (1 - exp(-0.002::double * 10)), 4) as fleeting")
+def story_museum(spark: SparkSession, d: str) -> DataFrame:
+    """A long stay farther away is the match, not a fleeting one nearby."""
+    trip = spark.createDataFrame([(1, 0, 80.0, 0.0, 0.0, 3600.0), (1, 1, 40.0, 0.0, 1.0, 10.0)], "traj_id long, seq int, x double, y double, t double, dwell double")
+    q = spark.createDataFrame([(0, 0, 0.0, 0.0)], "query_id int, i int, x double, y double")
+    wp = importance.Fixed().apply(trip)
+    near, brief = distance.to_places(wp, q), distance.to_places(wp.where("seq = 1"), q)
+    return _r(near.select("query_id", "match_seq", "d").join(brief.select("query_id", F.col("d").alias("fleeting")), "query_id").select("match_seq", "d", "fleeting"), "d", "fleeting")
+
+
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """grid-TA on walks weighted by their stays: five queries of three places, five answers each."""
     wp = weighted(spark, d)

@@ -29,12 +29,26 @@ class BoundTree:
     leaf: int
 
 
+#: Vertical slices at most: beyond it slices hold more, and are sorted in runs all the same.
+MOST_SLICES = 4096
+
+
+def slice_of(value: Column, cuts: list[float]) -> Column:
+    """How many of the ascending cuts are below the value: looked up in two steps of about the root of their number."""
+    step = max(1, math.isqrt(len(cuts)))
+    groups = [cuts[i : i + step] for i in range(0, len(cuts), step)]
+    coarse = F.array(*[F.lit(g[-1]) for g in groups])
+    k = F.size(F.filter(coarse, lambda c: c < value))
+    fine = F.element_at(F.array(*[F.array(*[F.lit(c) for c in g]) for g in groups]), F.least(k + 1, F.lit(len(groups))))
+    return F.when(k == len(groups), F.lit(len(cuts))).otherwise(k * step + F.size(F.filter(fine, lambda c: c < value)))
+
+
 def _tiles(df: DataFrame, n: int, size: int, x: str, y: str, tie: list[str]) -> DataFrame:
     """``df`` with the columns slice and run: tiles of at most ``size`` rows."""
-    slices = max(1, math.ceil(math.sqrt(math.ceil(n / size))))
+    slices = min(MOST_SLICES, max(1, math.ceil(math.sqrt(math.ceil(n / size)))))
     if slices > 1:
         cuts = df.agg(F.percentile_approx(x, [i / slices for i in range(1, slices)], 10_000)).first()[0]
-        at = F.size(F.filter(F.array(*[F.lit(float(c)) for c in sorted(set(cuts))]), lambda c: c < F.col(x)))
+        at = slice_of(F.col(x), sorted(set(map(float, cuts))))
     else:
         at = F.lit(0)
     rank = F.row_number().over(Window.partitionBy("slice").orderBy(y, *tie)) - 1

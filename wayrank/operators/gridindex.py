@@ -108,7 +108,7 @@ class GridIndex:
     ordered: DataFrame
 
     def located(self, queries: DataFrame) -> DataFrame:
-        """Places with their cells; a place outside the space is an error (see ``grid.clamp`` for a fallback)."""
+        """Places with their cells; a place outside the space is an error (``api.stop_search`` makes a space that holds the places)."""
         at = located(queries, self.space, self.h)
         cell = F.when(F.col("inside"), F.col("cell")).otherwise(F.raise_error(F.lit("a place lies outside the data space")).cast("bigint"))
         return at.withColumn("cell", cell).drop("inside")

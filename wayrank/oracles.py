@@ -105,7 +105,8 @@ def near(source: str = "wp", weighted: bool = True, name: str = "near", q: str =
 
 
 def total(m: int, col: str = "d") -> str:
-    return " + ".join(f"max(case when i = {i} then {col} end)" for i in range(m))
+    """The sum over places in their order; a query may have fewer than m."""
+    return " + ".join(f"coalesce(max(case when i = {i} then {col} end), 0)" for i in range(m))
 
 
 def sums(m: int = 3, name: str = "sums", source: str = "near") -> tuple[str, str]:
