@@ -44,41 +44,43 @@ def complete_scores(seen: DataFrame, places: DataFrame, fetch) -> DataFrame:  #
 def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int, growth: int = 4, stop_check: str = "round", ties: str = "any") -> Found:  # noqa: ANN001
     """Rounds of growing pages. ``page(places, upto)`` gives a stream, ``fetch(pairs)`` exact distances.
 
-    A query whose lists end before it stops is finished over its whole lists.
+    A query whose lists end before it stops is finished over its whole lists. Per round
+    the page and the candidates' scores are materialised; the driver gets one row for
+    each query that has stopped.
     """
-    sizes = checkpointed(_sizes(places))
-    todo, upto, answers, costs = places, first, None, None
+    spark = places.sparkSession
+    known = [(r["query_id"], r["m"]) for r in _sizes(places).collect()]  # the stated query set
+    sizes = spark.createDataFrame(known, "query_id int, m int")
+    todo, left, upto, answers, costs = places, {q for q, _ in known}, first, None, None
+    m = F.col("m")
     while True:
         stream = checkpointed(page(todo, upto))
         if method == "fa":
-            stops = merge.fa_stop(stream, sizes, k, stop_check)
-            seen = merge.fa_seen(stream, sizes, stops, stop_check)
-            scores = checkpointed(complete_scores(seen, todo, fetch))
-            best = merge.best(scores, k)
-            cells = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"), F.sum(F.col("m") - F.size("known")).alias("rand_access"))
-            cost = stops.join(sizes, "query_id").join(cells, "query_id")
-            rounds = F.col("stop") if stop_check == "round" else F.ceil(F.col("stop") / F.col("m"))
-            seq = F.col("stop") * F.col("m") if stop_check == "round" else F.col("stop")
-            cost = cost.select("query_id", rounds.cast("bigint").alias("depth"), seq.cast("bigint").alias("seq_access"), F.col("rand_access").cast("bigint").alias("rand_access"), F.col("seen").cast("bigint").alias("seen"))
+            stops = [tuple(r) for r in merge.fa_stop(stream, sizes, k, stop_check).select("query_id", "stop").collect()]
+            stopped = spark.createDataFrame(stops, "query_id int, stop long")
+            seen = checkpointed(merge.fa_seen(stream, sizes, stopped, stop_check))
+            best = checkpointed(merge.best(complete_scores(seen, todo, fetch), k))
+            cells = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"), F.sum(m - F.size("known")).alias("rand_access"))
+            in_rounds = stop_check == "round"
+            depth, seq = (F.col("stop"), F.col("stop") * m) if in_rounds else (F.ceil(F.col("stop") / m), F.col("stop"))
         else:
-            known = stream.groupBy("query_id", "i", "id").agg(F.min("val").alias("val")).groupBy("query_id", "id").agg(F.map_from_entries(F.collect_list(F.struct("i", "val"))).alias("known"))
-            scores = complete_scores(known, todo, fetch)
-            settled = checkpointed(merge.ta_settled(stream, sizes, scores, ties))
+            firsts = stream.groupBy("query_id", "i", "id").agg(F.min("val").alias("val")).groupBy("query_id", "id").agg(F.map_from_entries(F.collect_list(F.struct("i", "val"))).alias("known"))
+            settled = checkpointed(merge.ta_settled(stream, sizes, complete_scores(firsts, todo, fetch), ties))
             if upto is None:  # whole lists: what is never settled is settled at their end
                 end = stream.groupBy("query_id").agg(F.max("rank").alias("end"))
                 settled = settled.join(end, "query_id").withColumn("settled", F.coalesce("settled", "end")).drop("end")
-            stops = merge.kth(settled.where("settled is not null"), k, "settled", "stop")
-            seen = settled.join(F.broadcast(stops), "query_id").where("first <= stop")
+            stops = [tuple(r) for r in merge.kth(settled.where("settled is not null"), k, "settled", "stop").select("query_id", "stop").collect()]
+            stopped = spark.createDataFrame(stops, "query_id int, stop long")
+            seen = settled.join(F.broadcast(stopped), "query_id").where("first <= stop")
             best = merge.best(seen, k)
-            n = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"))
-            cost = stops.join(sizes, "query_id").join(n, "query_id").select(
-                "query_id", F.col("stop").cast("bigint").alias("depth"), (F.col("stop") * F.col("m")).cast("bigint").alias("seq_access"), ((F.col("m") - 1) * F.col("seen")).cast("bigint").alias("rand_access"), F.col("seen").cast("bigint").alias("seen")
-            )
-        best, cost = checkpointed(best), checkpointed(cost)
+            cells = seen.join(F.broadcast(sizes), "query_id").groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"), ((F.first("m") - 1) * F.count(F.lit(1))).alias("rand_access"))
+            depth, seq = F.col("stop"), F.col("stop") * m
+        cost = stopped.join(sizes, "query_id").join(cells, "query_id").select("query_id", *[c.cast("bigint").alias(n) for n, c in (("depth", depth), ("seq_access", seq), ("rand_access", F.col("rand_access")), ("seen", F.col("seen")))])
         answers, costs = (best, cost) if answers is None else (answers.unionByName(best), costs.unionByName(cost))
-        todo = checkpointed(todo.join(F.broadcast(cost.select("query_id")), "query_id", "left_anti"))
-        if upto is None or todo.isEmpty():
+        left -= {q for q, _ in stops}
+        if upto is None or not left:
             break
+        todo = places.join(F.broadcast(spark.createDataFrame([(q,) for q in left], "query_id int")), "query_id", "left_semi")
         longest = stream.groupBy("query_id", "i").count().agg(F.max("count")).first()[0] or 0
         # Once a page is far longer than what it released at most, the lists have ended.
         upto = upto * growth if longest * growth * growth >= upto else None
