@@ -93,7 +93,8 @@ def ta_settled(stream: DataFrame, sizes: DataFrame, scores: DataFrame, ties: str
     tau = thresholds(stream, sizes).select("query_id", F.col("tau").alias("v"), F.lit(1).alias("kind"), F.col("rank").alias("d"))
     late = 0 if ties == "any" else 2
     asked = seen.select("query_id", F.col("score").alias("v"), F.lit(late).alias("kind"), "id", "score", "first")
-    ahead = Window.partitionBy("query_id").orderBy("v", "kind").rowsBetween(Window.currentRow, Window.unboundedFollowing)
+    # Downwards, so that the frame only grows: the lowest threshold from a score on.
+    ahead = Window.partitionBy("query_id").orderBy(F.col("v").desc(), F.col("kind").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     both = asked.unionByName(tau, allowMissingColumns=True).withColumn("reach", F.min("d").over(ahead)).where(F.col("kind") == late)
     return both.select("query_id", "id", "score", "first", F.when(F.col("reach").isNotNull(), F.greatest("first", "reach")).alias("settled"))
 

@@ -20,6 +20,10 @@ from wayrank.operators.gridindex import GridIndex, lookup_distance, traj_stream
 from wayrank.session import checkpointed
 
 
+#: Random accesses of one round that may be broadcast to the index.
+FEW_PAIRS = 500_000
+
+
 @dataclass(frozen=True)
 class Found:
     """Answers (query_id, rank, traj_id, dist) and costs (query_id, depth, seq_access, rand_access, seen)."""
@@ -52,20 +56,22 @@ def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int,
     known = [(r["query_id"], r["m"]) for r in _sizes(places).collect()]  # the stated query set
     sizes = spark.createDataFrame(known, "query_id int, m int")
     todo, left, upto, answers, costs = places, {q for q, _ in known}, first, None, None
-    m = F.col("m")
+    m, area = F.col("m"), sum(m * m for _, m in known)
     while True:
+        few = upto is not None and upto * area <= FEW_PAIRS
+        near = (lambda pairs: fetch(F.broadcast(pairs))) if few else fetch  # noqa: B023  a page bounds what is asked for
         stream = checkpointed(page(todo, upto))
         if method == "fa":
             stops = [tuple(r) for r in merge.fa_stop(stream, sizes, k, stop_check).select("query_id", "stop").collect()]
             stopped = spark.createDataFrame(stops, "query_id int, stop long")
             seen = checkpointed(merge.fa_seen(stream, sizes, stopped, stop_check))
-            best = checkpointed(merge.best(complete_scores(seen, todo, fetch), k))
+            best = checkpointed(merge.best(complete_scores(seen, todo, near), k))
             cells = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"), F.sum(m - F.size("known")).alias("rand_access"))
             in_rounds = stop_check == "round"
             depth, seq = (F.col("stop"), F.col("stop") * m) if in_rounds else (F.ceil(F.col("stop") / m), F.col("stop"))
         else:
             firsts = stream.groupBy("query_id", "i", "id").agg(F.min("val").alias("val")).groupBy("query_id", "id").agg(F.map_from_entries(F.collect_list(F.struct("i", "val"))).alias("known"))
-            settled = checkpointed(merge.ta_settled(stream, sizes, complete_scores(firsts, todo, fetch), ties))
+            settled = checkpointed(merge.ta_settled(stream, sizes, complete_scores(firsts, todo, near), ties))
             if upto is None:  # whole lists: what is never settled is settled at their end
                 end = stream.groupBy("query_id").agg(F.max("rank").alias("end"))
                 settled = settled.join(end, "query_id").withColumn("settled", F.coalesce("settled", "end")).drop("end")
@@ -90,7 +96,7 @@ def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int,
 def search(index: GridIndex, queries: DataFrame, k: int, method: str = "ta", *, first: int | None = None, stop_check: str = "round", ties: str = "any") -> Found:
     """grid-TA or grid-FA."""
     places = checkpointed(index.located(queries))
-    return advance(places, k, method, lambda p, n: traj_stream(index.ordered, p, n), lambda pairs: lookup_distance(index.lookup, pairs), first=first or 8 * k, stop_check=stop_check, ties=ties)
+    return advance(places, k, method, lambda p, n: traj_stream(index.ordered, p, n), lambda pairs: lookup_distance(index.lookup, pairs), first=first or 64 * k, stop_check=stop_check, ties=ties)
 
 
 def ta(index: GridIndex, queries: DataFrame, k: int, **options) -> DataFrame:
