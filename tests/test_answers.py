@@ -265,7 +265,8 @@ def test_costs_follow_the_reported_directions(walks, index):
     tree = boundtree.build(wp)
     tree_ta = topk_tree.search(tree, wp, q, 5, "ta", index=index)
     depth = lambda f: {r["query_id"]: r["depth"] for r in f.costs.collect()}
-    assert all(a <= b for a, b in zip(depth(grid_ta).values(), depth(grid_fa).values(), strict=True))
+    ta, fa = depth(grid_ta), depth(grid_fa)
+    assert ta.keys() == fa.keys() and all(ta[q] <= fa[q] for q in ta)
     mean = lambda df, c: df.agg(F.avg(c)).first()[0]
     assert mean(measures.grid_reads(index, q, grid_ta.costs), "peak_queue") < mean(measures.tree_reads(tree, q, tree_ta.costs), "peak_queue")
     assert mean(grid_ta.costs, "depth") < mean(tree_ta.costs, "depth")
