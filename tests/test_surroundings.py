@@ -149,3 +149,34 @@ def test_similarity_and_probability_keep_the_order(walks):
         p = sums.withColumn("p", distance.visit_log_prob(F.col("dist"), rate))
         by_p = exact.ranked(p, 5, "p", ascending=False).select("query_id", "rank", "traj_id")
         assert sorted(map(tuple, by_p.collect())) == sorted(map(tuple, exact.ranked(sums, 5).select("query_id", "rank", "traj_id").collect()))
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    def put(n, *hours):
+        rows = pd.DataFrame({"event_id": range(n * 10, n * 10 + len(hours)), "ts": [pd.Timestamp("2024-01-01") + pd.Timedelta(hours=h) for h in hours], "user_id": 1, "event_type": "fix", "value": 1.0, "props": "{}"})
+        spark.createDataFrame(rows).withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+
+    def run():
+        s = stream.tumbling(stream.events(spark, str(tmp_path / "in")), "1 hour", "2 hours")
+        stream.run_to_files(s, str(tmp_path / "out"), str(tmp_path / "c"))
+
+    for n, hours in enumerate([(0.5, 0.6), (9.5,), (0.7, 9.6), (20.5,), (40.5,)]):  # 0.7 comes after the watermark has passed it
+        put(n, *hours)
+        run()
+    got = {r["start"].hour + 24 * (r["start"].day - 1): r["n"] for r in spark.read.parquet(str(tmp_path / "out")).collect()}
+    assert got[0] == 2 and got[9] == 2
+
+
+def test_carriers_as_views(spark, sf):
+    names = carriers.register(spark, sf)
+    assert set(names) == set(carriers.ALL)
+    assert spark.sql("SELECT count(DISTINCT traj_id) FROM walk_user").first()[0] > 1
+
+
+def test_slices_by_two_step_lookup(spark):
+    from wayrank.operators.boundtree import slice_of
+
+    for n in (1, 2, 5, 30):
+        cuts = [float(i * 3) for i in range(n)]
+        got = spark.range(-3, 100).select("id", slice_of(F.col("id").cast("double"), cuts).alias("s")).collect()
+        assert all(r["s"] == sum(c < r["id"] for c in cuts) for r in got)
