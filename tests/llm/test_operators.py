@@ -567,6 +567,38 @@ def test_pipeline_keeps_clean_documents(spark):
     assert sorted(twice["doc_id"]) == sorted(near["doc_id"])
 
 
+def test_stage_drops_what_is_alike_and_nothing_else(spark, real):
+    def five(text):
+        parts = (text or "").lower().split()
+        return {tuple(parts[i : i + 5]) for i in range(max(1, len(parts) - 4))}
+
+    words = [f"w{i}" for i in range(200)]
+    far = [*words[:60], "new", *words[61:130], "new", *words[131:]]  # two words of 200: similarity 186 of 206
+    less = [("new" if i % 45 == 20 else w) for i, w in enumerate(words)]  # four of 200: similarity 176 of 216
+    odd = [("new" if i % 38 == 20 else w) for i, w in enumerate(words)]  # five of 200: 171 of 221, below 0.8
+    made = spark.createDataFrame([(10**6 + i, " ".join(t).upper(), None, None, None) for i, t in enumerate((words, far, less, odd))], DOCS)
+    data = [(r["doc_id"], five(r["text"])) for r in real.unionByName(made).collect()]
+    data.sort()
+    meets, root = defaultdict(list), list(range(len(data)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, (_, a) in enumerate(data):
+        for j in {j for s in a for j in meets[s]}:
+            if len(a & data[j][1]) >= 0.8 * len(a | data[j][1]):
+                x, y = find(i), find(j)
+                root[max(x, y)] = min(x, y)
+        for s in a:
+            meets[s].append(i)
+    want = sorted(data[i][0] for i in range(len(data)) if find(i) == i)
+    assert 10**6 + 1 not in want and 10**6 + 2 not in want and 10**6 + 3 in want
+    stage = dict(corpus_pipeline.STAGES)["near_duplicates"]
+    assert sorted(r["doc_id"] for r in stage(spark, real.unionByName(made), "").collect()) == want
+
+
 def test_pipeline_on_an_empty_table(spark, tmp_path):
     spark.createDataFrame([], DOCS).write.parquet(str(tmp_path / "documents.parquet"))
     spark.createDataFrame([], LABELS).write.parquet(str(tmp_path / "labels.parquet"))
