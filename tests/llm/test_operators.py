@@ -540,6 +540,29 @@ def test_applied_mix_has_the_words_it_takes(real, docs):
             assert abs((got.get(r["source"]) or 0) - r["n"]) <= 2  # of rows with one id what can't be shared evenly is left out
 
 
+def test_stage_mixes_whole_documents(spark, real, docs):
+    stage = dict(corpus_pipeline.STAGES)["mixture"]
+    for df in (real, docs, real.unionByName(real), docs.unionByName(docs)):
+        out = stage(spark, df, "")
+        assert out.columns == df.columns
+        have, got = defaultdict(int), defaultdict(int)
+        for n, rows_ in ((have, df), (got, out)):
+            for r in rows_.collect():
+                n[r] += 1
+        assert set(got) <= set(have) and all(n <= 3 * have[r] for r, n in got.items())
+        size = lambda r: len(re.findall(r"[^\x20\x09-\x0D]+", r["text"] or ""))
+        sources, words, longest, count = defaultdict(int), defaultdict(int), defaultdict(int), defaultdict(int)
+        for r, n in have.items():
+            sources[r["source"]] += n * size(r)
+            count[r["source"]] += n
+            longest[r["source"]] = max(longest[r["source"]], size(r))
+        for r, n in got.items():
+            words[r["source"]] += n * size(r)
+        blocks = max(1, sum(sources.values()) // (len(sources) * 4096))
+        for s, want in brute_targets(sources, (1, 2, 3), 3).items():
+            assert abs(words[s] - want) <= -(-count[s] // 500) * (longest[s] / 2 + blocks) + blocks, s
+
+
 # Pipeline
 
 

@@ -87,6 +87,7 @@ def mix(
     longest: int = 4096,
     docs_per_shard: int = 500,
     most_shards: int = 20_000,
+    whole: bool = False,
 ) -> DataFrame:
     """How much of every document the mix takes.
 
@@ -96,7 +97,9 @@ def mix(
     about ``docs_per_shard`` documents (more beyond ``most_shards``), so a source with
     a third of all rows only has more shards. The seed and the ids decide; reruns agree. Repeated rows stay,
     a null source is one source and the last, an empty table gives an empty result,
-    other columns are not read.
+    other columns are not read. With ``whole`` documents are taken or left as they are:
+    in a shard's seeded order those whose middle lies within the words of its last
+    blocks, so a shard misses its quota by half a document at most.
     """
     slim = docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"))
     digest = F.md5(F.concat(F.lit(f"{seed}|"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
@@ -131,7 +134,7 @@ def mix(
     shares = shares.withColumn("got", got).withColumn("passes", F.floor(F.col("got") / F.col("nb"))).withColumn("extra", (F.col("got") % F.col("nb")).cast("int"))
     tickets = F.array_sort(F.transform(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1), lambda k: ticket(F.col("src"), F.col("shard"), k)))
     shares = shares.withColumn("last_ticket", F.when(F.col("extra") > 0, F.element_at(tickets, F.greatest(F.col("extra"), F.lit(1)))).otherwise(F.lit("")))
-    shares = shares.select("src", "shard", "line", "nb", "passes", "last_ticket")
+    shares = shares.select("src", "shard", "line", "nb", "passes", "extra", "last_ticket")
     along = Window.partitionBy("src", "shard").orderBy("digest", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     laid = placed.withColumn("stop", F.sum("size").over(along)).withColumn("start", F.col("stop") - F.col("size"))
     laid = laid.join(shares, ["src", "shard"], "left")
@@ -145,6 +148,8 @@ def mix(
         F.lit(0).cast("bigint"),
         lambda acc, k: acc + F.when(ticket(F.col("src"), F.col("shard"), k) <= F.col("last_ticket"), F.least(F.col("stop"), edge(k + 1)) - F.greatest(F.col("start"), edge(k))).otherwise(0).cast("bigint"),
     )
+    if whole:
+        covered = F.when((F.col("start") + F.col("stop")) * F.col("nb") <= 2 * F.col("extra") * F.col("line"), F.col("size")).otherwise(0)
     taken = F.when((F.col("size") > 0) & F.col("nb").isNotNull(), F.col("passes") * F.col("size") + covered).otherwise(0)
     return laid.select("doc_id", "source", "size", "source_size", "target", taken.cast("bigint").alias("taken"))
 
@@ -170,3 +175,22 @@ def apply_mix(docs: DataFrame, **options) -> DataFrame:
     if "n_chars" in names:
         rows = rows.withColumn("n_chars", F.when(F.col("_mix_cut") > 0, F.char_length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
     return rows.select(*names)
+
+
+def apply_whole(docs: DataFrame, **options) -> DataFrame:
+    """The documents themselves, unchanged, as often as ``mix`` with ``whole`` takes them.
+
+    The columns are those of ``docs``. Rows with one id and one size share the copies of
+    their group as evenly as whole copies can be.
+    """
+    names = docs.columns
+    taken = mix(docs, whole=True, **options).where("size > 0").groupBy(F.col("doc_id").alias("_mix_id"), F.col("size").alias("_mix_size"))
+    taken = cut(taken.agg((F.sum("taken") / F.first("size")).cast("bigint").alias("_mix_copies"), F.count(F.lit(1)).alias("_mix_rows")).where("_mix_copies > 0"))
+    rows = docs.withColumn("_mix_words", word_count(F.col("text")))
+    rows = rows.join(taken, F.col("doc_id").eqNullSafe(F.col("_mix_id")) & (F.col("_mix_words") == F.col("_mix_size")))
+    copies = F.col("_mix_copies")
+    if not taken.where("_mix_rows > 1").isEmpty():
+        rank = F.row_number().over(Window.partitionBy("_mix_id", "_mix_size").orderBy(F.xxhash64("text"), "text"))
+        rows = rows.withColumn("_mix_rank", rank)
+        copies = F.expr("_mix_copies div _mix_rows") + F.when(F.col("_mix_rank") <= F.col("_mix_copies") % F.col("_mix_rows"), 1).otherwise(0)
+    return rows.select("*", F.explode(F.array_repeat(F.lit(1), copies.cast("int"))).alias("_mix_copy")).select(*names)
