@@ -256,6 +256,22 @@ def test_odd_pages(page, text):
     assert htmltext.extract(page, frozenset()) == text
 
 
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ('<body class="overflow-hidden"><p>a</p></body>', "a"), ('<div data-title="The hidden valley"><p>a</p></div>', "a"), ('<div title="display: none"><p>a</p></div>', "a"),
+        ('<main class="has-sidebar"><p>a</p></main>', "a"), ('<article class="with-comments comments"><p>a</p><div class="comments">no</div></article>', "a"),
+        ('<div class="article-header"><h1>a</h1></div><p>b</p>', "a b"), ('<div id="search-results"><p>a</p></div>', "a"), ('<div class="modal"><main><p>a</p></main></div><div class="ad">no</div>', "a"),
+        ('<div class="widget"><article><p>a</p></article></div>', "a"), ('<article><p>a</p></article><div class="related"><article>no</article></div>', "a"),
+        ('<main><p>a</p><div class="comment-list"><article class="comment">no</article></div></main>', "a"), ('<div class="widget"><p>a</p></div>', "a"),
+        ("<p HIDDEN>no</p><p hidden=''>no</p><p aria-hidden='true'>no</p><p style='color:red; display : none'>no</p><p hidden='until-found'>a</p><p aria-hidden=false>b</p>", "a b"),
+        ('<div class="cookieNotice">no</div><div class="ad-slot-3">no</div><div id="sidebar-left">no</div><p>a</p>', "a"),
+    ],
+)
+def test_names_drop_only_what_they_name(page, text):
+    assert htmltext.extract(page, frozenset()) == text
+
+
 def test_templates_take_repeated_blocks_away(spark):
     data = [(i, f"http://a.org/{i}", PAGE.format(n=i)) for i in range(12)] + [(50 + i, f"http://b.org/{i}", PAGE.format(n=i)) for i in range(3)] + [(90, None, None), (91, "http://a.org/x", ""), (12, "http://a.org/1", PAGE.format(n=1))]
     df = spark.createDataFrame([d for d in data if d[0] != 91], PAGES).withColumns({c: F.lit(1) for c in CLASH})

@@ -36,6 +36,7 @@ MOST_SENT, SALTS = 500_000, 64
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 ATTRIBUTE = re.compile(r"([a-zA-Z-]+)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+)")
+NAMED = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?")
 
 # HTML element names by kind.
 RAW = {"script", "style", "textarea", "title", "noscript", "iframe", "xmp", "noembed", "noframes", "template"}
@@ -50,6 +51,8 @@ MARKS = {
     "masthead", "comment", "comments", "disqus", "reply", "replies", "respond", "discussion", "share", "sharing", "social", "related", "recommended", "recommendations", "pagination", "pager", "tags", "toolbar",
     "skip", "search", "form", "complementary", "contentinfo", "paywall", "outbrain", "taboola", "hidden",
 }
+#: Words beside a mark that say where or what shape it is.
+SHAPES = {"left", "right", "top", "bottom", "bar", "box", "list", "slot", "unit", "item", "items", "link", "links", "button", "buttons", "site", "global"}
 #: Elements that end an open paragraph.
 BLOCK_ENDS_P = {"address", "article", "aside", "blockquote", "div", "dl", "fieldset", "footer", "form", "h1", "h2", "h3", "h4", "h5", "h6", "header", "hr", "main", "nav", "ol", "p", "pre", "section", "table", "ul", "figure", "details"}
 #: Elements that end an open one of the same kind.
@@ -64,12 +67,36 @@ def _words(attributes: str) -> list[str]:
     return [n for n in names if n]
 
 
+def _hidden(attributes: str) -> bool:
+    """Whether the attributes hide the element; what other attributes say doesn't matter."""
+    if "hidden" not in attributes.lower() and "display" not in attributes.lower():
+        return False
+    for name, value in NAMED.findall(attributes):
+        name, value = name.lower(), value.strip("\"'").strip().lower()
+        if (name == "hidden" and value != "until-found") or (name == "aria-hidden" and value == "true") or (name == "style" and re.search(r"display\s*:\s*none", value)):
+            return True
+    return False
+
+
+def _marked(attributes: str, inside: bool) -> bool:
+    """Whether a whole name in class, id or role says that this is not the article: all its words are marks, apart from shapes."""
+    for name, value in ATTRIBUTE.findall(attributes):
+        if name.lower() in ("class", "id", "role"):
+            for one in value.strip("\"'").split():
+                words = {w for w in _words(f"class='{one}'") if w not in SHAPES and not w.isdigit()}
+                # An article has a header of its own.
+                if words and words <= MARKS and not (inside and words == {"header"}):
+                    return True
+    return False
+
+
 @dataclass(slots=True)
 class Open:
     name: str
     token: int  # hash of the path with this element
     dropped: bool
     main: bool
+    marks: frozenset[int] = frozenset()  # marked elements around and at this one, by number
 
 
 @dataclass(slots=True)
@@ -78,6 +105,8 @@ class Block:
     token: int
     dropped: bool
     main: bool
+    marks: frozenset[int] = frozenset()
+    marked: bool = False
 
 
 @dataclass
@@ -90,13 +119,14 @@ def parse(page: str | None) -> Parsed:
     """Tags and text blocks of a page, in order; unclosed and stray tags are put right."""
     page, out = page or "", Parsed()
     stack, pending, at = [Open("", 0, False, False)], [], 0
+    around_main, around_article = set(), set()  # marked elements that enclose them
 
     def flush() -> None:
         text = " ".join(html.unescape("".join(pending)).split())
         pending.clear()
         if text:
             top = stack[-1]
-            out.blocks.append(Block(text, xxhash.xxh64_intdigest(f"{top.token}|{text}") >> 1, top.dropped, top.main))
+            out.blocks.append(Block(text, xxhash.xxh64_intdigest(f"{top.token}|{text}") >> 1, top.dropped, top.main, top.marks))
 
     def close(k: int) -> None:
         if any(x.name not in INLINE for x in stack[k:]):
@@ -139,17 +169,25 @@ def parse(page: str | None) -> Parsed:
         out.tags.append(token)
         if name in VOID:
             continue
-        hidden = bool(re.search(r"\bhidden\b(?!\s*=\s*[\"']?until)|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", found[3], re.I))
         is_main = name in MAIN or "main" in words
         inside = top.main or is_main
-        marked = not MARKS.isdisjoint(words) and name not in ("html", "body")
-        dropped = top.dropped or name in DROPPED or hidden or marked or (name == "header" and not inside)
-        stack.append(Open(name, token, dropped, inside))
+        dropped = top.dropped or name in DROPPED or _hidden(found[3]) or (name == "header" and not inside)
+        # Articles in an article are comments and the like.
+        spared = name in ("html", "body", "main") or (name == "article" and all(x.name != "article" for x in stack))
+        marks = top.marks if spared or not _marked(found[3], top.main) else top.marks | {len(out.tags)}
+        if spared and name in MAIN:
+            (around_main if name == "main" else around_article).update(marks)
+        stack.append(Open(name, token, dropped, inside, marks))
         if name in RAW:
             end = re.compile(rf"</{name}\s*>", re.I).search(page, at)
             at = end.end() if end else len(page)
             stack.pop()
     flush()
+    # What encloses main is no side matter; what encloses an article is not, if nothing else holds one.
+    if not any(b.main and not b.dropped and b.marks <= around_main for b in out.blocks):
+        around_main |= around_article
+    for b in out.blocks:
+        b.marked = not b.marks <= around_main
     return out
 
 
@@ -161,7 +199,8 @@ def occurrence(page: str | None) -> tuple[Counter, Counter]:
 
 def extract(page: str | None, template: frozenset[int]) -> str:
     """Main text of a page; ``template``: block tokens that are part of its host's template."""
-    blocks = [b for b in parse(page).blocks if not b.dropped]
+    shown = [b for b in parse(page).blocks if not b.dropped]
+    blocks = [b for b in shown if not b.marked] or [b for b in shown if b.token not in template]
     if any(b.main for b in blocks):
         blocks = [b for b in blocks if b.main]
     own = [b for b in blocks if b.token not in template]
