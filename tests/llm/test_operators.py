@@ -288,6 +288,13 @@ def test_templates_take_repeated_blocks_away(spark):
     assert htmltext.main_text(spark.createDataFrame([], PAGES)).count() == 0
 
 
+def test_pages_without_markup_leave_the_template(spark):
+    data = [(i, f"http://a.org/{i}", PAGE.format(n=i)) for i in range(12)] + [(20, "http://a.org/20", None), (21, "http://a.org/21", ""), (22, "http://a.org/22", "plain words"), (23, "http://a.org/23", "<!-- x -->")]
+    got = {r["page_id"]: r["text"] for r in rows(htmltext.main_text(spark.createDataFrame(data, PAGES)))}
+    assert all(got[i] == f"Title {i} Body {i} a b" for i in range(12))
+    assert [got[i] for i in range(20, 24)] == ["", "", "plain words", ""]
+
+
 def test_real_articles(spark):
     df = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
     import html as html_

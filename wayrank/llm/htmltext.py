@@ -2,12 +2,12 @@
 
 Tokens are tags told apart by their path of open elements, and text blocks told apart
 by path and content. Over the pages of a host each token has a vector: how often each
-page holds it. Tokens with equal vectors make an equivalence class; a class is valid
-if enough pages support it and its members keep one order, each within one place of the
-classes around it. Valid classes, nested, are the host's template. Its slots are what
-stands between its tags: a slot's content differs from page to page. A slot that a
-menu, a form, an advert, a notice or the like encloses is not part of the article;
-neither are blocks that belong to the template themselves. What remains is the text.
+page holds it. Tokens with equal vectors make an equivalence class. Of these classes
+one is used, the root: what every page with markup holds once. It is the host's template
+if enough pages support it. Neither the order of its members nor classes nested in it
+are looked at, so what only some pages hold, or hold more than once, is never template.
+What a menu, a form, an advert, a notice or the like encloses is not part of the
+article; neither are blocks that belong to the template. What remains is the text.
 
 A vector is never stored: a token's class is a sum of hashes of (page, count), which
 partial aggregation adds up, so a host with a third of all pages costs no more than
@@ -210,10 +210,10 @@ def extract(page: str | None, template: frozenset[int]) -> str:
 def templates(pages: DataFrame, *, url: str = "url", page: str = "html", support: int = 8, members: int = 3) -> DataFrame:
     """Per host the block tokens of its template: (host, blocks).
 
-    A class is valid if at least ``support`` pages hold it, each of its tokens as
-    often as any other of the class, and it has ``members``. The template is the class
-    of tokens that all pages of the host hold once, html and body among them, with the
-    classes nested in it; a block is in the template if its vector is that class's.
+    The template is the class of tokens that all pages of the host hold once, html and
+    body among them, if at least ``support`` pages hold it and it has ``members``; pages
+    without markup don't count. Other classes are not used, so a page that lacks the
+    others' elements, or a second layout, leaves the host without what they differ in.
     """
     host = split_url(F.col(url))[0]
 
@@ -223,10 +223,13 @@ def templates(pages: DataFrame, *, url: str = "url", page: str = "html", support
                 rows, part = [], frame.iloc[start : start + 500]
                 for at, uid, body in zip(part["host"], part["uid"], part["html"], strict=True):
                     tags, blocks = occurrence(body)
+                    if not tags:
+                        blocks.clear()
                     for is_block, counts in ((False, tags), (True, blocks)):
                         for token, n in counts.items():
                             rows.append((at, token, is_block, xxhash.xxh64_intdigest(f"{uid}:{n}") >> 16, n))
-                    rows.append((at, 0, False, xxhash.xxh64_intdigest(f"{uid}:1") >> 16, 1))  # the page itself
+                    if tags:  # the page itself; without markup it says nothing about a template
+                        rows.append((at, 0, False, xxhash.xxh64_intdigest(f"{uid}:1") >> 16, 1))
                 yield pd.DataFrame(rows, columns=["host", "token", "block", "vector", "n"])
 
     slim = pages.select(host.alias("host"), F.monotonically_increasing_id().alias("uid"), F.coalesce(F.col(page), F.lit("")).alias("html"))
