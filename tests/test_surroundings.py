@@ -180,3 +180,11 @@ def test_slices_by_two_step_lookup(spark):
         cuts = [float(i * 3) for i in range(n)]
         got = spark.range(-3, 100).select("id", slice_of(F.col("id").cast("double"), cuts).alias("s")).collect()
         assert all(r["s"] == sum(c < r["id"] for c in cuts) for r in got)
+
+
+def test_cells_of_every_trajectory(spark, sf):
+    from wayrank import surface
+    from wayrank.catalog import weighted
+
+    want = {r["traj_id"] for r in weighted(spark, sf).where("w > 0").select("traj_id").distinct().collect()}
+    assert {r["traj_id"] for r in surface.udtf_dominance_cells(spark, sf).select("traj_id").distinct().collect()} == want and max(want) >= 10

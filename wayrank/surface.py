@@ -64,8 +64,7 @@ def udaf_max_weight(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def udtf_dominance_cells(spark: SparkSession, d: str) -> DataFrame:
     """Cells of each trajectory's diagram by a table function over packed trajectories."""
-    wp = weighted(spark, d).where("traj_id < 10")
-    packed = wp.groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "w"))).alias("p"))
+    packed = weighted(spark, d).groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "w"))).alias("p"))
     packed.selectExpr("traj_id", "p.seq as seq", "p.x as x", "p.y as y", "p.w as w").createOrReplaceTempView("wayrank_packed")
     spark.udtf.register("dominance_cells", udfs.DominanceCells)
     return spark.sql("SELECT traj_id, level, count(*) AS n FROM wayrank_packed p, LATERAL dominance_cells(p.seq, p.x, p.y, p.w, -3000D, -4000D, 3000D, 5000D, 4) GROUP BY traj_id, level")
