@@ -3,7 +3,9 @@ import json
 import math
 import re
 import zlib
+import time
 from collections import defaultdict
+from html.parser import HTMLParser
 
 import numpy as np
 import pytest
@@ -13,7 +15,8 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from wayrank.llm import ann, fingerprints, htmltext, langid, mixing, packing, queries, sharding, simhash, toxicity, url_filter
+from wayrank.llm import ann, fingerprints, htmltext, langid, mixing, packing, queries, sharding, shingles, simhash, toxicity, url_filter
+from wayrank.llm.common import held_out
 from wayrank.llm.components import components
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars int"
@@ -22,7 +25,7 @@ VECTORS = "vec_id long, embedding array<float>"
 LABELS = "doc_id long, quality int, toxic int"
 LONG = "verbum " * 30_000
 #: Columns whose names operators use inside.
-CLASH = ("size", "shard", "slot", "bucket", "taken", "fp", "rank", "score", "uid", "salt", "length", "digest", "word", "value", "key", "count", "level", "target", "part", "extra", "y")
+CLASH = ("size", "shard", "slot", "bucket", "taken", "fp", "rank", "score", "uid", "salt", "length", "digest", "word", "value", "key", "count", "level", "target", "part", "extra", "y", "row", "id", "mark", "words", "cut", "keep_id", "key_id", "copies", "turn", "sharing", "stays", "_mix_id", "_mix_words", "_mix_cut", "bands", "root", "host", "slots", "blocks", "language", "dim", "block", "v")
 
 MESSY = [
     (1, "the quick brown fox jumps over the lazy dog", "en", "a", 43), (2, "the quick brown fox jumps over the lazy dog", "en", "a", 43), (2, "the quick brown fox jumps over the lazy dog", "en", "a", 43),
@@ -241,7 +244,7 @@ PAGE = (
 
 
 def test_main_text_of_a_page():
-    got = htmltext.extract(PAGE.format(n=1), frozenset())
+    got = htmltext.extract(PAGE.format(n=1))
     assert got == "Title 1 One & two. Three four Share this story now Body 1 a b"
 
 
@@ -253,7 +256,21 @@ def test_main_text_of_a_page():
     ],
 )
 def test_odd_pages(page, text):
-    assert htmltext.extract(page, frozenset()) == text
+    assert htmltext.extract(page) == text
+
+
+ODD = {
+    "a": "<a x", "quote": '<a x="', "closed": '<a x=">', "div": "<div>", "ad": '<div class="ad">', "comment": "<!--", "less": "<", "item": "<li><b>", "end": "</div>", "script": "<script>", "article": "<div class=ad><article>", "mixed": "\"'<p b=", "name": "a", "space": "<p a ", "p": "<p><object>",
+}
+
+
+@pytest.mark.parametrize("name", ODD)
+def test_long_odd_pages_take_linear_time(name):
+    """A megabyte each; a page that nests or repeats is read no slower than others."""
+    page = ("<p " if name == "name" else "<p>start</p>") + ODD[name] * (1_000_000 // len(ODD[name])) + "<p>end"
+    start = time.process_time()
+    htmltext.extract(page)
+    assert time.process_time() - start < 8
 
 
 @pytest.mark.parametrize(
@@ -269,14 +286,15 @@ def test_odd_pages(page, text):
     ],
 )
 def test_names_drop_only_what_they_name(page, text):
-    assert htmltext.extract(page, frozenset()) == text
+    assert htmltext.extract(page) == text
 
 
 def test_templates_take_repeated_blocks_away(spark):
     data = [(i, f"http://a.org/{i}", PAGE.format(n=i)) for i in range(12)] + [(50 + i, f"http://b.org/{i}", PAGE.format(n=i)) for i in range(3)] + [(90, None, None), (91, "http://a.org/x", ""), (12, "http://a.org/1", PAGE.format(n=1))]
     df = spark.createDataFrame([d for d in data if d[0] != 91], PAGES).withColumns({c: F.lit(1) for c in CLASH})
     got = {r["page_id"]: r for r in rows(htmltext.main_text(df))}
-    assert got[3]["text"] == "Title 3 One & two. Three four Body 3 a b" or got[3]["text"] == "Title 3 Body 3 a b"
+    # What an article holds is its own, though all pages of the host repeat it.
+    assert got[3]["text"] == "Title 3 One & two. Three four Share this story now Body 3 a b"
     assert got[51]["text"] == "Title 1 One & two. Three four Share this story now Body 1 a b"
     assert got[90]["text"] == "" and all(r["n_chars"] == len(r["text"]) for r in got.values())
     few = htmltext.MOST_SENT
@@ -288,10 +306,108 @@ def test_templates_take_repeated_blocks_away(spark):
     assert htmltext.main_text(spark.createDataFrame([], PAGES)).count() == 0
 
 
+class Outline(HTMLParser):
+    """Paths of elements and texts of well-formed pages, in order."""
+
+    def __init__(self, page):
+        super().__init__()
+        self.path, self.elements, self.blocks = (), [], []
+        self.feed(page)
+
+    def handle_starttag(self, tag, attrs):
+        self.path = (*self.path, (tag, dict(attrs).get("class", "")))
+        self.elements.append(self.path)
+
+    def handle_endtag(self, tag):
+        self.path = self.path[:-1]
+
+    def handle_data(self, data):
+        if data.strip():
+            self.blocks.append((self.path, " ".join(data.split())))
+
+
+def brute_texts(pages, share=0.3, least=4, most=0.5):
+    """Main texts of one host's pages without article elements, by written-out vectors, classes and slots."""
+    outlines = [Outline(p) for p in pages]
+    marked = [o for o in outlines if o.elements]
+    enough = max(least, share * len(marked))
+    vectors = defaultdict(lambda: [0] * len(marked))
+    places = defaultdict(list)
+    for k, o in enumerate(marked):
+        for e in o.elements:
+            vectors["element", e][k] += 1
+        for place, b in enumerate(o.blocks):
+            vectors["block", b][k] += 1
+            if vectors["block", b][k] == 1:
+                places[b].append(place)
+    held = {t: v for t, v in vectors.items() if sum(n > 0 for n in v) >= enough}
+    classes = defaultdict(list)
+    for (kind, t), v in held.items():
+        if kind == "block":
+            classes[tuple(v)].append(t)
+    order = {v: sorted(members, key=lambda t: sum(places[t]) / len(places[t])) for v, members in classes.items()}
+    template = {t for members in classes.values() for t in members}
+    data = lambda o, e: sum(len(text.split()) for path, text in o.blocks if (path, text) not in template and path[: len(e)] == e)
+    whole = sum(data(o, ()) for o in marked) / max(1, len(marked))
+    slots = []
+    for (kind, e), v in held.items():
+        if kind == "element" and max(v) == 1 and e[-1][0] in htmltext.HOLDERS:
+            mean = sum(data(o, e) for o, n in zip(marked, v, strict=True) if n) / sum(v)
+            if mean > 0 and mean >= most * whole:
+                slots.append(e)
+    out = []
+    for o in outlines:
+        valid = set()
+        for members in order.values():
+            seen = [t for t in o.blocks if t in members]
+            if seen and seen == members * (len(seen) // len(members)):
+                valid |= set(members)
+        inner = lambda path: max((len(s) for s in slots if path[: len(s)] == s), default=0)
+        best = max((inner(path) for path, _ in o.blocks), default=0)
+        if best > 2:  # below the body
+            got = [text for path, text in o.blocks if inner(path) == best or (path and path[-1][0] == "h1" and (path, text) not in valid)]
+        else:
+            got = [text for path, text in o.blocks if (path, text) not in valid]
+        out.append(" ".join(got or [text for _, text in o.blocks]))
+    return out
+
+
+def flat_page(rng, n, layout):
+    """A page without an article element: lines that repeat on all pages, on some, in the text, or nowhere."""
+    text = "".join(f"<p>{' '.join(rng.choice(['alfa', 'bravo', 'carla', 'dora', 'emil'], rng.integers(4, 30)))} {n}.{i}</p>" for i in range(rng.integers(1, 5)))
+    own = f"<h1>Title {n}</h1><p>The same opening sentence.</p>{text}"
+    promo = "<div><p>Buy our new thing</p><p>Only today</p></div>" if rng.random() < 0.75 else ""
+    swapped = "<div><p>Only today</p><p>Buy our new thing</p></div>" if rng.random() < 0.1 else promo
+    side = f"<div class='x9'><p>Seen {n}</p></div>"
+    if layout == "body":
+        return f"<html><body><p>Site line</p>{text}<p>All rights</p></body></html>"
+    if layout == "two":
+        return f"<html><body><section class='left'><p>Other layout</p></section><section class='txt'>{own}</section>{swapped}</body></html>"
+    return f"<html><body><div class='top'><p>Site line</p></div>{swapped}<div class='txt'>{own}</div>{side}<div class='end'><p>All rights</p></div></body></html>"
+
+
+@pytest.mark.parametrize("layouts", [("one",), ("body",), ("one", "two"), ("one", "one", "two", "body")])
+def test_templates_equal_a_written_out_deduction(spark, layouts):
+    rng = np.random.default_rng(len(layouts))
+    pages = [flat_page(rng, n, layouts[n % len(layouts)]) for n in range(41)]
+    pages += ["<p>broken", "", "plain words", "<div><p>odd one</p></div>"]
+    pages[-4] = "<p>broken</p>"
+    want = brute_texts(pages)
+    df = spark.createDataFrame([(i, f"http://a.org/{i}", p) for i, p in enumerate(pages)], PAGES).repartition(3)
+    got = {r["page_id"]: r["text"] for r in htmltext.main_text(df).collect()}
+    assert [got[i] for i in range(len(pages))] == want
+    joined = " ".join(want)
+    if layouts == ("one",):
+        assert "Site line" not in joined and "All rights" not in joined and "Seen" not in joined and joined.count("same opening") == 41
+        assert all(f"Title {n} The same" in want[n] for n in range(41))
+
+
 def test_pages_without_markup_leave_the_template(spark):
-    data = [(i, f"http://a.org/{i}", PAGE.format(n=i)) for i in range(12)] + [(20, "http://a.org/20", None), (21, "http://a.org/21", ""), (22, "http://a.org/22", "plain words"), (23, "http://a.org/23", "<!-- x -->")]
+    rng = np.random.default_rng(9)
+    pages = [flat_page(rng, i, "body") for i in range(12)]
+    data = [(i, f"http://a.org/{i}", p) for i, p in enumerate(pages)] + [(20, "http://a.org/20", None), (21, "http://a.org/21", ""), (22, "http://a.org/22", "plain words"), (23, "http://a.org/23", "<!-- x -->")]
     got = {r["page_id"]: r["text"] for r in rows(htmltext.main_text(spark.createDataFrame(data, PAGES)))}
-    assert all(got[i] == f"Title {i} Body {i} a b" for i in range(12))
+    assert all("Site line" not in got[i] and "All rights" not in got[i] and f"{i}.0" in got[i] for i in range(12))
     assert [got[i] for i in range(20, 24)] == ["", "", "plain words", ""]
 
 
@@ -606,13 +722,67 @@ def test_pipeline_keeps_clean_documents(spark):
     tox = corpus_pipeline.toxicity_filter(spark, docs, d)
     clean = spark.read.parquet(f"{d}/labels.parquet").where("toxic = 0")
     assert tox.join(clean, "doc_id").count() == docs.join(clean, "doc_id").count()
-    near = corpus_pipeline.near_duplicates(spark, docs, d).toPandas()
-    groups = simhash.near_groups(docs).toPandas()
+    near = corpus_pipeline.near_copies(spark, docs, d).toPandas()
+    groups = shingles.near_groups(docs).toPandas()
     assert sorted(near["doc_id"]) == sorted(set(groups["component_id"]))
-    twice = corpus_pipeline.near_duplicates(spark, docs.unionByName(docs), d).toPandas()
+    twice = corpus_pipeline.near_copies(spark, docs.unionByName(docs), d).toPandas()
     assert sorted(twice["doc_id"]) == sorted(near["doc_id"])
 
 
+def brute_kept(rows_):
+    """Rows that stay: (id, text) pairs, of each group of like texts the one with the least id, nulls last."""
+    parts = [(t or "").lower().split() for _, t in rows_]
+    sets = [{tuple(p[i : i + 5]) for i in range(max(1, len(p) - 4))} for p in parts]
+    root = list(range(len(rows_)))
+    for i in range(len(rows_)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a, b = root[i], root[j]
+                root = [b if r == a else r for r in root]
+    groups = defaultdict(set)
+    for r, row in zip(root, rows_, strict=True):
+        groups[r].add(row)
+    return [(len({row for row in g if (row[0] is None, row[0] or 0) == least}), least[1] if not least[0] else None, g) for g in groups.values() for least in [min((row[0] is None, row[0] or 0) for row in g)]]
+
+
+def test_one_row_of_each_group_stays_whatever_the_ids(spark):
+    rng = np.random.default_rng(5)
+    word = [f"w{i}" for i in range(60)]
+    texts = [" ".join(rng.choice(word, 40)) for _ in range(8)]
+    near = [t + " more" for t in texts[:3]]
+    data = [(None, t) for t in texts[:6]] + [(7, texts[6]), (7, texts[7]), (3, near[0]), (None, near[1]), (None, texts[1]), (7, texts[6]), (5, None), (4, ""), (None, " \t")]
+    df = messy(spark.createDataFrame([(i, t, "en", "a", 1) for i, t in data], DOCS)).repartition(3)
+    out = shingles.keep_one(df)
+    assert out.columns == df.columns
+    got = [(r["doc_id"], r["text"]) for r in out.collect()]
+    want = brute_kept(data)
+    assert len(got) == len(want) == len(set(got))
+    for _, least, group in want:
+        stay = [row for row in got if row in group]
+        assert len(stay) == 1 and stay[0][0] == least
+    few = shingles.MOST_SENT
+    try:
+        shingles.MOST_SENT = -1  # the way beyond the broadcast
+        assert sorted(map(str, got)) == sorted(str((r["doc_id"], r["text"])) for r in shingles.keep_one(df).collect())
+    finally:
+        shingles.MOST_SENT = few
+
+
+def test_stages_of_the_pipeline_by_their_models(spark, real, tmp_path):
+    """Language, toxicity and packing stages against their operators, row by row."""
+    d = "/root/testdata/sf0.01"
+    docs = real.withColumn("doc_id", F.when(F.col("doc_id") % 11 == 0, F.lit(None)).otherwise(F.col("doc_id")))
+    model = langid.fit(docs.where(~held_out(F.col("doc_id"))))
+    every = [(r["doc_id"], r["text"]) for r in docs.collect()] + [(None, None), (1, "12 !"), (2, "")]
+    df = spark.createDataFrame([(i, t, None, None, None) for i, t in every], DOCS)
+    both = docs.unionByName(df.where("text is null or length(text) < 5"))
+    got = sorted(str((r["doc_id"], r["text"])) for r in corpus_pipeline.language(spark, both, d).collect())
+    assert got == sorted(str((r["doc_id"], r["text"])) for r in both.collect() if not model.predict(r["text"])[2])
+    tox = toxicity.fit(docs, spark.read.parquet(f"{d}/labels.parquet"))
+    got = sorted(str((r["doc_id"], r["text"])) for r in corpus_pipeline.toxicity_filter(spark, docs, d).collect())
+    assert got == sorted(str((i, t)) for i, t in every[:-3] if tox.score(t) < 0.5)
+
+
 def test_stage_drops_what_is_alike_and_nothing_else(spark, real):
     def five(text):
         parts = (text or "").lower().split()

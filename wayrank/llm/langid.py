@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wayrank.llm.common import hash_bound, held_out
+from wayrank.llm.common import hash_bound, held_out, per_text
 
 #: Length of the hashed vectors.
 DIM = 8192
@@ -147,11 +147,7 @@ def fit(docs: DataFrame, *, text: str = "text", lang: str = "lang", key: str = "
 def predict_column(model: Model, text: Column) -> Column:
     """Struct of lang, score and rejected for a text column."""
 
-    @F.pandas_udf("lang string, score double, rejected boolean")
-    def run(texts: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([model.predict(t) for t in texts], columns=["lang", "score", "rejected"])
-
-    return run(text)
+    return per_text(text, "struct<lang: string, score: double, rejected: boolean>", model.predict)
 
 
 def identify(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:

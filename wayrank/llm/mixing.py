@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from wayrank.llm.common import WORD, cut
+from wayrank.llm.common import WORD, cut, row_of
 
 
 def word_count(text: Column) -> Column:
@@ -154,43 +154,45 @@ def mix(
     return laid.select("doc_id", "source", "size", "source_size", "target", taken.cast("bigint").alias("taken"))
 
 
-def apply_mix(docs: DataFrame, **options) -> DataFrame:
+def _sharing(docs: DataFrame, taken: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """(row, words, text, and the columns of ``taken``) for the rows of ``docs``; ``taken`` is told by id and size."""
+    rows = docs.select(F.col(doc_id).alias("id"), word_count(F.col(text)).alias("words"), F.col(text).alias("text"), row_of(docs).alias("row"))
+    return rows.join(taken, F.col("id").eqNullSafe(F.col("doc_id")) & (F.col("words") == F.col("size")))
+
+
+def apply_mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """The documents themselves, as often as ``mix`` takes them.
 
     Each document comes in as many whole copies as its taken words hold, and, if words
     are left, in one more copy cut to its first so many words, joined by spaces. The
-    columns are those of ``docs``. Rows with one id and one size share what they take
-    evenly, so a row is found again by id and size.
+    columns are those of ``docs``, whatever their names. Rows with one id and one size
+    share what they take evenly, so a row is found again by id and size. Texts without
+    words (null, empty) have nothing to take and go; an empty table gives an empty result.
     """
-    names = docs.columns
-    taken = mix(docs, **options).groupBy(F.col("doc_id").alias("_mix_id"), F.col("size").alias("_mix_size"))
-    taken = taken.agg(F.floor(F.sum("taken") / F.count(F.lit(1))).alias("_mix_taken")).where("_mix_taken > 0")
-    rows = docs.withColumn("_mix_words", word_count(F.col("text")))
-    rows = rows.join(taken, F.col("doc_id").eqNullSafe(F.col("_mix_id")) & (F.col("_mix_words") == F.col("_mix_size")))
-    copies, left = F.expr("_mix_taken div _mix_size").cast("int"), F.col("_mix_taken") % F.col("_mix_size")
+    taken = mix(docs, doc_id=doc_id, text=text, **options).groupBy("doc_id", "size").agg(F.floor(F.sum("taken") / F.count(F.lit(1))).alias("taken")).where("taken > 0")
+    rows = _sharing(docs, cut(taken), doc_id, text)
+    copies, left = F.expr("taken div size").cast("int"), F.col("taken") % F.col("size")
     cuts = F.concat(F.array_repeat(F.lit(0).cast("bigint"), copies), F.when(left > 0, F.array(left)).otherwise(F.array().cast("array<bigint>")))
-    words = F.slice(F.regexp_extract_all("text", F.lit(WORD), F.lit(0)), F.lit(1), F.col("_mix_cut").cast("int"))
-    text = F.when(F.col("_mix_cut") > 0, F.array_join(words, " ")).otherwise(F.col("text"))
-    rows = rows.select("*", F.explode(cuts).alias("_mix_cut")).withColumn("text", text)
-    if "n_chars" in names:
-        rows = rows.withColumn("n_chars", F.when(F.col("_mix_cut") > 0, F.char_length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
-    return rows.select(*names)
+    first = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(WORD), F.lit(0)), F.lit(1), F.col("cut").cast("int")), " ")
+    rows = rows.select("row", "text", F.explode(cuts).alias("cut"))
+    changed = F.col("row").withField("`" + text + "`", first)
+    if "n_chars" in docs.columns:
+        changed = changed.withField("n_chars", F.char_length(first).cast(docs.schema["n_chars"].dataType))
+    return rows.select(F.when(F.col("cut") > 0, changed).otherwise(F.col("row")).alias("row")).select("row.*")
 
 
-def apply_whole(docs: DataFrame, **options) -> DataFrame:
+def apply_whole(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """The documents themselves, unchanged, as often as ``mix`` with ``whole`` takes them.
 
-    The columns are those of ``docs``. Rows with one id and one size share the copies of
-    their group as evenly as whole copies can be.
+    The columns are those of ``docs``, whatever their names. Rows with one id and one
+    size share the copies of their group as evenly as whole copies can be. Texts without
+    words go, an empty table gives an empty result.
     """
-    names = docs.columns
-    taken = mix(docs, whole=True, **options).where("size > 0").groupBy(F.col("doc_id").alias("_mix_id"), F.col("size").alias("_mix_size"))
-    taken = cut(taken.agg((F.sum("taken") / F.first("size")).cast("bigint").alias("_mix_copies"), F.count(F.lit(1)).alias("_mix_rows")).where("_mix_copies > 0"))
-    rows = docs.withColumn("_mix_words", word_count(F.col("text")))
-    rows = rows.join(taken, F.col("doc_id").eqNullSafe(F.col("_mix_id")) & (F.col("_mix_words") == F.col("_mix_size")))
-    copies = F.col("_mix_copies")
-    if not taken.where("_mix_rows > 1").isEmpty():
-        rank = F.row_number().over(Window.partitionBy("_mix_id", "_mix_size").orderBy(F.xxhash64("text"), "text"))
-        rows = rows.withColumn("_mix_rank", rank)
-        copies = F.expr("_mix_copies div _mix_rows") + F.when(F.col("_mix_rank") <= F.col("_mix_copies") % F.col("_mix_rows"), 1).otherwise(0)
-    return rows.select("*", F.explode(F.array_repeat(F.lit(1), copies.cast("int"))).alias("_mix_copy")).select(*names)
+    taken = mix(docs, doc_id=doc_id, text=text, whole=True, **options).where("size > 0").groupBy("doc_id", "size")
+    taken = cut(taken.agg((F.sum("taken") / F.first("size")).cast("bigint").alias("copies"), F.count(F.lit(1)).alias("sharing")).where("copies > 0"))
+    rows, copies = _sharing(docs, taken, doc_id, text), F.col("copies")
+    if not taken.where("sharing > 1").isEmpty():
+        rank = F.row_number().over(Window.partitionBy("id", "words").orderBy(F.xxhash64("text"), "text"))
+        rows = rows.withColumn("turn", rank)
+        copies = F.expr("copies div sharing") + F.when(F.col("turn") <= F.col("copies") % F.col("sharing"), 1).otherwise(0)
+    return rows.select("row", F.explode(F.array_repeat(F.lit(1), copies.cast("int")))).select("row.*")

@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import base64
 import functools
+import json
 import zlib
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
@@ -90,16 +91,27 @@ def plan(counts: dict[int, int], capacity: int) -> list[Placement]:
 
 
 @functools.cache
-def _encoders(name: str) -> tuple:
+def _quick(name: str):  # noqa: ANN202
+    """The vocabulary's ranks, and the special tokens' strings of the JSON file."""
     from wayrank import _tokenizer_assets
     import tiktoken
-    from tokenizers import Tokenizer
 
     rows = open(_tokenizer_assets.path(f"{name}.tiktoken"), "rb").read().splitlines()  # noqa: SIM115
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, rows)}
-    quick = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    full = Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
-    return quick, full, tuple(t.content for t in full.get_added_tokens_decoder().values())
+    with open(_tokenizer_assets.path(f"{name}.json"), encoding="utf-8") as f:
+        body = f.read()
+    added, _ = json.JSONDecoder().raw_decode(body, body.index("[", body.index('"added_tokens"')))  # the vocabulary isn't parsed
+    special = tuple(t["content"] for t in added)
+    return tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}), special
+
+
+@functools.cache
+def _full(name: str):  # noqa: ANN202
+    """The tokenizer of the JSON file; some 50 MB, loaded by a worker that meets a special token's string."""
+    from wayrank import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
 
 
 def encode(text: str | None, name: str = "byte_bpe_50k") -> list[int]:
@@ -108,10 +120,10 @@ def encode(text: str | None, name: str = "byte_bpe_50k") -> list[int]:
     The same vocabulary's ranks give the same ids in a quarter of the time; a text
     that holds a special token's string goes through the JSON file itself.
     """
-    quick, full, special = _encoders(name)
+    quick, special = _quick(name)
     text = text or ""
     if any(s in text for s in special):
-        return full.encode(text, add_special_tokens=False).ids
+        return _full(name).encode(text, add_special_tokens=False).ids
     return quick.encode_ordinary(text)
 
 

@@ -26,10 +26,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wayrank.llm.common import cut
+from wayrank.llm.common import cut, per_text
 from wayrank.llm.components import components
 
 
+#: The highest of 64 bits: unsigned numbers become signed ones by it.
+SIGN = 1 << 63
+
+
 def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     """SimHash of the word shingles of a text, A-Z lower-cased; 0 without words."""
     parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
@@ -50,12 +54,7 @@ def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
 
 def fingerprint_column(text: Column, words: int = 4, seed: int = 42) -> Column:
     """The fingerprint as a signed long."""
-
-    @F.pandas_udf("long")
-    def of(texts: pd.Series) -> pd.Series:
-        return pd.Series(np.fromiter((fingerprint(t, words, seed) for t in texts), np.uint64, len(texts)).view(np.int64))
-
-    return of(text)
+    return per_text(text, "bigint", lambda t: (fingerprint(t, words, seed) ^ SIGN) - SIGN)
 
 
 def parts_of(blocks: int) -> list[np.uint64]:

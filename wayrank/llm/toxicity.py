@@ -19,10 +19,11 @@ from dataclasses import dataclass, field
 import ahocorasick
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wayrank.llm.common import hash_bound, held_out
+from wayrank.llm.common import hash_bound, held_out, per_text
 
 WORDS = re.compile(r"[^\W\d_]+")
 #: Lengths of the word beginnings that may become voters.
@@ -207,7 +208,8 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
     n = [sum(1 for _, y in chosen if y == c) for c in (0, 1)]
     if not all(n):
         return Model(Voters((), ()), None, np.zeros(0), 0.0)
-    known = F.broadcast(spark.createDataFrame(chosen, "doc_id long, y int"))  # 2 * sample rows at most
+    # 2 * sample rows at most; as an Arrow table they need no Python workers of another kind.
+    known = F.broadcast(spark.createDataFrame(pa.table({"doc_id": pa.array([d for d, _ in chosen], pa.int64()), "y": pa.array([y for _, y in chosen], pa.int32())})))
 
     def count(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen = (Counter(), Counter())
@@ -246,11 +248,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
 
 
 def score_column(model: Model, text: Column) -> Column:
-    @F.pandas_udf("double")
-    def run(texts: pd.Series) -> pd.Series:
-        return pd.Series([model.score(t) for t in texts], dtype=float)
-
-    return run(text)
+    return per_text(text, "double", model.score)
 
 
 def score(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
