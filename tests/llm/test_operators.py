@@ -99,6 +99,14 @@ def test_edited_texts(spark, parts):
         assert 0 <= got[i]["near_edited"] <= 1 and 0 <= got[i]["near_next"] <= 1
 
 
+def test_rows_without_ids_are_all_there(spark):
+    """A table without ids, and one id for all: each text once, whatever ranges they lie in."""
+    for key in (None, 4):
+        df = spark.createDataFrame([(key, f"text {i} " * (i % 5 + 1)) for i in range(40)], "doc_id long, text string")
+        got = fingerprints.fingerprint_documents(df, parts=5).collect()
+        assert sorted(r["fingerprint"] for r in got) == sorted(str(fingerprints.fingerprint(fingerprints.codes_of(r["text"]))) for r in df.collect())
+
+
 def test_repeated_rows_and_single_document(spark):
     got = rows(fingerprints.fingerprint_documents(spark.createDataFrame([(5, "abcd")] * 3, "doc_id long, text string")))
     assert len(got) == 3 and all(r["edited_sha256"] == hashlib.sha256(b"abab").hexdigest() for r in got) and all(r["near_next"] == 1 for r in got)
@@ -444,6 +452,8 @@ def test_label_model_finds_accuracies():
     m = toxicity.fit_label_model(votes, known)
     assert np.allclose(m.fires[1][:4], [a for a, _ in rates], atol=0.08) and m.weight[0] < 0.7 < m.weight[1]
     assert ((m.posterior(votes) > 0.5) == y).mean() > 0.88
+    free = toxicity.fit_label_model(votes, known, clamp=False)
+    assert np.allclose(free.fires[1][:4], [a for a, _ in rates], atol=0.12) and ((free.posterior(votes) > 0.5) == y).mean() > 0.85
 
 
 def test_toxicity_without_labels(spark, docs):
@@ -471,8 +481,8 @@ def brute_rule(url, rules):
 
 
 def test_url_rules(spark):
-    rules = [*queries.RULES, ("block", "a.b.org", "/"), ("allow", "b.org", "/x/y"), ("block", "b.org", "/x"), ("allow", "b.org", "/x/y"), ("block", "", "/"), (None, "q.org", "/"), ("block", "c.com", "")]
-    urls = [None, "", "nothing", "http://", "http://ORG/", "https://Example.ORG/es/1?x#y", "http://example.org", "http://www.example.org/en/12", "http://notexample.org/es/", "ftp://a.b.org/x/y/z", "http://b.org/x/yy", "http://b.org/x", "http://z.a.b.org", "http://c.com", "http://d.c.com?q", "http://com/fr/", "http://x.com/de/é\n", "http://É.com/fr/", "http://org:80/", "://x.org/", "http://a..org/", "http://x.org/\U0010ffff"]
+    rules = [*queries.RULES, ("block", "a.b.org", "/"), ("allow", "b.org", "/x/y"), ("block", "b.org", "/x"), ("allow", "b.org", "/x/y"), ("block", "", "/"), (None, "q.org", "/"), ("block", "c.com", ""), ("block", "ex.com", "")]
+    urls = [None, "", "nothing", "http://", "http://ORG/", "https://Example.ORG/es/1?x#y", "http://example.org", "http://www.example.org/en/12", "http://notexample.org/es/", "ftp://a.b.org/x/y/z", "http://b.org/x/yy", "http://b.org/x", "http://z.a.b.org", "http://c.com", "http://d.c.com?q", "http://com/fr/", "http://x.com/de/é\n", "http://É.com/fr/", "http://org:80/", "://x.org/", "http://a..org/", "http://x.org/\U0010ffff", "http://example.com/a", "http://ex.com", "http://www.ex.com/a", "http://ex.com.org/a", "http://" + "a." * 6000 + "b.org/x"]
     df = spark.createDataFrame([(i % 7, u) for i, u in enumerate(urls + urls[:3])], "page_id long, url string").withColumns({c: F.lit(1) for c in CLASH if c != "path"})
     got = sorted(str((r["page_id"], r["host"], r["path"], r["rule"], r["verdict"])) for r in url_filter.judge(df, url_filter.rule_frame(spark, rules)).collect())
     good = {(h, p): v for v, h, p in sorted((r for r in rules if r[0] and r[1]), key=lambda r: r[0])}

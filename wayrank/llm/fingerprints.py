@@ -171,27 +171,28 @@ def fingerprint_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str
 
     The next document is the next in descending doc_id, after the last the first; the
     edited text has the last half of the code points replaced by the first as many (or
-    all) of the next one. Ids are dealt out in ranges; each range also gets the row
-    that follows its last. Of rows with one id the order is by text; a null id comes
-    last. Null text is empty, an empty table gives an empty result, other columns are
-    not read.
+    all) of the next one. Rows are dealt out in ranges of their order; each range also
+    gets the row that follows its last. Of rows with one id, or without any, which come
+    last, the order is by a hash of the text and then the text, so that many such rows
+    lie in several ranges. Null text is empty, an empty table gives an empty result,
+    other columns are not read.
     """
     spark = docs.sparkSession
     n = parts or max(1, width(spark))
-    ids = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"))
-    spread = ids.where("doc_id is not null").repartitionByRange(n, F.col("doc_id").desc()).groupBy(F.spark_partition_id().alias("p")).agg(F.max("doc_id").alias("head"))
-    heads = sorted((r["head"] for r in spread.collect()), reverse=True)  # one id for each range
-    heads = heads or [0]
-    starts = F.array(*[F.lit(h).cast("bigint") for h in heads])
-    # Range k has the ids from heads[k] down to above heads[k + 1]; the row at heads[k + 1] also comes to it, as the follower of its last.
-    own = F.when(F.col("doc_id").isNull(), F.lit(len(heads) - 1)).otherwise(F.greatest(F.size(F.filter(starts, lambda h: h >= F.col("doc_id"))) - 1, F.lit(0)))
-    follows = F.array_position(starts, F.col("doc_id"))  # from 1; 0 if it starts no range
+    # Ascending: no id is last, the highest id first (a number's complement turns the order round), then the text's hash.
+    place = F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce(F.bitwise_not("doc_id"), F.lit(0)).alias("back"), F.xxhash64("text").alias("mark"))
+    read = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    spread = read.select(place.alias("place")).repartitionByRange(n, "place").groupBy(F.spark_partition_id().alias("p")).agg(F.min("place").alias("head"))
+    heads = sorted(tuple(r["head"]) for r in spread.collect()) or [(True, 0, 0)]  # one place for each range
+    starts = F.array(*[F.struct(F.lit(a).alias("none"), F.lit(b).cast("bigint").alias("back"), F.lit(c).cast("bigint").alias("mark")) for a, b, c in heads])
+    # Range k goes from heads[k] to before heads[k + 1]; the row at heads[k + 1] also comes to it, as the follower of its last.
+    own = F.greatest(F.size(F.filter(starts, lambda h: h <= F.col("place"))) - 1, F.lit(0))
+    follows = F.array_position(starts, F.col("place"))  # from 1; 0 if it starts no range
     before = F.when(follows == 1, F.lit(len(heads) - 1)).otherwise((follows - 2).cast("int"))
     home = F.array(F.struct(own.cast("int").alias("part"), F.lit(0).alias("extra")))
     both = F.when(follows > 0, F.concat(home, F.array(F.struct(before.cast("int").alias("part"), F.lit(1).alias("extra"))))).otherwise(home)
-    rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    rows = rows.withColumn("to", F.explode(both)).select("to.part", "to.extra", "doc_id", "text")
-    dealt = rows.repartitionById(len(heads), F.col("part")).sortWithinPartitions("part", "extra", F.col("doc_id").desc_nulls_last(), "text")
+    rows = read.withColumn("place", place).withColumn("to", F.explode(both)).select("to.part", "to.extra", "place", "doc_id", "text")
+    dealt = rows.repartitionById(len(heads), F.col("part")).sortWithinPartitions("part", "extra", "place", "text")
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         last, part = None, None

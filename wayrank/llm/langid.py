@@ -102,9 +102,10 @@ def _cluster(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
 
 def fit(docs: DataFrame, *, text: str = "text", lang: str = "lang", key: str = "doc_id", sample: int = 3000, clusters: int = 3, slack: float = 0.5) -> Model:
     """Learn from rows with a language: at most about ``sample`` texts, in equal
-    parts by language, chosen by a hash of the key. Texts without letters teach nothing.
+    parts by language, chosen by a hash of key and text, of rows alike in both one. Texts
+    without letters teach nothing.
     """
-    known = docs.where(F.col(lang).isNotNull() & (F.col(lang) != UNKNOWN)).select(F.col(lang).alias("lang"), F.xxhash64(F.col(key).cast("string")).alias("h"), F.col(text).alias("text"))
+    known = docs.where(F.col(lang).isNotNull() & (F.col(lang) != UNKNOWN)).select(F.col(lang).alias("lang"), F.xxhash64(F.col(key).cast("string"), F.col(text)).alias("h"), F.col(text).alias("text"))
     sizes = {r["lang"]: r["count"] for r in known.groupBy("lang").count().orderBy("lang").limit(sample).collect()}
     if not sizes:
         return Model((), np.zeros((0, DIM)), np.ones(DIM), np.zeros(16))
@@ -120,7 +121,8 @@ def fit(docs: DataFrame, *, text: str = "text", lang: str = "lang", key: str = "
             rows = [r for r in rows if r[3]]
             yield pd.DataFrame({"lang": [r[0] for r in rows], "at": [r[1].astype("<u2").tobytes() for r in rows], "counts": [r[2].astype("<u4").tobytes() for r in rows], "n": [r[3] for r in rows]})
 
-    got = known.where(F.col("h") <= bound).select("lang", "text").mapInPandas(vectors, "lang string, at binary, counts binary, n long").limit(2 * sample).collect()
+    chosen = known.where(F.col("h") <= bound).dropDuplicates(["lang", "h"]).select("lang", "text")
+    got = chosen.mapInPandas(vectors, "lang string, at binary, counts binary, n long").collect()
     got = sorted(got, key=lambda r: (r["lang"], bytes(r["at"]), bytes(r["counts"])))
     df, rows = np.zeros(DIM), {}
     for r in got:

@@ -18,58 +18,57 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from wayrank.llm.common import WORD, cut, row_of
+from wayrank.operators.ranks import rank_by_range, running_by_range
+from wayrank.session import sized
 
 
 def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint")
 
 
-def apportion(units: DataFrame, group: list[str], unit: list[str], weight: str, seats: str, out: str) -> DataFrame:
+def apportion(units: DataFrame, group: list[str], unit: list[str], weight: str, seats: str, out: str, wide: bool = False) -> DataFrame:
     """Sainte-Lague quotas: within each group, ``seats`` go to the highest quotients
     ``weight / (j + 1/2)``, ties in the order of ``unit``.
 
     A divisor that is surely too large gives each unit its sure seats; only the few
     quotients between it and one that is surely too small compete for the rest, so
     at most about three rows per unit are ranked. Returns the columns of ``units``
-    and ``out``; units without weight get none.
+    and ``out``; units without weight get none. Sums of a group are joined to its units,
+    and with ``wide`` rivals are ranked by ranges, so that no task holds a whole group.
     """
     w, s = F.col(weight).cast("double"), F.col(seats).cast("double")
-    all_w = F.sum(F.when(w > 0, w)).over(Window.partitionBy(*group))
-    n = F.sum(F.when(w > 0, 1.0)).over(Window.partitionBy(*group))
-    df = units.withColumn("_w", all_w).withColumn("_n", n)
+    df = units.join(units.groupBy(*group).agg(F.sum(F.when(w > 0, w)).alias("_w"), F.sum(F.when(w > 0, 1.0)).alias("_n")), group)
     sure = F.when((w > 0) & (s > F.col("_n") / 2), F.floor(w * (s - F.col("_n") / 2) / F.col("_w") + 0.5 - 1e-9)).otherwise(0)
     most = F.when((w > 0) & (s > 0), F.floor(w * (s + F.col("_n") / 2) / F.col("_w") + 0.5) + 1).otherwise(0)
     df = df.withColumn("_sure", F.greatest(sure, F.lit(0)).cast("bigint")).withColumn("_most", most.cast("bigint"))
-    df = df.withColumn("_left", F.col(seats) - F.sum("_sure").over(Window.partitionBy(*group)))
+    df = df.join(df.groupBy(*group).agg((F.first(seats) - F.sum("_sure")).alias("_left")), group)
     rivals = F.when(F.col("_most") > F.col("_sure"), F.sequence(F.col("_sure"), F.col("_most") - 1))
-    rank = F.row_number().over(Window.partitionBy(*group).orderBy((F.col(weight).cast("double") / (F.col("_j") + 0.5)).desc_nulls_last(), *unit, "_j"))
+    asked = df.select("*", F.explode_outer(rivals).alias("_j")).withColumn("_low", F.coalesce(-F.col(weight).cast("double") / (F.col("_j") + 0.5), F.lit(float("inf"))))
+    if wide:
+        ranked = rank_by_range(asked, group, ["_low", *unit, "_j"], "_rank")
+    else:
+        ranked = asked.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy("_low", *unit, "_j")))
     won = F.sum(F.when(F.col("_j").isNotNull() & (F.col("_rank") <= F.col("_left")), 1).otherwise(0))
-    return (
-        df.select("*", F.explode_outer(rivals).alias("_j"))
-        .withColumn("_rank", rank)
-        .groupBy(*units.columns)
-        .agg((F.first("_sure") + won).cast("bigint").alias(out))
-    )
+    return ranked.groupBy(*units.columns).agg((F.first("_sure") + won).cast("bigint").alias(out))
 
 
 def source_targets(sizes: DataFrame, weights: tuple[float, ...], share: float, most: float) -> DataFrame:
     """Targets of sources: ``sizes`` has source and source_size, one row each.
 
-    Weights repeat over the sources in code point order, null last. The one ordered
-    window is over the sources, not over documents.
+    Weights repeat over the sources in code point order, null last. Positions and running
+    sums are taken by ranges of sources, so that ten million of them (hosts, say) are no
+    more in one task than ten.
     """
-    order = Window.orderBy(F.col("source").asc_nulls_last())
     w = F.element_at(F.array(*[F.lit(float(x)) for x in weights]), (F.col("pos") % len(weights) + 1).cast("int"))
-    df = sizes.withColumn("pos", F.row_number().over(order) - 1).withColumn("weight", w)
-    df = df.withColumn("cap", F.col("source_size") * F.lit(float(most)))
-    df = df.withColumn("total", F.sum("source_size").over(Window.partitionBy()) * F.lit(float(share)))
-    by_level = Window.orderBy(F.col("cap") / F.col("weight"), "pos")
-    df = df.withColumn("capped", F.coalesce(F.sum("cap").over(by_level.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
-    df = df.withColumn("open", F.sum("weight").over(by_level.rowsBetween(0, Window.unboundedFollowing)))
-    df = df.withColumn("level", (F.col("total") - F.col("capped")) / F.col("open"))
+    df = rank_by_range(sizes.withColumn("no_source", F.col("source").isNull()), [], ["no_source", "source"], "pos").withColumn("pos", F.col("pos") - 1).withColumn("weight", w)
+    df = df.withColumn("cap", F.col("source_size") * F.lit(float(most))).withColumn("per", F.col("cap") / F.col("weight"))
+    df = running_by_range(df, ["per", "pos"], {"caps": "cap", "weights": "weight"})
+    sums = df.agg((F.sum("source_size") * F.lit(float(share))).alias("total"), F.sum("weight").alias("all_weights"))
+    df = df.crossJoin(F.broadcast(sums))  # one row
+    df = df.withColumn("level", (F.col("total") - (F.col("caps") - F.col("cap"))) / (F.col("all_weights") - F.col("weights") + F.col("weight")))
     # The water level is that of the first source, by cap per weight, which it doesn't reach.
-    level = F.min(F.when(F.col("level") * F.col("weight") <= F.col("cap"), F.struct(F.col("cap") / F.col("weight"), "pos", "level"))).over(Window.partitionBy())
-    df = df.withColumn("level", level["level"])
+    first = df.agg(F.min(F.when(F.col("level") * F.col("weight") <= F.col("cap"), F.struct("per", "pos", "level"))).alias("first"))
+    df = df.drop("level").crossJoin(F.broadcast(first.select(F.col("first.level").alias("level"))))  # one row
     return df.select("source", "source_size", "weight", F.coalesce(F.least(F.col("cap"), F.col("level") * F.col("weight")), F.col("cap")).alias("target"))
 
 
@@ -101,57 +100,77 @@ def mix(
     in a shard's seeded order those whose middle lies within the words of its last
     blocks, so a shard misses its quota by half a document at most.
     """
+    laid, _ = _lay(docs, doc_id, text, source, weights, share, most, seed, blocks, longest, docs_per_shard, most_shards)
+
+    def edge(k: Column) -> Column:
+        return F.floor((k * F.col("line") + F.col("nb") - 1) / F.col("nb"))
+
+    first, last = (F.expr(f"({x} * nb) div line") for x in ("start", "(stop - 1)"))
+    covered = F.aggregate(
+        F.sequence(first, last),
+        F.lit(0).cast("bigint"),
+        lambda acc, k: acc + F.when(_ticket(seed, k) <= F.col("last_ticket"), F.least(F.col("stop"), edge(k + 1)) - F.greatest(F.col("start"), edge(k))).otherwise(0).cast("bigint"),
+    )
+    if whole:
+        covered = F.when(_chosen(), F.col("size")).otherwise(0)
+    taken = F.when((F.col("size") > 0) & F.col("nb").isNotNull(), F.col("passes") * F.col("size") + covered).otherwise(0)
+    return laid.select("doc_id", "source", "size", "source_size", "target", taken.cast("bigint").alias("taken"))
+
+
+def _ticket(seed: int, k: Column) -> Column:
+    return F.md5(F.concat_ws("|", F.lit(str(seed)), F.col("src"), F.col("shard").cast("string"), k.cast("string")))
+
+
+def _chosen() -> Column:
+    """Whether a whole document is among those that a shard's odd blocks take: up to some place in its seeded order."""
+    return (F.col("start") + F.col("stop")) * F.col("nb") <= 2 * F.col("extra") * F.col("line")
+
+
+def _digest(doc_id: Column, seed: int) -> Column:
+    return F.md5(F.concat(F.lit(f"{seed}|"), F.coalesce(doc_id.cast("string"), F.lit(""))))
+
+
+def _shard(digest: Column) -> Column:
+    return F.conv(F.substring(digest, 1, 8), 16, 10).cast("bigint") % F.col("shards")
+
+
+def _src(source: Column) -> Column:
+    """A source as a key in which null and text can't meet."""
+    return F.concat(F.when(source.isNull(), F.lit("n")).otherwise(F.lit("s")), F.coalesce(source, F.lit("")))
+
+
+def _lay(docs: DataFrame, doc_id: str, text: str, source: str, weights: tuple[float, ...], share: float, most: int, seed: int, blocks: int, longest: int, docs_per_shard: int, most_shards: int) -> tuple[DataFrame, DataFrame]:
+    """Documents on their shards' lines (start, stop, of line words), with what the shard's quota says of it; and the sources."""
     slim = docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"))
-    digest = F.md5(F.concat(F.lit(f"{seed}|"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
-    slim = cut(slim.withColumn("digest", digest))
+    slim = cut(slim.withColumn("digest", _digest(F.col("doc_id"), seed)))
     by_source = slim.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("n"))
     goal = source_targets(by_source.select("source", "source_size"), weights, share, most)
-    spread = Window.partitionBy()
+    spread = by_source.agg(F.sum("source_size").alias("all_size"), F.count(F.lit(1)).alias("all_sources"))
     goal = (
         goal.join(by_source.select(F.col("source").alias("s2"), "n"), F.col("source").eqNullSafe(F.col("s2")))
         .drop("s2")
+        .crossJoin(F.broadcast(spread))  # one row
         .withColumn("shards", F.ceil(F.least(F.col("n") / F.lit(docs_per_shard), F.lit(float(most_shards)))))
-        .withColumn("block", F.least(F.lit(longest), F.greatest(F.lit(1), F.floor(F.sum("source_size").over(spread) / (F.count(F.lit(1)).over(spread) * F.lit(blocks))))).cast("bigint"))
+        .withColumn("block", F.least(F.lit(longest), F.greatest(F.lit(1), F.floor(F.col("all_size") / (F.col("all_sources") * F.lit(blocks))))).cast("bigint"))
     )
     goal = cut(goal)
-    named = F.broadcast(goal.select(F.col("source").alias("s2"), "source_size", "target", "shards", "block"))  # a row per source
+    named = sized(goal.select(F.col("source").alias("s2"), "source_size", "target", "shards", "block"))  # a row per source
     placed = slim.join(named, F.col("source").eqNullSafe(F.col("s2"))).drop("s2")
-    placed = placed.withColumn("shard", F.conv(F.substring("digest", 1, 8), 16, 10).cast("bigint") % F.col("shards"))
-    # Null and text sources must not meet in a key.
-    key = F.concat(F.when(F.col("source").isNull(), F.lit("n")).otherwise(F.lit("s")), F.coalesce("source", F.lit("")))
-    placed = placed.withColumn("src", key)
+    placed = placed.withColumn("shard", _shard(F.col("digest"))).withColumn("src", _src(F.col("source")))
     lines = placed.groupBy("src", "shard").agg(F.sum("size").alias("line"), F.first("block").alias("block"), F.first("target").alias("target"), F.first("source_size").alias("source_size"))
     lines = lines.where("line > 0").withColumn("nb", F.greatest(F.lit(1), F.round(F.col("line") / F.col("block"))).cast("bigint"))
     wish = lines.groupBy("src").agg((F.first("target") * F.sum("nb") / F.first("source_size")).alias("wish")).withColumn("one", F.lit(1))
-    wish = wish.withColumn("seats", F.round(F.sum("wish").over(Window.partitionBy("one"))).cast("bigint"))
-    quota = apportion(wish, ["one"], ["src"], "wish", "seats", "quota").select("src", "quota")
-    shares = apportion(lines.join(F.broadcast(quota), "src").select("src", "shard", "line", "nb", "quota"), ["src"], ["shard"], "nb", "quota", "got")
+    wish = wish.join(wish.groupBy("one").agg(F.round(F.sum("wish")).cast("bigint").alias("seats")), "one")
+    quota = cut(apportion(wish, ["one"], ["src"], "wish", "seats", "quota", wide=True).select("src", "quota"))
+    shares = apportion(lines.join(sized(quota), "src").select("src", "shard", "line", "nb", "quota"), ["src"], ["shard"], "nb", "quota", "got")
     got = F.least(F.col("got"), F.col("nb") * most)
-
-    def ticket(src: Column, shard: Column, k: Column) -> Column:
-        return F.md5(F.concat_ws("|", F.lit(str(seed)), src, shard.cast("string"), k.cast("string")))
-
     shares = shares.withColumn("got", got).withColumn("passes", F.floor(F.col("got") / F.col("nb"))).withColumn("extra", (F.col("got") % F.col("nb")).cast("int"))
-    tickets = F.array_sort(F.transform(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1), lambda k: ticket(F.col("src"), F.col("shard"), k)))
+    tickets = F.array_sort(F.transform(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1), lambda k: _ticket(seed, k)))
     shares = shares.withColumn("last_ticket", F.when(F.col("extra") > 0, F.element_at(tickets, F.greatest(F.col("extra"), F.lit(1)))).otherwise(F.lit("")))
     shares = shares.select("src", "shard", "line", "nb", "passes", "extra", "last_ticket")
     along = Window.partitionBy("src", "shard").orderBy("digest", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     laid = placed.withColumn("stop", F.sum("size").over(along)).withColumn("start", F.col("stop") - F.col("size"))
-    laid = laid.join(shares, ["src", "shard"], "left")
-
-    def edge(k: Column) -> Column:
-        return F.floor((k * F.col("line") + F.col("nb") - 1) / F.col("nb"))
-
-    first, last = (F.expr(f"({x} * nb) div line") for x in ("start", "(stop - 1)"))
-    covered = F.aggregate(
-        F.sequence(first, last),
-        F.lit(0).cast("bigint"),
-        lambda acc, k: acc + F.when(ticket(F.col("src"), F.col("shard"), k) <= F.col("last_ticket"), F.least(F.col("stop"), edge(k + 1)) - F.greatest(F.col("start"), edge(k))).otherwise(0).cast("bigint"),
-    )
-    if whole:
-        covered = F.when((F.col("start") + F.col("stop")) * F.col("nb") <= 2 * F.col("extra") * F.col("line"), F.col("size")).otherwise(0)
-    taken = F.when((F.col("size") > 0) & F.col("nb").isNotNull(), F.col("passes") * F.col("size") + covered).otherwise(0)
-    return laid.select("doc_id", "source", "size", "source_size", "target", taken.cast("bigint").alias("taken"))
+    return laid.join(shares, ["src", "shard"], "left"), goal
 
 
 def _sharing(docs: DataFrame, taken: DataFrame, doc_id: str, text: str) -> DataFrame:
@@ -181,18 +200,40 @@ def apply_mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **
     return rows.select(F.when(F.col("cut") > 0, changed).otherwise(F.col("row")).alias("row")).select("row.*")
 
 
-def apply_whole(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
+def apply_whole(
+    docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", source: str = "source", weights: tuple[float, ...] = (1, 2, 3), share: float = 1.0, most: int = 3, seed: int = 11,
+    blocks: int = 4096, longest: int = 4096, docs_per_shard: int = 500, most_shards: int = 20_000,
+) -> DataFrame:
     """The documents themselves, unchanged, as often as ``mix`` with ``whole`` takes them.
 
-    The columns are those of ``docs``, whatever their names. Rows with one id and one
-    size share the copies of their group as evenly as whole copies can be. Texts without
-    words go, an empty table gives an empty result.
+    A shard takes the documents up to some place in its seeded order once more than the
+    others, so its number of passes and that place, one row a shard, are all that is sent
+    to the texts, which stay where they are. The columns are those of ``docs``, whatever
+    their names. Rows with one id and one size have one place; where a shard's last place
+    holds several of them they share its copies as evenly as whole copies can be. Texts
+    without words go, an empty table gives an empty result.
     """
-    taken = mix(docs, doc_id=doc_id, text=text, whole=True, **options).where("size > 0").groupBy("doc_id", "size")
-    taken = cut(taken.agg((F.sum("taken") / F.first("size")).cast("bigint").alias("copies"), F.count(F.lit(1)).alias("sharing")).where("copies > 0"))
-    rows, copies = _sharing(docs, taken, doc_id, text), F.col("copies")
-    if not taken.where("sharing > 1").isEmpty():
-        rank = F.row_number().over(Window.partitionBy("id", "words").orderBy(F.xxhash64("text"), "text"))
-        rows = rows.withColumn("turn", rank)
-        copies = F.expr("copies div sharing") + F.when(F.col("turn") <= F.col("copies") % F.col("sharing"), 1).otherwise(0)
-    return rows.select("row", F.explode(F.array_repeat(F.lit(1), copies.cast("int")))).select("row.*")
+    laid, goal = _lay(docs, doc_id, text, source, weights, share, most, seed, blocks, longest, docs_per_shard, most_shards)
+    place = F.struct("digest", "doc_id", "size").alias("place")
+    laid = cut(laid.where("size > 0 and nb is not null").select("src", "shard", "passes", place, _chosen().alias("chosen")))
+    last = F.max(F.when(F.col("chosen"), F.col("place"))).alias("last")
+    shards = cut(laid.groupBy("src", "shard").agg(F.first("passes").cast("int").alias("passes"), last))
+    # Rows at a shard's last place of which not all are chosen: only where ids are repeated.
+    torn = laid.join(shards.select("src", "shard", "last"), ["src", "shard"]).where("place = last").groupBy("src", "shard").agg(F.count(F.lit(1)).alias("rows"), F.count_if("chosen").alias("extra"))
+    torn = cut(torn.where("extra < rows").select("src", "shard", "extra"))
+    named = sized(goal.select(F.col("source").alias("s2"), "shards"))
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(source).alias("source"), F.col(text).alias("text"), row_of(docs).alias("row"))
+    rows = rows.join(named, F.col("source").eqNullSafe(F.col("s2"))).withColumn("digest", _digest(F.col("doc_id"), seed))
+    rows = rows.withColumn("src", _src(F.col("source"))).withColumn("shard", _shard(F.col("digest"))).withColumn("size", word_count(F.col("text")))
+    rows = rows.where("size > 0").join(sized(shards), ["src", "shard"])
+    once_more = F.coalesce(F.struct("digest", "doc_id", "size") <= F.col("last"), F.lit(False))
+    if not torn.isEmpty():
+        at_last = F.coalesce(F.struct("digest", "doc_id", "size") == F.col("last"), F.lit(False))
+        turn = F.row_number().over(Window.partitionBy("src", "shard", "at_last").orderBy(F.xxhash64("text"), "text"))
+        whole, rest = (rows.withColumn("at_last", at_last).where(c) for c in (~F.col("at_last"), F.col("at_last")))
+        rest = rest.join(sized(torn), ["src", "shard"], "left").withColumn("more", F.coalesce(turn <= F.col("extra"), F.lit(True)))
+        rows = whole.withColumn("more", once_more).select("row", "passes", "more").unionByName(rest.select("row", "passes", "more"))
+    else:
+        rows = rows.select("row", "passes", once_more.alias("more"))
+    copies = F.col("passes") + F.col("more").cast("int")
+    return rows.select("row", F.explode(F.array_repeat(F.lit(1), copies))).select("row.*")

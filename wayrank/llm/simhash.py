@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from wayrank.llm.common import cut, per_text
 from wayrank.llm.components import components
+from wayrank.session import sized
 
 
 #: The highest of 64 bits: unsigned numbers become signed ones by it.
@@ -206,7 +207,8 @@ def near_groups(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     slim = cut(docs.select(F.col(doc_id).alias("doc_id"), fingerprint_column(F.col(text), words).alias("fp")))
     prints = cut(slim.groupBy("fp").agg(F.min("doc_id").alias("first")))
     roots = components(links(prints.select("fp"), bits=bits))
-    rooted = prints.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
-    named = rooted.join(least, "root").select("fp", "component_id")
+    # Only linked fingerprints have a root; groups, one row each, are broadcast up to a bound, so a giant one is no hot key.
+    rooted = cut(prints.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", "root"))
+    least = cut(rooted.where("root is not null").groupBy("root").agg(F.min("first").alias("least")))
+    named = rooted.join(sized(least), "root", "left").select("fp", F.when(F.col("root").isNull(), F.col("first")).otherwise(F.col("least")).alias("component_id"))
     return slim.join(named, "fp").select("doc_id", "fp", "component_id")

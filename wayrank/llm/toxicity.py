@@ -26,12 +26,17 @@ from pyspark.sql import functions as F
 from wayrank.llm.common import hash_bound, held_out, per_text
 
 WORDS = re.compile(r"[^\W\d_]+")
+# What the pattern voters look for.
 #: Lengths of the word beginnings that may become voters.
 STEMS = (4, 5, 6)
 PATTERNS = {
     "shouting": re.compile(r"(?:\b[^\W\d_a-zà-þ]{4,}\b[^\w]+){4,}"),
     "exclaiming": re.compile(r"!{2,}"),
     "addressing": re.compile(r"\byou(?:'re| are)\b|\bdu bist\b|\btu es\b|\beres\b", re.I),
+    "masking": re.compile(r"[^\W\d_][*@#$]{1,6}[^\W\d_]"),
+    "stretching": re.compile(r"([^\W\d_])\1{3}"),
+    "commanding": re.compile(r"\b(?:shut up|get lost|go away|halt(?:'s| die) |hau ab|tais[- ]toi|va-t'en|cállate|lárgate)", re.I),
+    "hating": re.compile(r"\b(?:hate|despise|hasse|verachte|déteste|méprise|odio|desprecio)\b", re.I),
 }
 
 
@@ -137,8 +142,12 @@ class LabelModel:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def fit_label_model(votes: np.ndarray, labels: np.ndarray, rounds: int = 25) -> LabelModel:
-    """votes: 0/1 per text and voter; labels: 1, 0 or -1 where unknown."""
+def fit_label_model(votes: np.ndarray, labels: np.ndarray, rounds: int = 25, clamp: bool = True) -> LabelModel:
+    """votes: 0/1 per text and voter; labels: 1, 0 or -1 where unknown.
+
+    Known labels are where posteriors start; with ``clamp`` they stay what they are, else
+    the model judges these texts like others from the second round on.
+    """
     known = labels >= 0
     start = labels[known].mean() if known.any() else 0.1
     post = np.where(known, labels, np.where(votes.sum(1) >= 1, 0.7, 0.02)).astype(float)
@@ -154,7 +163,7 @@ def fit_label_model(votes: np.ndarray, labels: np.ndarray, rounds: int = 25) ->
         np.fill_diagonal(excess, 1.0)
         weight = 1 / np.where(excess > 0.3, excess, 0).sum(1).clip(1)
         model = LabelModel(on, weight, float(np.clip(post.mean() if not known.all() else start, 1e-3, 0.999)))
-        new = np.where(known, labels, model.posterior(votes))
+        new = np.where(known & clamp, labels, model.posterior(votes))
         if np.abs(new - post).max() < 1e-6:
             break
         post = new
@@ -195,9 +204,14 @@ def train_linear(x: np.ndarray, y: np.ndarray, ridge: float = 0.05, rounds: int
     return w[:-1], float(w[-1])
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text", toxic: str = "toxic", sample: int = 6000, unlabelled: int = 6000) -> Model:
-    """Learn from at most ``sample`` labelled texts of each class and about
-    ``unlabelled`` others, chosen by a hash of the id, all outside the held-out fold.
+def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text", toxic: str = "toxic", sample: int = 6000, unlabelled: int = 6000, features_seen: int = 20_000, most: int = 384, clamp: bool = True) -> Model:
+    """Learn from at most ``sample`` labelled texts of each class and about ``unlabelled``
+    others, chosen by a hash, all outside the held-out fold.
+
+    Of rows with one id the text with the least hash teaches. These bounds, the
+    ``features_seen`` (those that toxic texts hold the most beyond others) and the ``most``
+    lexicon candidates made of them limit what the driver learns from; scoring reads all
+    texts, whole, with whatever was learned.
     """
     spark = docs.sparkSession
     slim = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")).where(~held_out(F.col("doc_id")))
@@ -221,19 +235,21 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
             part = names[i : i + 50_000]
             yield pd.DataFrame({"f": part, "t": [seen[1][f] for f in part], "o": [seen[0][f] for f in part]})
 
-    labelled = slim.join(known, "doc_id").withColumn("same", F.xxhash64("text")).dropDuplicates(["same", "y"])  # copies are no further evidence
+    one = slim.join(known, "doc_id").groupBy("doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.min("y").alias("y"))
+    labelled = one.withColumn("same", F.xxhash64("text")).dropDuplicates(["same", "y"])  # copies are no further evidence
     least = max(3, 0.002 * n[1])
     rows = labelled.select("text", "y").mapInPandas(count, "f string, t long, o long").groupBy("f").agg(F.sum("t").alias("t"), F.sum("o").alias("o")).where(F.col("t") >= least)
-    rows = rows.orderBy(((F.col("t") + 0.2) / (F.col("o") + 0.2)).desc(), "f").limit(20_000).collect()
-    voters = Voters(choose_lexicon([(r["f"], r["t"], r["o"]) for r in rows], n[1], n[0]))
+    rows = rows.orderBy(((F.col("t") + 0.2) / (F.col("o") + 0.2)).desc(), "f").limit(features_seen).collect()
+    voters = Voters(choose_lexicon([(r["f"], r["t"], r["o"]) for r in rows], n[1], n[0], most))
 
     def vote(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in frames:
             yield pd.DataFrame({"y": frame["y"], "hits": [np.minimum(voters.hits(t), 255).astype(np.uint8).tobytes() for t in frame["text"]]})
 
     total = slim.count()
-    some = slim.where(order <= F.lit(hash_bound(unlabelled / max(total, 1))))
-    votes = labelled.select("text", "y").unionByName(some.join(known, "doc_id", "left_anti").select("text", F.lit(-1).alias("y"))).mapInPandas(vote, "y int, hits binary").limit(4 * sample + 2 * unlabelled).collect()
+    mark = F.xxhash64("doc_id", "text")  # of rows alike in both one is enough
+    some = slim.withColumn("mark", mark).where(F.col("mark") <= F.lit(hash_bound(unlabelled / max(total, 1)))).join(known, "doc_id", "left_anti").dropDuplicates(["mark"])
+    votes = labelled.select("text", "y").unionByName(some.select("text", F.lit(-1).alias("y"))).mapInPandas(vote, "y int, hits binary").collect()
     votes = sorted((r["y"], bytes(r["hits"])) for r in votes)
     if not {0, 1} <= {y for y, _ in votes}:
         return Model(Voters((), ()), None, np.zeros(0), 0.0)
@@ -242,7 +258,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str
     kept = narrow_lexicon(voters.lexicon, fired[:, : len(voters.lexicon)], y)
     columns = [*kept, *range(len(voters.lexicon), len(voters))]
     voters, fired, hits = Voters(tuple(voters.lexicon[i] for i in kept)), fired[:, columns].astype(float), hits[:, columns].astype(float)
-    model = fit_label_model(fired, y)
+    model = fit_label_model(fired, y, clamp=clamp)
     coef, bias = train_linear(_design(hits, len(voters.lexicon)), model.posterior(fired))
     return Model(voters, model, coef, bias)
 
