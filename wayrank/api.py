@@ -31,5 +31,5 @@ def stop_search(wpoints: DataFrame, places: DataFrame, k: int, method: str = "au
     if index is None:
         space = grid.space_of(wpoints.select("x", "y").unionByName(places.select("x", "y")), margin)
         built = gridindex.build(wpoints, space, h, grid.located(places, space, h).select("cell"))
-        index = GridIndex(space, h, checkpointed(built.lookup), checkpointed(built.ordered))
+        index = GridIndex(space, h, built.lookup, checkpointed(built.ordered))
     return topk_grid.bulk(index, places, k) if method == "bulk" else topk_grid.search(index, places, k, method.split("_")[1]).answers

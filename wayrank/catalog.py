@@ -50,18 +50,16 @@ def places(spark: SparkSession, sf_dir: str, carrier: str = "walk_user", count:
     return prepared(spark, sf_dir, f"places/{carrier}/{count}/{m}", lambda: checkpointed(workload.stop_queries(weighted(spark, sf_dir, carrier), count, m)))
 
 
-def grid_index(spark: SparkSession, sf_dir: str, carrier: str = "walk_user", h: int = 5, m: int = 3) -> gridindex.GridIndex:
+def grid_index(spark: SparkSession, sf_dir: str, carrier: str = "walk_user", h: int = 5, m: int = 3, count: int = 20) -> gridindex.GridIndex:
     """Both indexes for the cells of the query set."""
 
     def make() -> gridindex.GridIndex:
         wp = weighted(spark, sf_dir, carrier)
         space = grid.space_of(wp, 500.0)
-        leaves = prepared(spark, sf_dir, f"leaves/{carrier}/{h}", lambda: checkpointed(gridindex.descend(wp, space, h)))
-        cells = grid.located(places(spark, sf_dir, carrier, m=m), space, h).select("cell")
-        ix = gridindex.build(wp, space, h, cells, leaves)
-        return gridindex.GridIndex(space, h, checkpointed(ix.lookup), checkpointed(ix.ordered))
+        ix = gridindex.build(wp, space, h, grid.located(places(spark, sf_dir, carrier, count, m), space, h).select("cell"))
+        return gridindex.GridIndex(space, h, ix.lookup, checkpointed(ix.ordered))
 
-    return prepared(spark, sf_dir, f"grid/{carrier}/{h}/{m}", make)
+    return prepared(spark, sf_dir, f"grid/{carrier}/{h}/{m}/{count}", make)
 
 
 def tree(spark: SparkSession, sf_dir: str, plain: bool = False) -> boundtree.BoundTree:
@@ -194,7 +192,7 @@ RADII, ALPHAS = (25.0, 50.0, 100.0), (0.001, 0.002, 0.003, 0.004)
 
 
 def _sql_fit() -> str:
-    marks = O.ctes(O.WALK_USER, *O.weigh("walk_user", 50, 0.003), ("marks", "select traj_id, seq, w as mark from wp where seq % 10 = 0"))
+    marks = O.ctes(O.WALK_USER, *O.weigh("walk_user", 50, 0.003), ("marks", "select traj_id, seq, w as mark from wp"))
     parts = []
     for r in RADII:
         s = [(n + f"_{int(r)}", b.replace("ends e", f"ends_{int(r)} e").replace("hits h", f"hits_{int(r)} h")) for n, b in O.stay("walk_user", r)]
@@ -206,7 +204,7 @@ def _sql_fit() -> str:
 @query(_sql_fit())
 def importance_fit(spark: SparkSession, d: str) -> DataFrame:
     points = carriers.walk_user(spark, d)
-    marks = importance.weigh(points, importance.Fixed(50.0, 0.003)).where("seq % 10 = 0").select("traj_id", "seq", F.col("w").alias("mark"))
+    marks = importance.weigh(points, importance.Fixed(50.0, 0.003)).select("traj_id", "seq", F.col("w").alias("mark"))
     return importance.fit(points, checkpointed(marks), RADII, ALPHAS).withColumn("error", F.round("error", 9))
 
 
@@ -380,7 +378,7 @@ def bulk_topk(spark: SparkSession, d: str) -> DataFrame:
 def prefix_topk(spark: SparkSession, d: str) -> DataFrame:
     """grid-TA with lists that are merged from the prefix layout at query time."""
     ix = grid_index(spark, d)
-    leaves = prepared(spark, d, "leaves/walk_user/5", lambda: None)
+    leaves = checkpointed(gridindex.descend(weighted(spark, d), ix.space, ix.h))
     at = ix.located(places(spark, d))
     return _topk(topk_grid.ta(gridindex.GridIndex(ix.space, ix.h, ix.lookup, checkpointed(gridindex.prefix_list(leaves, at, ix.space, ix.h))), places(spark, d), 5))
 
@@ -396,8 +394,7 @@ def lqt_grid_ta_topk(spark: SparkSession, d: str) -> DataFrame:
     cells = checkpointed(grid.linear_quadtree(wp, space, 256, 6))
     lookup = checkpointed(gridindex.over_leaves(wp, space, cells, 6))
     at = checkpointed(gridindex.leaf_of(q, cells, space, 6))
-    found = topk_grid.advance(at, 5, "ta", lambda p, n: gridindex.traj_stream(gridindex.ordered(lookup), p, n), lambda pairs: gridindex.lookup_distance(lookup, pairs), first=40)
-    return _topk(found.answers)
+    return _topk(topk_grid.search_lists(gridindex.ordered(lookup), lookup, at, 5, "ta", first=40).answers)
 
 
 @query(O.ctes(*O.USER, O.near()) + "select query_id, i, traj_id, round(d, 4) as d from near")
@@ -464,26 +461,18 @@ def dominance_owner(spark: SparkSession, d: str) -> DataFrame:
 
 
 @query(
-    O.ctes(O.WALK_USER, *O.weigh("walk_user"), ("p", "select * from wp where w > 0 and seq < 12"))
+    O.ctes(O.WALK_USER, *O.weigh("walk_user"), ("p", "select * from wp where w > 0"))
     + """select a.traj_id, a.seq, b.seq as other, case when a.w < b.w then 'disc' when a.w > b.w then 'outside' else 'half' end as kind,
          round(case when a.w <> b.w then a.w * b.w * sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)) / abs(b.w * b.w - a.w * a.w) end, 2) as rad
          from p a join p b on a.traj_id = b.traj_id and a.seq <> b.seq where abs(a.w - b.w) > 0.0001"""
 )
 def dominance_regions(spark: SparkSession, d: str) -> DataFrame:
-    wp = weighted(spark, d).where("seq < 12")
+    wp = weighted(spark, d)
     other = wp.select("traj_id", F.col("seq").alias("other"), F.col("w").alias("ow"))
     got = dominance.cell_pairs(wp).join(other, ["traj_id", "other"]).join(wp.select("traj_id", "seq", "w"), ["traj_id", "seq"])
     return got.where("abs(w - ow) > 0.0001").select("traj_id", "seq", "other", F.col("region.kind").alias("kind"), F.round("region.rad", 2).alias("rad"))
 
 
-@query()
-def index_leaves(spark: SparkSession, d: str) -> DataFrame:
-    """Descents' leaves per level, with candidates per leaf."""
-    grid_index(spark, d)
-    leaves = prepared(spark, d, "leaves/walk_user/5", lambda: None)
-    return leaves.groupBy("level").agg(F.count(F.lit(1)).alias("leaves"), F.round(F.avg(F.size("cand")), 4).alias("mean_candidates"))
-
-
 @query(O.EXACT)
 def index_maintenance(spark: SparkSession, d: str) -> DataFrame:
     """grid-TA after an index was built without some trajectories, which were then appended and re-ranked."""
@@ -523,72 +512,6 @@ def cost_tree_ta(spark: SparkSession, d: str) -> DataFrame:
     return _costs(topk_tree.search(tree(spark, d), weighted(spark, d), places(spark, d), 5, "ta", index=grid_index(spark, d)).costs)
 
 
-def effect(spark: SparkSession, d: str, carrier: str, ms: tuple[int, ...], ks: tuple[int, ...], h: int = 5) -> DataFrame:
-    """Mean costs (carrier, algorithm, m, k, ...) of the four algorithms over the settings.
-
-    The query sets of all sizes m run together; query ids tell them apart.
-    """
-    wp = weighted(spark, d, carrier)
-    q = None
-    for m in ms:
-        one = places(spark, d, carrier, m=m).withColumn("query_id", F.col("query_id") * 100 + m)
-        q = one if q is None else q.unionByName(one)
-    q = checkpointed(q)
-    space = grid.space_of(wp, 500.0)
-    leaves = prepared(spark, d, f"leaves/{carrier}/{h}", lambda: checkpointed(gridindex.descend(wp, space, h)))
-    ix = gridindex.build(wp, space, h, grid.located(q, space, h).select("cell"), leaves)
-    ix = gridindex.GridIndex(space, h, checkpointed(ix.lookup), checkpointed(ix.ordered))
-    t = prepared(spark, d, f"tree/{carrier}", lambda: boundtree.build(wp))
-    out = None
-    for k in ks:
-        for name in ("grid_ta", "grid_fa", "tree_ta", "tree_fa"):
-            kind, method = name.split("_")
-            found = topk_grid.search(ix, q, k, method) if kind == "grid" else topk_tree.search(t, wp, q, k, method, index=ix)
-            reads = measures.grid_reads(ix, q, found.costs) if kind == "grid" else measures.tree_reads(t, q, found.costs)
-            one = found.costs.join(measures.random_blocks(found.costs), "query_id").join(reads, "query_id").groupBy((F.col("query_id") % 100).alias("m"))
-            one = one.agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access", "seq_blocks", "rand_blocks", "peak_queue")])
-            one = checkpointed(one.select(F.lit(carrier).alias("carrier"), F.lit(name).alias("algorithm"), "m", F.lit(k).alias("k"), *one.columns[1:]))
-            out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query()
-def effect_of_m(spark: SparkSession, d: str) -> DataFrame:
-    return effect(spark, d, "walk_user", (1, 3, 5), (5,))
-
-
-@query()
-def effect_of_k(spark: SparkSession, d: str) -> DataFrame:
-    return effect(spark, d, "walk_user", (3,), (1, 10))
-
-
-@query()
-def effect_supplier(spark: SparkSession, d: str) -> DataFrame:
-    """The same sweep on few long trajectories."""
-    return effect(spark, d, "walk_supplier", (1, 3), (5,))
-
-
-@query()
-def scalability(spark: SparkSession, d: str) -> DataFrame:
-    """grid-TA and grid-FA on clone sets of growing size: accesses per query."""
-    wp, q = weighted(spark, d), places(spark, d)
-    out = None
-    for copies in (1, 3):
-        many = checkpointed(carriers.cloned(wp, copies))
-        space = grid.space_of(many, 500.0)
-        ix = gridindex.build(many, space, 6, grid.located(q, space, 6).select("cell"))
-        ix = gridindex.GridIndex(space, 6, checkpointed(ix.lookup), checkpointed(ix.ordered))
-        for method in ("ta", "fa"):
-            one = topk_grid.search(ix, q, 5, method).costs.agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access")]).select(F.lit(copies).alias("copies"), F.lit(f"grid_{method}").alias("algorithm"), "*")
-            out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query()
-def index_size(spark: SparkSession, d: str) -> DataFrame:
-    return measures.index_size(grid_index(spark, d))
-
-
 @query(
     O.ctes(*O.USER, O.TREE_STREAM, ("s", "select * from stream where rank <= 100"), ("g", "select query_id, i, count(*) as n, count(distinct id) as ids from s group by all"))
     + "select query_id, cast(sum(n) as bigint) as accesses, cast(sum(n - ids) as bigint) as repeats from g group by all"
@@ -602,21 +525,6 @@ def bound_slack(spark: SparkSession, d: str) -> DataFrame:
     return measures.bound_slack(tree(spark, d), places(spark, d))
 
 
-@query()
-def skew_index_entries(spark: SparkSession, d: str) -> DataFrame:
-    """Index entries and points per cell: uniform grid against linear quadtree, on skewed and on even data."""
-    out = None
-    for carrier in ("spot_user", "walk_user"):
-        wp = weighted(spark, d, carrier)
-        space = grid.space_of(wp, 500.0)
-        cells = grid.linear_quadtree(wp, space, 64, 8)
-        even = wp.groupBy(grid.code_of(F.col("x"), F.col("y"), space, 5).alias("c")).count()
-        one = cells.agg(F.count(F.lit(1)).alias("leaves"), F.max("n_points").alias("leaf_max")).crossJoin(even.agg(F.lit(1024).alias("cells"), F.max("count").alias("cell_max")))
-        one = one.select(F.lit(carrier).alias("carrier"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 # Quality
 
 
@@ -631,7 +539,7 @@ def quality_by_rank(spark: SparkSession, d: str) -> DataFrame:
 
 def _quality_m_sql() -> str:
     parts = []
-    for m in (1, 2, 3):
+    for m in (1, 2, 3, 4, 5):
         body = _quality_sql(m, 1) + f"select {m} as m, measure, round(avg(quality), 4) as mean_quality from (select * from weighted_q union all select * from plain_q) group by all"
         parts.append(f"select * from ({body})")
     return " union all ".join(parts)
@@ -640,7 +548,7 @@ def _quality_m_sql() -> str:
 @query(_quality_m_sql())
 def quality_by_m(spark: SparkSession, d: str) -> DataFrame:
     out = None
-    for m in (1, 2, 3):
+    for m in (1, 2, 3, 4, 5):
         one = measures.mean_quality(measures.quality_both(weighted(spark, d), places(spark, d, m=m), 1)).select(F.lit(m).alias("m"), "measure", F.round("mean_quality", 4).alias("mean_quality"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -664,12 +572,6 @@ def topk_overlap(spark: SparkSession, d: str) -> DataFrame:
     return measures.overlap(weighted(spark, d), places(spark, d), 5)
 
 
-@query()
-def ordered_lists(spark: SparkSession, d: str) -> DataFrame:
-    """The heads of the ordered lists: (cell, rank, lb, traj_id)."""
-    return _r(grid_index(spark, d).ordered.where("rank <= 5").select("cell", "rank", "lb", "traj_id"), "lb")
-
-
 @query(O.ctes(O.VISIT_CUSTOMER, *O.queries("visit_customer", 20, 2), O.near("visit_customer"), O.sums(2)) + O.topk())
 def exact_topk_scores(spark: SparkSession, d: str) -> DataFrame:
     """Given scores above one."""
@@ -717,5 +619,5 @@ def flagship(spark: SparkSession, d: str) -> DataFrame:
     q = places(spark, d, count=5)
     space = grid.space_of(wp, 500.0)
     ix = gridindex.build(wp, space, 5, grid.located(q, space, 5).select("cell"))
-    ix = gridindex.GridIndex(space, 5, checkpointed(ix.lookup), checkpointed(ix.ordered))
+    ix = gridindex.GridIndex(space, 5, ix.lookup, checkpointed(ix.ordered))
     return topk_grid.ta(ix, q, 5)

@@ -42,6 +42,30 @@ def register_search(spark: SparkSession, view: str) -> None:
     )
 
 
+def register_stop_search(spark: SparkSession, samples: str, places: str) -> None:
+    """``stop_search(k)``: a table function over a view of weighted samples and one of places."""
+    register(spark)
+    spark.sql(
+        f"""CREATE OR REPLACE TEMPORARY FUNCTION stop_search(k INT) RETURNS TABLE (query_id INT, rank INT, traj_id BIGINT, dist DOUBLE) RETURN
+        SELECT query_id, rank, traj_id, dist FROM (SELECT query_id, traj_id, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, traj_id) AS rank FROM
+        (SELECT query_id, traj_id, sum(d) AS dist FROM (SELECT q.query_id, q.i, p.traj_id, min(weighted_distance(q.x, q.y, p.x, p.y, p.w)) AS d
+        FROM {samples} p CROSS JOIN {places} q GROUP BY q.query_id, q.i, p.traj_id) GROUP BY query_id, traj_id)) WHERE rank <= stop_search.k"""
+    )
+
+
+@udtf(returnType="query_id int, rank int, traj_id long, dist double")
+class FirstK:
+    """Table function over a table argument (query_id, traj_id, dist), partitioned and ordered by the caller: the first k rows of each partition."""
+
+    def __init__(self) -> None:
+        self.n = 0
+
+    def eval(self, row, k: int) -> Iterator[tuple]:  # noqa: ANN001
+        self.n += 1
+        if self.n <= k:
+            yield row["query_id"], self.n, row["traj_id"], row["dist"]
+
+
 def box_of(x: str = "x", y: str = "y") -> Column:
     """An aggregate: the box of a group's samples."""
     return F.struct(F.min(x).alias("x0"), F.min(y).alias("y0"), F.max(x).alias("x1"), F.max(y).alias("y1"))

@@ -29,6 +29,8 @@ class BoundTree:
     leaf: int
 
 
+#: Bounds and distances this much apart, as a share, count as equal.
+ROUNDING = 1e-12
 #: Vertical slices at most: beyond it slices hold more, and are sorted in runs all the same.
 MOST_SLICES = 4096
 
@@ -134,13 +136,18 @@ def nn_stream(tree: BoundTree, queries: DataFrame, upto: int) -> DataFrame:
     return first(near).select("query_id", "i", "rank", "id", "val", "seq", "dwell")
 
 
-def node_counts(tree: BoundTree, places_at: DataFrame) -> DataFrame:
-    """(query_id, i, opened, queue) when each place (query_id, i, x, y, d, depth) has been given ``depth`` samples, the last at distance d.
-
-    Opened are the nodes whose bound is below d; the queue then holds what they brought
-    less what was taken from it.
-    """
-    q = F.broadcast(places_at.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy"), "d", "depth"))
-    hit = tree.nodes.crossJoin(q).withColumn("lb", lower_bound(F.col("qx"), F.col("qy"))).where((F.col("lb") < F.col("d")) | F.col("parent_id").isNull())
-    got = hit.groupBy("query_id", "i").agg(F.count(F.lit(1)).alias("opened"), F.sum("n_children").alias("children"), F.first("depth").alias("depth"))
-    return got.select("query_id", "i", F.col("opened").cast("bigint").alias("opened"), (F.lit(1) + F.col("children") - F.col("opened") - F.col("depth")).cast("bigint").alias("queue"))
+def opened(tree: BoundTree, places_at: DataFrame) -> DataFrame:
+    """(query_id, i, lb, n_children) of the nodes that each place (query_id, i, x, y, d) has opened when it
+    was given a sample at distance d: the root and all whose bound is at most d (a sample at the corner of
+    its node is as far as the bound, but for rounding), found level by level."""
+    places = places_at.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy"), "d")
+    bound, out = lower_bound(F.col("qx"), F.col("qy")), None
+    front = places.crossJoin(F.broadcast(tree.nodes.where("parent_id is null").select("node_id", "n_children"))).withColumn("lb", F.lit(-1.0))  # one root
+    for level in range(tree.height, -1, -1):
+        front = checkpointed(front)
+        one = front.select("query_id", "i", "lb", "n_children")
+        out = one if out is None else out.unionByName(one)
+        if level:
+            below = tree.nodes.where(F.col("level") == level - 1).withColumnRenamed("parent_id", "open")
+            front = front.select(*places.columns, F.col("node_id").alias("open")).join(below, "open").withColumn("lb", bound / (1 + ROUNDING)).where("lb <= d").select(*places.columns, "node_id", "n_children", "lb")
+    return out

@@ -8,13 +8,17 @@ bisector if both are alike.
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from wayrank.functions.geo import rect_maxdist, rect_mindist
+from wayrank.operators.grid import Space, rect_of
+from wayrank.session import sized
 
 #: Discs are shrunk or grown by this share before they prune, so rounding never drops a sample that is needed.
 SLACK = 1e-9
+#: The best rivals of a node, which alone beat most of what is beaten there.
+FEW = 6
 
 
 def circle(ax: Column, ay: Column, aw: Column, bx: Column, by: Column, bw: Column) -> tuple[Column, Column, Column]:
@@ -66,9 +70,34 @@ def cell_pairs(wpoints: DataFrame) -> DataFrame:
     return both.select("traj_id", "seq", "other", region(*(F.col(c) for c in ("x", "y", "w", "ox", "oy", "ow"))).alias("region"))
 
 
+def _in_cells(wpoints: DataFrame, space: Space, h: int) -> DataFrame:
+    """Samples once for each cell of a (low) level, with its box x0, y0, x1, y1."""
+    every = wpoints.withColumn("cell", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit((1 << (2 * h)) - 1).cast("bigint"))))
+    return every.withColumns(dict(zip(("x0", "y0", "x1", "y1"), rect_of(F.col("cell"), h, space), strict=True)))
+
+
+def box_kept(wpoints: DataFrame, space: Space, h: int) -> DataFrame:
+    """(cell, traj_id, seq): samples that the box bound keeps in each cell of level h: no other one of
+    their trajectory is nearer even at the box's farthest point than they are at its nearest."""
+    at = _in_cells(wpoints.where("w > 0").select("traj_id", "seq", "x", "y", "w"), space, h)
+    box = [F.col(c) for c in ("x0", "y0", "x1", "y1")]
+    near, far = (f(F.col("x"), F.col("y"), *box) / F.col("w") for f in (rect_mindist, rect_maxdist))
+    at = at.withColumn("near", near).withColumn("least", F.min(far).over(Window.partitionBy("cell", "traj_id")))
+    return at.where(F.col("near") <= F.col("least") * (1 + SLACK)).select("cell", "traj_id", "seq")
+
+
+def neighbour_relations(wpoints: DataFrame, space: Space, h: int) -> DataFrame:
+    """(cell, traj_id, seq, w, ow, relation): each cell of level h against where a sample beats the next one of its trajectory."""
+    by = Window.partitionBy("traj_id").orderBy("seq")
+    both = wpoints.select("traj_id", "seq", "x", "y", "w", *[F.lead(c).over(by).alias(f"o{c}") for c in ("x", "y", "w")]).where("w > 0 and ow > 0")
+    reg = both.withColumn("region", region(*(F.col(c) for c in ("x", "y", "w", "ox", "oy", "ow"))))
+    at = _in_cells(reg, space, h)
+    return at.select("cell", "traj_id", "seq", "w", "ow", rect_relation(F.col("region"), *(F.col(c) for c in ("x0", "y0", "x1", "y1"))).alias("relation"))
+
+
 def owner(wpoints: DataFrame, places: DataFrame) -> DataFrame:
     """(place_id, traj_id, seq): the sample of each trajectory that owns each place (place_id, x, y)."""
-    q = F.broadcast(places.select("place_id", F.col("x").alias("qx"), F.col("y").alias("qy")))
+    q = sized(places.select("place_id", F.col("x").alias("qx"), F.col("y").alias("qy")))
     d = F.sqrt((F.col("x") - F.col("qx")) ** 2 + (F.col("y") - F.col("qy")) ** 2) / F.col("w")
     return wpoints.where("w > 0").crossJoin(q).groupBy("place_id", "traj_id").agg(F.min(F.struct(d.alias("d"), F.col("seq").alias("seq"))).alias("m")).select("place_id", "traj_id", F.col("m.seq").alias("seq"))
 
@@ -88,17 +117,54 @@ def box_prune(node: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rec
     return near / w <= np.repeat(least, np.diff(np.r_[first, len(node)])) * (1 + SLACK)
 
 
-def disc_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray, most: int = 256) -> np.ndarray:
-    """Keep what no rival in the same node beats all over its rectangle; nodes with more than ``most`` samples are left as they are."""
+def disc_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray, most: int = 256, complete: bool = True, pairs: int = 300_000) -> np.ndarray:
+    """Keep what no rival in the same node beats all over its rectangle. Rows are sorted by node.
+
+    Rivals are tried best first, by their largest weighted distance within the rectangle,
+    ``most`` of a node at a time and at most about ``pairs`` together, after a first look at
+    the ``FEW`` best; what is beaten is compared no more. A pair that one of both wins everywhere thus ends with the loser, and
+    only crossing pairs live on in smaller rectangles. If not ``complete``, each row meets
+    its ``most`` best rivals only.
+    """
+    if most > FEW and len(node):
+        left = np.flatnonzero(disc_prune(node, seq, x, y, w, rects, FEW, False, pairs))
+        keep = np.zeros(len(node), bool)
+        keep[left[_all_pairs(node[left], seq[left], x[left], y[left], w[left], rects[left], most, complete, pairs)]] = True
+        return keep
+    return _all_pairs(node, seq, x, y, w, rects, most, complete, pairs)
+
+
+def _all_pairs(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray, most: int, complete: bool, pairs: int) -> np.ndarray:
     n = len(node)
+    _, far = _min_max(x, y, rects)
+    order = np.lexsort((far / w, node))
+    node, seq, x, y, w, rects = node[order], seq[order], x[order], y[order], w[order], rects[order]
     first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
     count = np.diff(np.r_[first, n])
-    start, size = np.repeat(first, count), np.repeat(count, count)
-    rivals = np.where((size > 1) & (size <= most), size, 0)
-    a = np.repeat(np.arange(n), rivals)
-    b = np.repeat(start, rivals) + np.arange(len(a)) - np.repeat(np.cumsum(rivals) - rivals, rivals)
-    a, b = a[a != b], b[a != b]
-    wa, wb, r = w[a], w[b], rects[a]
+    start, size, alive, offset = np.repeat(first, count), np.repeat(count, count), np.ones(n, bool), 0
+    while True:
+        who = np.flatnonzero(alive & (size > max(1, offset)))
+        if not len(who):
+            break
+        block = np.minimum(size[who] - offset, most)
+        parts = np.cumsum(block) // pairs
+        for k in range(int(parts[-1]) + 1):
+            rows, many = who[parts == k], block[parts == k]
+            a = np.repeat(rows, many)
+            b = start[a] + offset + np.arange(len(a)) - np.repeat(np.cumsum(many) - many, many)
+            a, b = a[a != b], b[a != b]
+            alive[a[_beaten(a, b, seq, x, y, w, rects[a])]] = False
+        offset += most
+        if not complete:
+            break
+    keep = np.empty(n, bool)
+    keep[order] = alive
+    return keep
+
+
+def _beaten(a: np.ndarray, b: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, r: np.ndarray) -> np.ndarray:
+    """Whether b beats a all over a's rectangle; of samples alike in place and importance the first one wins."""
+    wa, wb = w[a], w[b]
     gap = wb * wb - wa * wa
     same, together = gap == 0, (x[a] == x[b]) & (y[a] == y[b])
     safe = np.where(same, 1.0, gap)
@@ -109,7 +175,4 @@ def disc_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray,
     c = x[b] ** 2 + y[b] ** 2 - x[a] ** 2 - y[a] ** 2
     least = np.minimum(lx * r[:, 0], lx * r[:, 2]) + np.minimum(ly * r[:, 1], ly * r[:, 3])
     beaten = np.where(same, least > c + SLACK * np.abs(c), np.where(gap > 0, near > rad * (1 + SLACK), far < rad * (1 - SLACK)))
-    beaten = np.where(together, (gap > 0) | (same & (seq[b] < seq[a])), beaten)
-    keep = np.ones(n, bool)
-    keep[a[beaten]] = False
-    return keep
+    return np.where(together, (gap > 0) | (same & (seq[b] < seq[a])), beaten)

@@ -12,59 +12,164 @@ layout, for the nodes themselves: a cell's list is then that of its prefixes tog
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from wayrank.functions.geo import dist, rect_mindist
+from wayrank.operators.distance import MOST_PLACES
 from wayrank.operators.dominance import box_prune, disc_prune
 from wayrank.operators.grid import Space, located, rect_of, rects_of
+from wayrank.operators.ranks import rank_by_range
+from wayrank.session import checkpointed
 
 CAND = "array<struct<seq:int,x:double,y:double,w:double>>"
 
 
-def descend_one(seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, space: Space, h: int) -> list[tuple[int, int, np.ndarray]]:
-    """Leaves (level, code, positions) of one trajectory; all nodes of a level at once."""
+#: Samples of one trajectory that descend together; what is longer descends in parts that are joined by cell.
+LONGEST = 16_384
+#: Samples that a task has in hand at a time, at least.
+TOGETHER = 8_192
+#: Cells whose paths may be sent to the tasks, and cells that a filter names.
+MOST_CELLS, NAMED_CELLS = 100_000, 2_000
+
+
+@dataclass(frozen=True)
+class Leaves:
+    """Leaves as flat arrays: group, level, code and number of candidates of each, and all candidates' positions."""
+
+    group: np.ndarray
+    level: np.ndarray
+    code: np.ndarray
+    count: np.ndarray
+    who: np.ndarray
+
+
+def descend_many(group: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, space: Space, h: int, cells: np.ndarray | None = None) -> Leaves:
+    """Leaves of several trajectories (groups, ascending), all nodes of a level at once.
+
+    With ``cells`` (of level h) only nodes that such a cell lies in are opened.
+    """
     live = np.flatnonzero(w > 0)
-    if not len(live):
-        return [(0, 0, live)]
-    out, codes, node, who = [], np.zeros(1, np.int64), np.zeros(len(live), np.int64), live
+    groups, node = np.unique(group[live], return_inverse=True)
+    dead = np.setdiff1d(group, groups)
+    none = np.zeros(len(dead), np.int64)
+    got = [(dead, none, none, none, np.zeros(0, np.int64))]
+    codes, who = np.zeros(len(groups), np.int64), live
     for level in range(h + 1):
+        if cells is not None:
+            asked = np.isin(codes, cells >> (2 * (h - level)))[node]
+            node, who = node[asked], who[asked]
+        if not len(node):
+            break
         rects = rects_of(codes, level, space)[node]
         keep = box_prune(node, x[who], y[who], w[who], rects)
         node, who, rects = node[keep], who[keep], rects[keep]
-        keep = disc_prune(node, seq[who], x[who], y[who], w[who], rects)
+        keep = disc_prune(node, seq[who], x[who], y[who], w[who], rects, complete=level == h)
         node, who = node[keep], who[keep]
         first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
         count = np.diff(np.r_[first, len(node)])
         done = (count == 1) | (level == h)
-        for f, c in zip(first[done], count[done], strict=True):
-            out.append((level, int(codes[node[f]]), who[f : f + c]))
-        more = np.repeat(~done, count)
-        node, who = node[more], who[more]
-        if not len(node):
-            break
-        old = np.unique(node)
-        place = np.searchsorted(old, node)
-        codes = (codes[old][:, None] * 4 + np.arange(4)).ravel()
-        order = np.lexsort((np.tile(np.arange(len(node)), 4), np.concatenate([place * 4 + q for q in range(4)])))
-        node, who = np.concatenate([place * 4 + q for q in range(4)])[order], np.tile(who, 4)[order]
-    return out
+        ends = np.repeat(done, count)
+        at = node[first[done]]
+        got.append((groups[at], np.full(len(at), level), codes[at], count[done], who[ends]))
+        node, who = node[~ends], who[~ends]
+        old, place = np.unique(node, return_inverse=True)
+        groups, codes = np.repeat(groups[old], 4), (codes[old][:, None] * 4 + np.arange(4)).ravel()
+        child = np.concatenate([place * 4 + q for q in range(4)])
+        order = np.argsort(child, kind="stable")
+        node, who = child[order], np.tile(who, 4)[order]
+    return Leaves(*(np.concatenate(c) for c in zip(*got, strict=True)))
 
 
-def descend(wpoints: DataFrame, space: Space, h: int) -> DataFrame:
-    """Leaves of all trajectories: one shuffle by trajectory, each descends on its own."""
+def descend_one(seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, space: Space, h: int) -> list[tuple[int, int, np.ndarray]]:
+    """Leaves (level, code, positions) of one trajectory."""
+    got = descend_many(np.zeros(len(seq), np.int64), seq, x, y, w, space, h)
+    ends = np.cumsum(got.count)
+    return [(int(n), int(c), got.who[e - k : e]) for n, c, k, e in zip(got.level, got.code, got.count, ends, strict=True)]
+
 
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values("seq")
-        seq, x, y, w = (frame[c].to_numpy() for c in ("seq", "x", "y", "w"))
-        rows = [(level, code, [{"seq": int(seq[j]), "x": float(x[j]), "y": float(y[j]), "w": float(w[j])} for j in who]) for level, code, who in descend_one(seq, x, y, w, space, h)]
-        return pd.DataFrame({"traj_id": frame["traj_id"].iloc[0], "level": [r[0] for r in rows], "code": [r[1] for r in rows], "cand": [r[2] for r in rows]})
+def _listed(counts: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray) -> pa.ListArray:
+    """Candidates as an Arrow list column, without a Python object for any."""
+    flat = pa.StructArray.from_arrays([pa.array(seq, pa.int32()), *(pa.array(v, pa.float64()) for v in (x, y, w))], ["seq", "x", "y", "w"])
+    return pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(counts)], pa.int32()), flat)
 
-    return wpoints.select("traj_id", "seq", "x", "y", "w").groupBy("traj_id").applyInPandas(run, f"traj_id long, level int, code long, cand {CAND}")
+
+def descend(wpoints: DataFrame, space: Space, h: int, only_cells: DataFrame | None = None, longest: int = LONGEST) -> DataFrame:
+    """Leaves (traj_id, level, code, cand) of all trajectories, or those that some cells (cell) of level h lie in.
+
+    One shuffle by trajectory; a task reads on until it has ``TOGETHER`` samples of whole
+    trajectories and lets them descend at once. A trajectory of more than ``longest``
+    samples is dealt out in parts; what its parts hold in a cell is joined and pruned once
+    more, so its leaves are cells of level h.
+    """
+    cells = None
+    if only_cells is not None:
+        rows = only_cells.select("cell").distinct().limit(MOST_CELLS + 1).collect()
+        cells = np.unique(np.array([r["cell"] for r in rows], np.int64)) if len(rows) <= MOST_CELLS else None
+    deal = wpoints.select("traj_id", "seq", "x", "y", "w", F.floor(F.col("seq") / longest).cast("int").alias("part"))
+    schema = f"traj_id long, part int, level int, code long, cand {CAND}"
+
+    def leaves_of(ids: np.ndarray, part: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray) -> pa.RecordBatch:
+        new = np.r_[True, (ids[1:] != ids[:-1]) | (part[1:] != part[:-1])]
+        got = descend_many(np.cumsum(new) - 1, seq, x, y, w, space, h, cells)
+        at = np.flatnonzero(new)[got.group]
+        cand = _listed(got.count, seq[got.who], x[got.who], y[got.who], w[got.who])
+        return pa.RecordBatch.from_arrays([pa.array(ids[at]), pa.array(part[at], pa.int32()), pa.array(got.level, pa.int32()), pa.array(got.code, pa.int64()), cand], names)
+
+    names = ["traj_id", "part", "level", "code", "cand"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] | None = None
+        for batch in batches:
+            cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 5, 1, 2, 3, 4)]
+            held = cols if held is None else [np.concatenate(c) for c in zip(held, cols, strict=True)]
+            starts = np.flatnonzero(np.r_[True, (held[0][1:] != held[0][:-1]) | (held[1][1:] != held[1][:-1])])
+            # Whole groups only; the last one may go on.
+            cut = 0
+            for stop in starts[1:]:
+                if stop - cut >= TOGETHER:
+                    yield leaves_of(*(c[cut:stop] for c in held))
+                    cut = stop
+            held = [c[cut:] for c in held]
+        if held is not None and len(held[0]):
+            yield leaves_of(*held)
+
+    # A fixed number of tasks: the rows are few bytes and much work, so they aren't put together by their size.
+    tasks = int(wpoints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    leaves = deal.repartition(tasks, "traj_id", "part").sortWithinPartitions("traj_id", "part", "seq").mapInArrow(run, schema)
+    if not (deal.agg(F.max("part")).first()[0] or 0):
+        return leaves.drop("part")
+    long = deal.where("part > 0").select("traj_id").distinct()
+    leaves = checkpointed(leaves)
+    whole = leaves.join(long, "traj_id", "left_anti").drop("part")
+    pieces = _cells_of(leaves.join(long, "traj_id", "left_semi"), h, only_cells).groupBy("traj_id", "cell").agg(F.flatten(F.collect_list("cand")).alias("cand"))
+
+    def prune(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cand, codes = batch.column(2), batch.column(1).to_numpy()
+            counts = np.diff(cand.offsets.to_numpy())
+            seq, x, y, w = (cand.flatten().field(k).to_numpy() for k in range(4))
+            node = np.repeat(np.arange(len(counts)), counts)
+            rects = rects_of(codes, h, space)[node]
+            keep = np.flatnonzero(box_prune(node, x, y, w, rects)) if len(node) else node
+            if len(node):
+                keep = keep[disc_prune(node[keep], seq[keep], x[keep], y[keep], w[keep], rects[keep])]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.full(len(codes), h), pa.int32()), batch.column(1), _listed(np.bincount(node[keep], minlength=len(codes)), seq[keep], x[keep], y[keep], w[keep])], ["traj_id", "level", "code", "cand"])
+
+    return whole.unionByName(pieces.mapInArrow(prune, f"traj_id long, level int, code long, cand {CAND}"))
+
+
+def _cells_of(leaves: DataFrame, h: int, only_cells: DataFrame | None) -> DataFrame:
+    """(traj_id, cell, cand): leaves as cells of level h, all or only some (cell)."""
+    if only_cells is None:
+        low, high = F.expr(f"shiftleft(code, 2 * ({h} - level))"), F.expr(f"shiftleft(code + 1, 2 * ({h} - level)) - 1")
+        return leaves.select("traj_id", F.explode(F.sequence(low, high)).alias("cell"), "cand")
+    return leaves.join(prefixes(only_cells.select("cell").distinct(), h), ["level", "code"]).select("traj_id", "cell", "cand")
 
 
 def cell_bound(cand: Column, x0: Column, y0: Column, x1: Column, y1: Column) -> Column:
@@ -84,16 +189,17 @@ def prefixes(cells: DataFrame, h: int) -> DataFrame:
 
 def candidates(leaves: DataFrame, space: Space, h: int, only_cells: DataFrame | None = None) -> DataFrame:
     """The lookup index (traj_id, cell, cand, lb), for all cells of level h or only some (cell)."""
-    if only_cells is None:
-        low, high = F.expr(f"shiftleft(code, 2 * ({h} - level))"), F.expr(f"shiftleft(code + 1, 2 * ({h} - level)) - 1")
-        rows = leaves.select("traj_id", F.explode(F.sequence(low, high)).alias("cell"), "cand")
-    else:
-        rows = leaves.join(prefixes(only_cells.select("cell").distinct(), h), ["level", "code"]).select("traj_id", "cell", "cand")
-    return rows.withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("cell"), h, space)))
+    return _cells_of(leaves, h, only_cells).withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("cell"), h, space)))
 
 
-def ordered(lookup: DataFrame) -> DataFrame:
-    """The ordered index (cell, rank, lb, traj_id, cand)."""
+def ordered(lookup: DataFrame, wide: bool = False) -> DataFrame:
+    """The ordered index (cell, rank, lb, traj_id, cand).
+
+    A cell's list has an entry for every trajectory. With ``wide`` lists are dealt out by
+    range, so that no task holds a whole one.
+    """
+    if wide:
+        return rank_by_range(lookup.select("cell", "lb", "traj_id", "cand"), ["cell"], ["lb", "traj_id"]).select("cell", "rank", "lb", "traj_id", "cand")
     rank = F.row_number().over(Window.partitionBy("cell").orderBy("lb", "traj_id"))
     return lookup.select("cell", rank.alias("rank"), "lb", "traj_id", "cand")
 
@@ -115,25 +221,62 @@ class GridIndex:
 
 
 def build(wpoints: DataFrame, space: Space, h: int, only_cells: DataFrame | None = None, leaves: DataFrame | None = None) -> GridIndex:
-    leaves = descend(wpoints, space, h) if leaves is None else leaves
-    lookup = candidates(leaves, space, h, only_cells)
+    """For all cells, or those of a query set only. The descent runs once: lookups are materialised, lists made of them."""
+    leaves = descend(wpoints, space, h, only_cells) if leaves is None else leaves
+    lookup = checkpointed(candidates(leaves, space, h, only_cells))
     return GridIndex(space, h, lookup, ordered(lookup))
 
 
+def store(wpoints: DataFrame, space: Space, h: int, path: str, mode: str = "errorifexists") -> None:
+    """Both indexes of all cells, written: lists by (cell, rank), lookups by (cell, traj_id).
+
+    Rows are dealt out and sorted by these keys, so a file's row groups have narrow ranges
+    and a page of a list, or some lookups, read little more than their rows.
+    """
+    lookup = checkpointed(candidates(descend(wpoints, space, h), space, h))
+    lists = ordered(lookup, wide=True)
+    lists.repartitionByRange("cell", "rank").sortWithinPartitions("cell", "rank").write.mode(mode).parquet(f"{path}/ordered")
+    lookup.repartitionByRange("cell", "traj_id").sortWithinPartitions("cell", "traj_id").write.mode(mode).parquet(f"{path}/lookup")
+
+
+def stored(spark: SparkSession, path: str, space: Space, h: int) -> GridIndex:
+    """What ``store`` wrote; searches push cells and ranks down to the files."""
+    return GridIndex(space, h, spark.read.parquet(f"{path}/lookup"), spark.read.parquet(f"{path}/ordered"))
+
+
+def in_cells(entries: DataFrame, places: DataFrame) -> DataFrame:
+    """Entries of the places' cells; few cells are named in the filter, so that it reaches the files."""
+    cells = [r["cell"] for r in places.select("cell").distinct().limit(NAMED_CELLS + 1).collect()]
+    return entries.where(F.col("cell").isin(cells)) if len(cells) <= NAMED_CELLS else entries
+
+
+def at_hand(places: DataFrame) -> DataFrame:
+    """A query set of at most ``MOST_PLACES`` rows as a local table, which Spark broadcasts
+    by its size, counts and filters without a job; a larger one is materialised."""
+    few = places.limit(MOST_PLACES + 1).toArrow()
+    return places.sparkSession.createDataFrame(few) if few.num_rows <= MOST_PLACES else checkpointed(places)
+
+
 def lookup_distance(lookup: DataFrame, pairs: DataFrame) -> DataFrame:
     """Random access: pairs (..., x, y, cell, traj_id) with the exact distance d, by an equi-join on (traj_id, cell)."""
     return pairs.join(lookup.select("traj_id", "cell", "cand"), ["traj_id", "cell"]).withColumn("d", nearest_candidate(F.col("cand"), F.col("x"), F.col("y"))).drop("cand")
 
 
+def page_of(ordered_ix: DataFrame, places: DataFrame, upto: int | None = None) -> DataFrame:
+    """(query_id, i, entry, lb, id, val): the first ``upto`` entries of each place's list with exact distances."""
+    page = ordered_ix if upto is None else ordered_ix.where(F.col("rank") <= upto)
+    at = places.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy"), "cell")
+    read = page.withColumnRenamed("rank", "entry").join(at, "cell")  # a local query set is broadcast, a large one is not
+    return read.select("query_id", "i", "entry", "lb", F.col("traj_id").alias("id"), nearest_candidate(F.col("cand"), F.col("qx"), F.col("qy")).alias("val"))
+
+
 def traj_stream(ordered_ix: DataFrame, places: DataFrame, upto: int | None = None) -> DataFrame:
-    """Sequential access: (query_id, i, rank, id, val, lb_read) in order of exact distance.
+    """Sequential access: (query_id, i, rank, id, val, lb) in order of exact distance.
 
     Reads the first ``upto`` entries of each place's list (all if None) and releases
     those trajectories that no later entry can precede: d at most the last bound read.
     """
-    page = ordered_ix if upto is None else ordered_ix.where(F.col("rank") <= upto)
-    read = page.withColumnRenamed("rank", "entry").join(F.broadcast(places.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy"), "cell")), "cell")
-    read = read.select("query_id", "i", "entry", "lb", F.col("traj_id").alias("id"), nearest_candidate(F.col("cand"), F.col("qx"), F.col("qy")).alias("val"))
+    read = page_of(ordered_ix, places, upto)
     list_ = Window.partitionBy("query_id", "i")
     if upto is not None:
         last = F.when(F.count(F.lit(1)).over(list_) < upto, F.lit(float("inf"))).otherwise(F.max("lb").over(list_))
@@ -143,8 +286,7 @@ def traj_stream(ordered_ix: DataFrame, places: DataFrame, upto: int | None = Non
 
 def prefix_list(leaves: DataFrame, places: DataFrame, space: Space, h: int) -> DataFrame:
     """Entries of each place's cell from the prefix layout: its ancestors' leaves together, with the cell's own bounds."""
-    at = prefixes(places.select("cell").distinct(), h)
-    rows = leaves.join(F.broadcast(at), ["level", "code"]).select("cell", "traj_id", "cand")
+    rows = leaves.join(prefixes(places.select("cell").distinct(), h), ["level", "code"]).select("cell", "traj_id", "cand")
     return ordered(rows.withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("cell"), h, space))))
 
 

@@ -6,15 +6,16 @@ import time
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from wayrank.operators import boundtree
 from wayrank.operators.boundtree import BoundTree
-from wayrank.operators.distance import summed, to_places
+from wayrank.operators.distance import MOST_PLACES, summed, to_places, weighted
 from wayrank.operators.exact import topk
 from wayrank.operators.gridindex import GridIndex, traj_stream
 from wayrank.operators.importance import unit
+from wayrank.session import checkpointed, sized
 
 
 @dataclass(frozen=True)
@@ -30,30 +31,60 @@ class BlockModel:
         return F.greatest(F.lit(1), F.ceil(bytes_ / self.block)).cast("bigint")
 
 
+def rounds_read(lists: DataFrame, places: DataFrame, costs: DataFrame) -> DataFrame:
+    """(query_id, i, rank, depth, entries): how far each grid list has been read in each round up to ``costs.depth``.
+
+    That is up to the first entry whose bound is above the distance just released: a
+    running count over bounds and distances in one order, list by list.
+    """
+    at = sized(places.select("query_id", "i", "cell"))
+    entries = lists.select("cell", "lb").join(at, "cell").select("query_id", "i", F.col("lb").alias("v"), F.lit(0).alias("kind"))
+    stops = sized(costs.select("query_id", "depth"))
+    shown = traj_stream(lists, places).join(stops, "query_id").where("rank <= depth").select("query_id", "i", F.col("val").alias("v"), F.lit(1).alias("kind"), "rank", "depth")
+    both = entries.unionByName(shown, allowMissingColumns=True)
+    list_ = Window.partitionBy("query_id", "i")
+    read = F.sum(1 - F.col("kind")).over(list_.orderBy("v", "kind").rowsBetween(Window.unboundedPreceding, 0))
+    both = both.withColumn("read", read).withColumn("n", F.sum(1 - F.col("kind")).over(list_)).where("kind = 1")
+    return both.select("query_id", "i", "rank", "depth", F.least(F.col("n"), F.col("read") + 1).alias("entries"))
+
+
+def list_reads(lists: DataFrame, places: DataFrame, costs: DataFrame) -> DataFrame:
+    """(query_id, i, entries, depth): entries read when the search stopped."""
+    return rounds_read(lists, places, costs).where("rank = depth").select("query_id", "i", "entries", "depth")
+
+
 def grid_reads(index: GridIndex, queries: DataFrame, costs: DataFrame, model: BlockModel | None = None) -> DataFrame:
     """(query_id, seq_blocks, peak_queue) of a grid search that stopped at ``costs.depth``.
 
-    A list is read up to the first entry whose bound is above the distance of the last
-    trajectory released, the queue holds what is read and not released.
+    The queue of a round holds what its lists have read and not released; the largest counts.
     """
     model = model or BlockModel()
     places = index.located(queries)
-    stream = traj_stream(index.ordered, places).join(F.broadcast(costs.select("query_id", "depth")), "query_id")
-    last = stream.where("rank = depth").select("query_id", "i", F.col("val").alias("d"))
-    read = stream.join(last, ["query_id", "i"]).groupBy("query_id", "i").agg(F.sum(F.when(F.col("lb") <= F.col("d"), 1).otherwise(0)).alias("within"), F.count(F.lit(1)).alias("n"), F.first("depth").alias("depth"))
-    read = read.withColumn("entries", F.least(F.col("n"), F.col("within") + 1))
-    lists = index.ordered.select("cell", F.col("rank").alias("entry"), F.size("cand").alias("c")).join(places.select("query_id", "i", "cell"), "cell").join(read, ["query_id", "i"]).where("entry <= entries")
-    sized = lists.groupBy("query_id", "i").agg(F.sum(F.lit(model.entry) + F.col("c") * model.candidate).alias("bytes"), F.first("entries").alias("entries"), F.first("depth").alias("depth"))
-    return sized.groupBy("query_id").agg(F.sum(model.blocks(F.col("bytes"))).alias("seq_blocks"), F.sum(F.col("entries") - F.col("depth")).cast("bigint").alias("peak_queue"))
+    rounds = checkpointed(rounds_read(index.ordered, places, costs))
+    peak = rounds.groupBy("query_id", "rank").agg(F.sum(F.col("entries") - F.col("rank")).alias("held")).groupBy("query_id").agg(F.max("held").cast("bigint").alias("peak_queue"))
+    read = rounds.where("rank = depth").join(sized(places.select("query_id", "i", "cell")), ["query_id", "i"])
+    lists = index.ordered.select("cell", F.col("rank").alias("entry"), F.size("cand").alias("c")).join(sized(read.drop("rank")), "cell").where("entry <= entries")
+    sizes = lists.groupBy("query_id", "i").agg(F.sum(F.lit(model.entry) + F.col("c") * model.candidate).alias("bytes"))
+    return sizes.groupBy("query_id").agg(F.sum(model.blocks(F.col("bytes"))).alias("seq_blocks")).join(peak, "query_id")
 
 
 def tree_reads(tree: BoundTree, queries: DataFrame, costs: DataFrame) -> DataFrame:
-    """(query_id, seq_blocks, peak_queue) of a tree search: a node is a block."""
+    """(query_id, seq_blocks, peak_queue) of a tree search: a node is a block.
+
+    When a sample has been given, its list has opened the nodes whose bounds are no larger; the
+    queue holds what they brought, less what was taken from it. Of all rounds the largest
+    sum over a query's lists counts.
+    """
     upto = costs.agg(F.max("depth")).first()[0] or 1
-    stream = boundtree.nn_stream(tree, queries, int(upto))
-    at = stream.join(F.broadcast(costs.select("query_id", "depth")), "query_id").where("rank = depth").select("query_id", "i", F.col("val").alias("d"), "depth")
-    counted = boundtree.node_counts(tree, queries.join(at, ["query_id", "i"]))
-    return counted.groupBy("query_id").agg(F.sum("opened").alias("seq_blocks"), F.sum("queue").alias("peak_queue"))
+    stream = checkpointed(boundtree.nn_stream(tree, queries, int(upto)).join(sized(costs.select("query_id", "depth")), "query_id").where("rank <= depth"))
+    last = stream.where("rank = depth").select("query_id", "i", F.col("val").alias("d"))
+    opened = checkpointed(boundtree.opened(tree, queries.join(last, ["query_id", "i"])))
+    nodes = opened.select("query_id", "i", F.col("lb").alias("v"), F.lit(0).alias("kind"), (F.col("n_children") - 1).alias("more"))
+    shown = stream.select("query_id", "i", F.col("val").alias("v"), F.lit(1).alias("kind"), F.lit(0).alias("more"), "rank")
+    held = F.lit(1) + F.sum("more").over(Window.partitionBy("query_id", "i").orderBy("v", "kind").rowsBetween(Window.unboundedPreceding, 0)) - F.col("rank")
+    queues = nodes.unionByName(shown, allowMissingColumns=True).withColumn("held", held).where("kind = 1").groupBy("query_id", "rank").agg(F.sum("held").alias("held"))
+    peak = queues.groupBy("query_id").agg(F.max("held").cast("bigint").alias("peak_queue"))
+    return opened.groupBy("query_id").agg(F.count(F.lit(1)).alias("seq_blocks")).join(peak, "query_id")
 
 
 def random_blocks(costs: DataFrame) -> DataFrame:
@@ -124,8 +155,7 @@ def stream_redundancy(stream: DataFrame) -> DataFrame:
 
 def bound_slack(tree: BoundTree, places: DataFrame) -> DataFrame:
     """(query_id, i, mean_ratio): how far leaves' bounds are below the least true distance in them."""
-    q = F.broadcast(places.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy")))
-    from wayrank.operators.distance import weighted
+    q = sized(places.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy")), MOST_PLACES)
 
     true = tree.points.crossJoin(q).groupBy("query_id", "i", "leaf_id").agg(F.min(weighted(F.col("qx"), F.col("qy"), F.col("x"), F.col("y"), F.col("w"))).alias("d"))
     bound = tree.nodes.where("level = 0").crossJoin(q).select("query_id", "i", F.col("node_id").alias("leaf_id"), boundtree.lower_bound(F.col("qx"), F.col("qy")).alias("lb"))
@@ -143,6 +173,22 @@ def timed(run: Callable[[], DataFrame], repeats: int = 3) -> float:
     return sorted(seconds[1:])[(len(seconds) - 1) // 2]
 
 
+def timed_cpu(spark: SparkSession, run: Callable[[], DataFrame]) -> tuple[float, float]:
+    """Wall seconds of evaluating all rows once, and CPU seconds of the executors' JVMs meanwhile."""
+    before, start = _cpu(spark), time.perf_counter()
+    run().write.format("noop").mode("overwrite").save()
+    return time.perf_counter() - start, _cpu(spark) - before
+
+
+def _cpu(spark: SparkSession) -> float:
+    """CPU seconds of all stages that the application's status store still holds."""
+    jvm = spark.sparkContext._jvm
+    jvm.org.apache.spark.sql.classic.SparkSession  # noqa: B018  the classic session's context has the store
+    store = spark._jsparkSession.sparkContext().statusStore()
+    stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), jvm.java.util.ArrayList())
+    return sum(stages.apply(k).executorCpuTime() for k in range(stages.size())) / 1e9
+
+
 def ratios(seconds: dict[str, float], base: str) -> dict[str, float]:
     """Times slower than ``base``."""
     return {n: s / seconds[base] for n, s in seconds.items()}

@@ -20,14 +20,14 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from wayrank.operators.distance import summed
+from wayrank.operators.ranks import rank_by_range
 
 
 def lists(df: DataFrame, id_: str, cols: Sequence[str], depth: int | None = None) -> DataFrame:
-    """Sorted lists of a table's columns, as a stream of query 0; ``depth`` cuts them, so that no task holds a whole list."""
+    """Sorted lists of a table's columns, as a stream of query 0; ranks come from ranges, so no task holds a whole list, and ``depth`` cuts them."""
     long = df.select(F.col(id_).cast("bigint").alias("id"), *[F.col(c).cast("double") for c in cols]).unpivot(["id"], list(cols), "name", "val")
     i = F.element_at(F.create_map(*[x for j, c in enumerate(cols) for x in (F.lit(c), F.lit(j))]), F.col("name"))
-    rank = F.row_number().over(Window.partitionBy("i").orderBy("val", "id"))
-    out = long.select(F.lit(0).alias("query_id"), i.alias("i"), "id", "val").withColumn("rank", rank)
+    out = rank_by_range(long.select(F.lit(0).alias("query_id"), i.alias("i"), "id", "val"), ["i"], ["val", "id"])
     return out.where(F.col("rank") <= depth) if depth else out
 
 
@@ -41,7 +41,7 @@ def totals(df: DataFrame, id_: str, cols: Sequence[str]) -> DataFrame:
 
 def firsts(stream: DataFrame, sizes: DataFrame, stop_check: str) -> DataFrame:
     """First entries (query_id, i, id, rank, val, key, m); key is the round or, for ``access``, the position."""
-    first = stream.groupBy("query_id", "i", "id").agg(F.min("rank").alias("rank"), F.min("val").alias("val")).join(F.broadcast(sizes), "query_id")
+    first = stream.groupBy("query_id", "i", "id").agg(F.min("rank").alias("rank"), F.min("val").alias("val")).join(sizes, "query_id")
     key = F.col("rank") if stop_check == "round" else (F.col("rank") - 1) * F.col("m") + F.col("i") + 1
     return first.withColumn("key", key.cast("bigint"))
 
@@ -64,7 +64,7 @@ def fa_stop(stream: DataFrame, sizes: DataFrame, k: int, stop_check: str = "roun
 
 def fa_seen(stream: DataFrame, sizes: DataFrame, stops: DataFrame, stop_check: str = "round") -> DataFrame:
     """(query_id, id, known): FA's candidates and, as (i -> val), what the stream told of each."""
-    read = firsts(stream, sizes, stop_check).join(F.broadcast(stops), "query_id").where("key <= stop")
+    read = firsts(stream, sizes, stop_check).join(stops, "query_id").where("key <= stop")
     return read.groupBy("query_id", "id").agg(F.map_from_entries(F.collect_list(F.struct("i", "val"))).alias("known"), F.first("m").alias("m"))
 
 
@@ -84,7 +84,7 @@ def fa(stream: DataFrame, scores: DataFrame, k: int, stop_check: str = "round")
 def thresholds(stream: DataFrame, sizes: DataFrame) -> DataFrame:
     """(query_id, rank, tau): the sum of the values of each whole round."""
     tau = stream.groupBy("query_id", "rank").agg(summed(F.col("val"), F.col("i")).alias("tau"), F.count(F.lit(1)).alias("n"))
-    return tau.join(F.broadcast(sizes), "query_id").where("n = m").select("query_id", "rank", "tau")
+    return tau.join(sizes, "query_id").where("n = m").select("query_id", "rank", "tau")
 
 
 def ta_settled(stream: DataFrame, sizes: DataFrame, scores: DataFrame, ties: str = "any") -> DataFrame:
@@ -105,7 +105,7 @@ def ta(stream: DataFrame, scores: DataFrame, k: int, ties: str = "any") -> tuple
     end = stream.groupBy("query_id").agg(F.max("rank").alias("end"))
     settled = ta_settled(stream, sizes, scores, ties).join(end, "query_id").withColumn("settled", F.coalesce("settled", "end")).drop("end")
     stops = kth(settled, k, "settled", "stop")
-    seen = settled.join(F.broadcast(stops), "query_id").where("first <= stop")
+    seen = settled.join(stops, "query_id").where("first <= stop")
     n = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("seen"))
     costs = stops.join(sizes, "query_id").join(n, "query_id")
     return best(seen, k), costs.select("query_id", F.col("stop").cast("bigint").alias("depth"), (F.col("stop") * F.col("m")).cast("bigint").alias("seq_access"), ((F.col("m") - 1) * F.col("seen")).cast("bigint").alias("rand_access"), F.col("seen").cast("bigint").alias("seen"))

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,19 +13,31 @@ def thin(points: DataFrame, min_gap: float = 30.0, min_move: float = 1.0) -> Dat
     """Keep the first sample, then each that is at least ``min_gap`` seconds and
     ``min_move`` metres from the last one kept. seq is numbered anew.
 
-    A fold over the packed trajectory: its state is the last kept sample, its result the
-    kept positions. (Split very long histories into trips first.)
+    Trajectories stream through their task in order; all that is carried from one sample,
+    and from one batch, to the next is the last one kept, so time is linear and memory a
+    batch, however long a trajectory is.
     """
-    packed = points.groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "t"))).alias("p"))
-    start = F.slice("p", 1, 1)
+    near = min_move * min_move
 
-    def step(kept, s):  # noqa: ANN001, ANN202
-        last = F.element_at(kept, -1)
-        far = (s["x"] - last["x"]) * (s["x"] - last["x"]) + (s["y"] - last["y"]) * (s["y"] - last["y"]) >= float(min_move) ** 2
-        return F.when((s["t"] - last["t"] >= float(min_gap)) & far, F.concat(kept, F.array(s))).otherwise(kept)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of, lx, ly, lt, n = None, 0.0, 0.0, 0.0, 0
+        for batch in batches:
+            cols = [batch.column(k).to_numpy(zero_copy_only=False).tolist() for k in (0, 2, 3, 4)]
+            keep, seq = [], []
+            for k, (who, x, y, t) in enumerate(zip(*cols, strict=True)):
+                if who != of:
+                    of, n = who, 0
+                elif t - lt < min_gap or (x - lx) * (x - lx) + (y - ly) * (y - ly) < near:
+                    continue
+                lx, ly, lt = x, y, t
+                keep.append(k)
+                seq.append(n)
+                n += 1
+            kept = batch.take(pa.array(keep, pa.int64()))
+            yield pa.RecordBatch.from_arrays([kept.column(0), pa.array(seq, pa.int32()), kept.column(2), kept.column(3), kept.column(4), kept.column(1)], ["traj_id", "seq", "x", "y", "t", "old_seq"])
 
-    kept = packed.select("traj_id", F.aggregate(F.expr("slice(p, 2, greatest(size(p) - 1, 0))"), start, step).alias("p"))
-    return kept.select("traj_id", F.posexplode("p").alias("pos", "s")).select("traj_id", F.col("pos").alias("seq"), "s.x", "s.y", "s.t", F.col("s.seq").alias("old_seq"))
+    rows = points.select(F.col("traj_id").cast("bigint").alias("traj_id"), F.col("seq").cast("int").alias("seq"), *[F.col(c).cast("double").alias(c) for c in ("x", "y", "t")])
+    return rows.repartition("traj_id").sortWithinPartitions("traj_id", "seq").mapInArrow(run, "traj_id long, seq int, x double, y double, t double, old_seq int")
 
 
 def inside_only(points: DataFrame, x0: float, y0: float, x1: float, y1: float) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from wayrank.operators.boundtree import BoundTree, nn_stream
 from wayrank.operators.distance import weighted
-from wayrank.operators.gridindex import GridIndex, lookup_distance
+from wayrank.operators.gridindex import GridIndex, at_hand, lookup_distance
 from wayrank.operators.topk_grid import Found, advance
 from wayrank.session import checkpointed
 
@@ -27,11 +27,12 @@ def scan_distance(wpoints: DataFrame, pairs: DataFrame) -> DataFrame:
 def search(tree: BoundTree, wpoints: DataFrame, queries: DataFrame, k: int, method: str = "ta", *, index: GridIndex | None = None, first: int | None = None, stop_check: str = "round", ties: str = "any") -> Found:
     """tree-TA or tree-FA. Pages grow until every query stops; at the tree's end all samples have been read."""
     n = tree.points.count()
-    places = checkpointed(index.located(queries) if index else queries.withColumn("cell", F.lit(0).cast("bigint")))
+    places = at_hand(index.located(queries) if index else queries.withColumn("cell", F.lit(0).cast("bigint")))
     fetch = (lambda pairs: lookup_distance(index.lookup, pairs)) if index else (lambda pairs: scan_distance(wpoints, pairs))
 
     def page(todo: DataFrame, upto: int | None) -> DataFrame:
-        return nn_stream(tree, todo, min(upto or n, n)).select("query_id", "i", "rank", "id", "val")
+        got = nn_stream(tree, todo, min(upto or n, n)).select("query_id", "i", "rank", "id", "val")
+        return got if upto is None else got.withColumn("whole", F.lit(upto >= n))
 
     return advance(places, k, method, page, fetch, first=first or 64 * k, stop_check=stop_check, ties=ties)
 

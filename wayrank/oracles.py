@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from math import log, pi
 
 
@@ -61,6 +62,15 @@ def cloned(source: str, copies: int) -> tuple[str, str]:
     return "cloned", f"select traj_id * {copies} + c as traj_id, seq, x + {far} * cos({turn}) as x, y + {far} * sin({turn}) as y, t from {source}, range({copies}) g(c)"
 
 
+def picked(source: str, n: int, name: str = "wp") -> tuple[str, str]:
+    """n trajectories, each a random one of ``source``, moved by at most 200 m."""
+    far, turn = f"{unit_hash('c', '4')} * 200", f"({unit_hash('c', '5')} * {2 * pi!r}::double)"
+    return name, f"""
+      select c as traj_id, s.seq, s.x + {far} * cos({turn}) as x, s.y + {far} * sin({turn}) as y, s.t, s.dwell, s.w
+      from (select c, {lehmer('c', '3')} % (select count(distinct traj_id) from {source}) as pos from range({n}) g(c)) p
+      join (select traj_id, row_number() over (order by traj_id) - 1 as pos from (select distinct traj_id from {source})) o using (pos) join {source} s on s.traj_id = o.traj_id"""
+
+
 def stay(source: str, r: float) -> list[tuple[str, str]]:
     """Common table expressions ending in ``stay`` (traj_id, seq, x, y, t, fwd, bwd)."""
     far = f"(a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) >= cast({r * r} as double)"
@@ -84,8 +94,8 @@ def stay(source: str, r: float) -> list[tuple[str, str]]:
     ]
 
 
-def weigh(source: str, r: float = 50, alpha: float = 0.002) -> list[tuple[str, str]]:
-    return [*stay(source, r), ("wp", f"select traj_id, seq, x, y, t, greatest(fwd, bwd) as dwell, 1 - exp(-cast({alpha!r} as double) * greatest(fwd, bwd)) as w from stay")]
+def weigh(source: str, r: float = 50, alpha: float = 0.002, name: str = "wp") -> list[tuple[str, str]]:
+    return [*stay(source, r), (name, f"select traj_id, seq, x, y, t, greatest(fwd, bwd) as dwell, 1 - exp(-cast({alpha!r} as double) * greatest(fwd, bwd)) as w from stay")]
 
 
 def queries(source: str = "wp", count: int = 20, m: int = 3, fraction: float = 0.1) -> list[tuple[str, str]]:
@@ -194,18 +204,143 @@ def utm() -> str:
     ) + f"select traj_id, seq, cast(zone as integer) as zone, round(500000 + ({east}) * {0.9996 * radius!r}::double, 3) as x, round(({north}) * {0.9996 * radius!r}::double, 3) as y from d"
 
 
-def thin(min_gap: float = 30, min_move: float = 1) -> str:
-    """Recursive: each step takes the next sample and carries the last one kept."""
-    return ctes(WALK_USER).replace("with ", "with recursive ", 1) + f""",
-      steps as (
-        select traj_id, seq, x, y, t, x as kx, y as ky, t as kt, true as keep from walk_user where seq = 0
+def thinned(source: str = "walk_user", min_gap: float = 30, min_move: float = 1) -> list[tuple[str, str]]:
+    """(traj_id, seq, x, y, t, old_seq) as ``thinned``. Recursive: each step takes the next sample and carries the last one kept."""
+    return [
+        ("thinned", f"""
+        with recursive steps as (select traj_id, seq, x, y, t, x as kx, y as ky, t as kt, true as keep from {source} where seq = 0
         union all
         select p.traj_id, p.seq, p.x, p.y, p.t, case when ok then p.x else s.kx end, case when ok then p.y else s.ky end, case when ok then p.t else s.kt end, ok
-        from steps s join (select * from walk_user) p on p.traj_id = s.traj_id and p.seq = s.seq + 1,
+        from steps s join (select * from {source}) p on p.traj_id = s.traj_id and p.seq = s.seq + 1,
              lateral (select p.t - s.kt >= {min_gap} and (p.x - s.kx) * (p.x - s.kx) + (p.y - s.ky) * (p.y - s.ky) >= {min_move * min_move} as ok) z)
-      select traj_id, cast(row_number() over (partition by traj_id order by seq) - 1 as integer) as seq, round(x, 6) as x, round(y, 6) as y, seq as old_seq from steps where keep"""
+        select traj_id, cast(row_number() over (partition by traj_id order by seq) - 1 as integer) as seq, x, y, t, seq as old_seq from steps where keep"""),
+    ]
+
+
+def thin(min_gap: float = 30, min_move: float = 1) -> str:
+    return ctes(WALK_USER, *thinned("walk_user", min_gap, min_move)) + "select traj_id, seq, round(x, 6) as x, round(y, 6) as y, old_seq from thinned"
 
 
 PROFILE = ctes(WALK_USER, ("s", "select traj_id, t - lag(t) over (partition by traj_id order by seq) as gap, sqrt((x - lag(x) over (partition by traj_id order by seq)) * (x - lag(x) over (partition by traj_id order by seq)) + (y - lag(y) over (partition by traj_id order by seq)) * (y - lag(y) over (partition by traj_id order by seq))) as step from walk_user"), ("e", "select traj_id, count(*) as n, sum(gap) as gaps, sum(step) as steps, count(step) as n_steps from s group by 1")) + "select count(*) as n_traj, cast(sum(n) as bigint) as n_points, min(n) as len_min, quantile_cont(n, 0.5) as len_median, max(n) as len_max, round(sum(gaps) / sum(n_steps), 3) as mean_gap, round(sum(steps) / sum(n_steps), 3) as mean_step from e"
 
 LN100 = log(100.0)
+
+
+def sweep(base: list[tuple[str, str]], settings: list[tuple[int, int]], count: int = 20, made: bool = False) -> str:
+    """Mean costs (algorithm, m, k, depth, seq_access, rand_access) of the four algorithms over (m, k), from whole
+    streams. ``base`` ends in ``wp``; with ``made`` it also has the queries ``q`` of size 3."""
+    ms, q, parts = sorted({m for m, _ in settings}), [], []
+    for m in ms:
+        if made:
+            q.append(f"select query_id * 100 + {m} as query_id, i, x, y from q")
+            continue
+        for name, body in queries(m=m, count=count):
+            for n in ("pool", "picked", "drawn"):
+                body = re.sub(rf"\b{n}\b", f"{n}_{m}", body)
+            parts.append((f"{name}_{m}", body))
+        q.append(f"select query_id * 100 + {m} as query_id, i, x, y from q_{m}")
+    most = max(ms)
+    out = [
+        *base, *parts, ("asked", " union all ".join(q)), near(q="asked"), sums(most), SCORES,
+        ("sizes", "select query_id, count(*) as m from asked group by 1"),
+        ("ks", "select * from (values " + ", ".join(f"({m}, {k})" for m, k in sorted(set(settings))) + ") t(m, k)"),
+        ("grid_stream", GRID_STREAM[1]), ("tree_stream", TREE_STREAM[1].replace("wp p, q q", "wp p, asked q")),
+    ]
+    for a in ("grid", "tree"):
+        out += [
+            (f"{a}_first", f"select query_id, i, id, min(rank) as rank, min(val) as val from {a}_stream group by all"),
+            (f"{a}_full", f"select f.query_id, m, id, max(rank) as mx from {a}_first f join sizes s on s.query_id = f.query_id group by f.query_id, m, id having count(*) = m"),
+            (f"{a}_fstop", f"select query_id, f.m, ks.k, mx as stop from (select *, row_number() over (partition by query_id order by mx) as n from {a}_full) f join ks on ks.m = f.m and n = ks.k"),
+            (f"{a}_fa", f"""select query_id, m, k, stop as depth, stop * m as seq_access, sum(m - known) as rand_access
+               from (select f.query_id, t.m, t.k, t.stop, id, count(*) as known from {a}_first f join {a}_fstop t on t.query_id = f.query_id and f.rank <= t.stop group by all) group by query_id, m, k, stop"""),
+            (f"{a}_tau", f"select query_id, tau, min(rank) as rank from (select t.query_id, rank, {total(most, 'val')} as tau from {a}_stream t join sizes s on s.query_id = t.query_id group by t.query_id, rank, m having count(*) = m) group by query_id, tau"),
+            (f"{a}_seen", f"select f.query_id, f.id, f.first, s.score, e.stop as last from (select query_id, id, min(rank) as first from {a}_first group by all) f join scores s on s.query_id = f.query_id and s.id = f.id join (select query_id, max(rank) as stop from {a}_stream group by 1) e on e.query_id = f.query_id"),
+            (f"{a}_settled", f"select s.query_id, z.m, s.id, s.first, greatest(s.first, coalesce(t.rank, s.last)) as settled from {a}_seen s asof left join {a}_tau t on s.query_id = t.query_id and t.tau >= s.score join sizes z on z.query_id = s.query_id"),
+            (f"{a}_tstop", f"select query_id, f.m, ks.k, settled as stop from (select *, row_number() over (partition by query_id order by settled) as n from {a}_settled) f join ks on ks.m = f.m and n = ks.k"),
+            (f"{a}_ta", f"select t.query_id, t.m, t.k, t.stop as depth, t.stop * t.m as seq_access, (t.m - 1) * count(*) as rand_access from {a}_settled s join {a}_tstop t on t.query_id = s.query_id and s.first <= t.stop group by t.query_id, t.m, t.k, t.stop"),
+        ]
+    one = "select '{0}' as algorithm, cast(m as integer) as m, cast(k as integer) as k, round(avg(depth), 3) as depth, round(avg(seq_access), 3) as seq_access, round(avg(rand_access), 3) as rand_access from {0} group by m, k"
+    return ctes(*out) + " union all ".join(one.format(n) for n in ("grid_ta", "grid_fa", "tree_ta", "tree_fa"))
+
+
+SPACE = ("space_", "select min(x) - 500 as low_x, min(y) - 500 as low_y, max(x) + 500 as high_x, max(y) + 500 as high_y from wp")
+
+
+def cell_at(h: int) -> str:
+    """Column and row of (x, y) in ``space_``."""
+    n = 1 << h
+    one = "least(greatest(cast(floor(({0} - low_{0}) / ((high_{0} - low_{0}) / {1})) as bigint), 0), {2})"
+    return f"{one.format('x', n, n - 1)} as ci, {one.format('y', n, n - 1)} as cj"
+
+
+def mindist(x: str = "x", y: str = "y") -> str:
+    """Distance to the box x0, y0, x1, y1."""
+    dx, dy = f"greatest(x0 - {x}, 0, {x} - x1)", f"greatest(y0 - {y}, 0, {y} - y1)"
+    return f"sqrt({dx} * {dx} + {dy} * {dy})"
+
+
+def maxdist(x: str = "x", y: str = "y") -> str:
+    dx, dy = f"greatest(abs({x} - x0), abs({x} - x1))", f"greatest(abs({y} - y0), abs({y} - y1))"
+    return f"sqrt({dx} * {dx} + {dy} * {dy})"
+
+
+def boxes(low: int, high: int, space: tuple[str, str] = SPACE) -> list[tuple[str, str]]:
+    """``boxes`` (level, code, x0, y0, x1, y1): all cells of the levels from low to high."""
+    every = " union all ".join(f"select {h} as level, {1 << h} as n, ci, cj from range({1 << h}) a(ci), range({1 << h}) b(cj)" for h in range(low, high + 1))
+    code = " + ".join(f"((ci >> {b}) & 1) * {1 << (2 * b)} + ((cj >> {b}) & 1) * {1 << (2 * b + 1)}" for b in range(max(high, 1)))
+    edge = "low_{0} + {1} * ((high_{0} - low_{0}) / n)"
+    sides = f"{edge.format('x', 'ci')} as x0, {edge.format('y', 'cj')} as y0, {edge.format('x', '(ci + 1)')} as x1, {edge.format('y', '(cj + 1)')} as y1"
+    return [space, ("boxes", f"select level, cast({code} as bigint) as code, {sides} from ({every}), space_")]
+
+
+def held(rects: str, key: str) -> list[tuple[str, str]]:
+    """``held`` (key, traj_id, n_cand): the samples that no other one of their trajectory beats all over a rectangle of ``rects``."""
+    names = [k.strip() for k in key.split(",")]
+    same = " and ".join(f"b.{k} = a.{k}" for k in (*names, "traj_id"))
+    gap = "(b.w * b.w - a.w * a.w)"
+    circle = f"(b.w * b.w * a.x - a.w * a.w * b.x) / {gap} as cx, (b.w * b.w * a.y - a.w * a.w * b.y) / {gap} as cy, a.w * b.w * sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)) / abs({gap}) as rad"
+    line = "b.x * b.x + b.y * b.y - a.x * a.x - a.y * a.y"
+    least = "least(2 * (b.x - a.x) * a.x0, 2 * (b.x - a.x) * a.x1) + least(2 * (b.y - a.y) * a.y0, 2 * (b.y - a.y) * a.y1)"
+    return [
+        ("seen_", f"select {key}, x0, y0, x1, y1, traj_id, seq, x, y, w, {mindist()} / w as near, {maxdist()} / w as far from {rects}, wp where w > 0"),
+        ("boxed", f"select * from (select *, min(far) over (partition by {key}, traj_id) as least from seen_) where near <= least * (1 + 1e-9)"),
+        ("rivals", f"select a.*, {gap} as gap, a.x = b.x and a.y = b.y as together, b.seq < a.seq as later, {circle}, {least} as side, {line} as edge from boxed a join boxed b on {same} and b.seq <> a.seq"),
+        ("lost", f"""select distinct {key}, traj_id, seq from rivals where case when together then gap > 0 or (gap = 0 and later)
+           when gap = 0 then side > edge + 1e-9 * abs(edge) when gap > 0 then {mindist('cx', 'cy')} > rad * (1 + 1e-9) else {maxdist('cx', 'cy')} < rad * (1 - 1e-9) end"""),
+        ("held", f"select {key}, traj_id, count(*) as n_cand, min(near) as lb from boxed anti join lost using ({key}, traj_id, seq) group by all"),
+    ]
+
+
+def candidates(low: int, high: int, space: tuple[str, str] = SPACE) -> list[tuple[str, str]]:
+    """``held`` (level, code, traj_id, n_cand, lb) in all cells of the levels."""
+    return [*boxes(low, high, space), *held("boxes", "level, code")]
+
+
+def reads(h: int) -> list[tuple[str, str]]:
+    """``reads`` (query_id, seq_blocks, peak_queue) of a search over grid lists that stopped at ``costs``.
+
+    In a round a list has been read up to the first entry whose bound is above the distance just released."""
+    edge = "low_{0} + {1} * ((high_{0} - low_{0}) / " + str(1 << h) + ")"
+    sides = f"{edge.format('x', 'ci')} as x0, {edge.format('y', 'cj')} as y0, {edge.format('x', '(ci + 1)')} as x1, {edge.format('y', '(cj + 1)')} as y1"
+    return [
+        SPACE, ("cells_", f"select *, ci * 100000 + cj as code from (select query_id, i, {cell_at(h)} from q, space_)"),
+        ("rect_", f"select distinct code, {sides} from cells_, space_"), *held("rect_", "code"),
+        ("entry", "select query_id, i, traj_id as id, lb, n_cand, row_number() over (partition by query_id, i order by lb, traj_id) as entry, count(*) over (partition by query_id, i) as n from cells_ join held using (code)"),
+        ("rounds", "select s.query_id, s.i, s.rank, s.val from stream s join costs c on c.query_id = s.query_id and s.rank <= c.depth"),
+        ("taken", "select r.query_id, r.i, r.rank, least(any_value(e.n), count(*) filter (where e.lb <= r.val) + 1) as entries from rounds r join entry e on e.query_id = r.query_id and e.i = r.i group by all"),
+        ("queues", "select query_id, max(held_) as peak_queue from (select query_id, rank, sum(entries - rank) as held_ from taken group by all) group by 1"),
+        ("lists", "select e.query_id, e.i, sum(20 + 24 * n_cand) as bytes from entry e join taken t on t.query_id = e.query_id and t.i = e.i join costs c on c.query_id = t.query_id and c.depth = t.rank where e.entry <= t.entries group by all"),
+        ("reads", "select query_id, sum(greatest(1, ceil(bytes / 512))) as seq_blocks, any_value(peak_queue) as peak_queue from lists join queues using (query_id) group by 1"),
+    ]
+
+
+def quadtree(source: str, capacity: int, deepest: int) -> list[tuple[str, str]]:
+    """``leaves_`` (level, code, n_points) of the linear quadtree over ``source`` in ``space_``."""
+    code = " + ".join(f"((ci >> {b}) & 1) * {1 << (2 * b)} + ((cj >> {b}) & 1) * {1 << (2 * b + 1)}" for b in range(deepest))
+    return [
+        SPACE, ("deep", f"select cast({code} as bigint) as cell from (select {cell_at(deepest)} from {source}, space_)"),
+        ("node_", f"select l as level, cell >> (2 * ({deepest} - l)) as code, count(*) as n from deep, range({deepest + 1}) g(l) group by all"),
+        ("split_", f"select level, code from node_ where n > {capacity} and level < {deepest}"),
+        ("known_", "select 0 as level, 0 as code union all select level + 1, code * 4 + k from split_, range(4) g(k)"),
+        ("leaves_", "select k.level, k.code, coalesce(n.n, 0) as n_points from known_ k left join node_ n on n.level = k.level and n.code = k.code anti join split_ s on s.level = k.level and s.code = k.code"),
+    ]

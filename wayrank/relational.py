@@ -126,11 +126,11 @@ def join_anti_inside(spark: SparkSession, d: str) -> DataFrame:
     return _walk(spark, d).join(weighted(spark, d).where("w > 0.9"), "traj_id", "left_anti").select("traj_id").distinct()
 
 
-@query("with a as (select user_id, count(*) as clicks from events where event_type = 'click' and user_id % 3 > 0 group by 1), b as (select user_id, count(*) as buys from events where event_type = 'purchase' and user_id % 2 = 0 group by 1) select coalesce(a.user_id, b.user_id) as user_id, clicks, buys from a full join b using (user_id)")
+@query("with a as (select user_id, count(*) as clicks from events where event_type = 'click' and value > 95 group by 1), b as (select user_id, count(*) as buys from events where event_type = 'purchase' and value < 5 group by 1) select coalesce(a.user_id, b.user_id) as user_id, clicks, buys from a full join b using (user_id)")
 def join_outer_missing(spark: SparkSession, d: str) -> DataFrame:
     ev = table(spark, d, "events")
-    a = ev.where("event_type = 'click' and user_id % 3 > 0").groupBy("user_id").agg(F.count(F.lit(1)).alias("clicks"))
-    b = ev.where("event_type = 'purchase' and user_id % 2 = 0").groupBy("user_id").agg(F.count(F.lit(1)).alias("buys"))
+    a = ev.where("event_type = 'click' and value > 95").groupBy("user_id").agg(F.count(F.lit(1)).alias("clicks"))
+    b = ev.where("event_type = 'purchase' and value < 5").groupBy("user_id").agg(F.count(F.lit(1)).alias("buys"))
     return a.join(b, "user_id", "full")
 
 
@@ -142,10 +142,10 @@ def join_theta_dominate(spark: SparkSession, d: str) -> DataFrame:
     return a.join(b, (F.col("traj_id") == F.col("t2")) & (F.col("w2") > F.col("w") + 0.0001)).groupBy("traj_id", "seq").agg(F.count(F.lit(1)).alias("stronger"))
 
 
-@query("select c_custkey, o_orderkey, o_totalprice from customer, lateral (select o_orderkey, o_totalprice from orders where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2) where c_custkey % 5 = 0")
+@query("select c_custkey, o_orderkey, o_totalprice from customer, lateral (select o_orderkey, o_totalprice from orders where o_custkey = c_custkey order by o_totalprice desc, o_orderkey limit 2)")
 def join_lateral_topk(spark: SparkSession, d: str) -> DataFrame:
     """A correlated subquery per row, which Spark turns into a join and a window."""
-    c, o = table(spark, d, "customer").where("c_custkey % 5 = 0"), table(spark, d, "orders")
+    c, o = table(spark, d, "customer"), table(spark, d, "orders")
     best = o.where(F.col("o_custkey") == F.col("c_custkey").outer()).orderBy(F.col("o_totalprice").desc(), "o_orderkey").limit(2).select("o_orderkey", "o_totalprice")
     return c.lateralJoin(best).select("c_custkey", "o_orderkey", "o_totalprice")
 
@@ -239,10 +239,10 @@ def agg_bool(spark: SparkSession, d: str) -> DataFrame:
     return _walk(spark, d).groupBy("traj_id").agg(F.bool_and(F.abs("x") < 800).alias("near"), F.bool_or(F.col("y") > 500).alias("far"))
 
 
-@query(P + "select traj_id, string_agg(cast(seq as varchar), ',' order by x, seq) as by_x from walk_user where seq < 8 group by 1")
+@query(P + "select traj_id, string_agg(cast(seq as varchar), ',' order by x, seq) as by_x from walk_user group by 1")
 def agg_collect_sorted(spark: SparkSession, d: str) -> DataFrame:
     packed = F.array_sort(F.collect_list(F.struct("x", "seq")))
-    return _walk(spark, d).where("seq < 8").groupBy("traj_id").agg(F.array_join(F.transform(packed, lambda s: s["seq"].cast("string")), ",").alias("by_x"))
+    return _walk(spark, d).groupBy("traj_id").agg(F.array_join(F.transform(packed, lambda s: s["seq"].cast("string")), ",").alias("by_x"))
 
 
 @query("select l_returnflag, round(corr(l_quantity, l_extendedprice), 6) as c, round(stddev_samp(l_quantity), 6) as s, round(var_pop(l_discount), 8) as v from lineitem group by 1")
@@ -275,12 +275,12 @@ def win_range_dwell(spark: SparkSession, d: str) -> DataFrame:
 
 
 @query(
-    "select l_orderkey, l_linenumber, l_partkey, cast(row_number() over w as integer) as a, cast(rank() over v as integer) as b, cast(dense_rank() over v as integer) as c, round(percent_rank() over v, 6) as p, cast(ntile(4) over w as integer) as n, round(cume_dist() over v, 6) as u from lineitem where l_suppkey <= 20 window w as (partition by l_suppkey order by l_quantity, l_orderkey, l_linenumber, l_partkey, l_extendedprice), v as (partition by l_suppkey order by l_quantity)"
+    "select l_orderkey, l_linenumber, l_partkey, cast(row_number() over w as integer) as a, cast(rank() over v as integer) as b, cast(dense_rank() over v as integer) as c, round(percent_rank() over v, 6) as p, cast(ntile(4) over w as integer) as n, round(cume_dist() over v, 6) as u from lineitem window w as (partition by l_suppkey order by l_quantity, l_orderkey, l_linenumber, l_partkey, l_extendedprice), v as (partition by l_suppkey order by l_quantity)"
 )
 def win_rank_kinds(spark: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("l_suppkey").orderBy("l_quantity", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice")
     v = Window.partitionBy("l_suppkey").orderBy("l_quantity")
-    return table(spark, d, "lineitem").where("l_suppkey <= 20").select(
+    return table(spark, d, "lineitem").select(
         "l_orderkey", "l_linenumber", "l_partkey", F.row_number().over(w).alias("a"), F.rank().over(v).alias("b"), F.dense_rank().over(v).alias("c"),
         F.round(F.percent_rank().over(v), 6).alias("p"), F.ntile(4).over(w).alias("n"), F.round(F.cume_dist().over(v), 6).alias("u"),
     )
@@ -394,9 +394,9 @@ def fn_string(spark: SparkSession, d: str) -> DataFrame:
     )
 
 
-@query(P + "select traj_id, cast(len(a) as integer) as n, round(list_sum(list_transform(a, lambda v: v * 2)), 4) as twice, cast(len(list_filter(a, lambda v: v > 0)) as integer) as positive, round(a[1], 4) as head, round(list_max(a), 4) as top from (select traj_id, list(x order by seq) as a from walk_user where seq < 10 group by 1)")
+@query(P + "select traj_id, cast(len(a) as integer) as n, round(list_sum(list_transform(a, lambda v: v * 2)), 4) as twice, cast(len(list_filter(a, lambda v: v > 0)) as integer) as positive, round(a[1], 4) as head, round(list_max(a), 4) as top from (select traj_id, list(x order by seq) as a from walk_user group by 1)")
 def fn_array(spark: SparkSession, d: str) -> DataFrame:
-    packed = _walk(spark, d).where("seq < 10").groupBy("traj_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("seq", "x"))), lambda s: s["x"]).alias("a"))
+    packed = _walk(spark, d).groupBy("traj_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("seq", "x"))), lambda s: s["x"]).alias("a"))
     return packed.select(
         "traj_id", F.size("a").alias("n"), F.round(F.aggregate(F.transform("a", lambda v: v * 2), F.lit(0.0), lambda s, v: s + v), 4).alias("twice"),
         F.size(F.filter("a", lambda v: v > 0)).alias("positive"), F.round(F.element_at("a", 1), 4).alias("head"), F.round(F.array_max("a"), 4).alias("top"),

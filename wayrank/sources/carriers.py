@@ -95,6 +95,19 @@ def cloned(points: DataFrame, copies: int, shift: float = 200.0, seed: int = 42)
     return moved.withColumn("traj_id", F.col("traj_id") * copies + F.col("copy")).drop("copy")
 
 
+def picked(points: DataFrame, n: int, shift: float = 200.0, seed: int = 42) -> DataFrame:
+    """``n`` trajectories, each a random one of those given, moved by at most ``shift`` metres; ids are 0 to n - 1."""
+    from wayrank.operators.ranks import rank_by_range
+    from wayrank.operators.workload import lehmer, unit_hash
+
+    ids = rank_by_range(points.select("traj_id").distinct(), [], ["traj_id"], "at").withColumn("at", (F.col("at") - 1).cast("bigint"))
+    c = F.col("id")
+    far, turn = unit_hash(c, 4, seed) * shift, unit_hash(c, 5, seed) * (2 * math.pi)
+    picks = points.sparkSession.range(n).select(c.alias("picked"), (lehmer(c, 3, seed) % F.lit(ids.count())).alias("at"), (far * F.cos(turn)).alias("dx"), (far * F.sin(turn)).alias("dy"))
+    many = points.join(picks.join(ids, "at"), "traj_id")
+    return many.withColumns({"x": F.col("x") + F.col("dx"), "y": F.col("y") + F.col("dy"), "traj_id": F.col("picked")}).drop("picked", "at", "dx", "dy")
+
+
 def embed_plane(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two components of the vectors as a plane; a trajectory per label."""
     e = table(spark, sf_dir, "embeddings")

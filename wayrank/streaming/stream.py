@@ -15,8 +15,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
-from wayrank.operators.distance import weighted
+from wayrank.operators.distance import MOST_PLACES, weighted
 from wayrank.operators.importance import walk
+from wayrank.session import scratch, sized
 from wayrank.sources.tables import SCHEMAS
 
 POINT = "traj_id long, seq int, x double, y double, t double"
@@ -98,21 +99,35 @@ class _Dwell(StatefulProcessor):
     that are outside of all open circles are let go.
     """
 
-    def __init__(self, r: float, end: str) -> None:
-        self.r, self.end = r, end
+    def __init__(self, r: float, silent_ms: int | None = None) -> None:
+        self.r, self.silent = r, silent_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
         self.kept = handle.getValueState("kept", "seq array<int>, x array<double>, y array<double>, t array<double>, done int")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer) -> Iterator[pd.DataFrame]:  # noqa: ANN001, N802
         new = pd.concat(list(rows)).sort_values("seq", kind="stable")
         seq, x, y, t = (new[c].to_numpy() for c in ("seq", "x", "y", "t"))
+        last = bool((seq < 0).any())  # a row with seq -1 closes the trip
+        if self.silent is not None:
+            for timer_ms in self.handle.listTimers():
+                self.handle.deleteTimer(timer_ms)
+            if not last:
+                self.handle.registerTimer(int(new["ts"].max().timestamp() * 1000) + self.silent)
+        yield self._emit(key, seq, x, y, t, last)
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:  # noqa: ANN001, N802, N803
+        """The trip has been silent for too long: it is over."""
+        none = np.zeros(0)
+        yield self._emit(key, none.astype(int), none, none, none, True)
+
+    def _emit(self, key, seq, x, y, t, last: bool) -> pd.DataFrame:  # noqa: ANN001
         done = 0
         if self.kept.exists():
             old = self.kept.get()
             seq, x, y, t = (np.concatenate((np.array(o), v)) for o, v in zip(old[:4], (seq, x, y, t), strict=True))
             done = int(old[4])
-        last = bool((seq < 0).any())  # a row with seq -1 closes the trip
         if last:
             ok = seq >= 0
             seq, x, y, t = seq[ok], x[ok], y[ok], t[ok]
@@ -120,10 +135,10 @@ class _Dwell(StatefulProcessor):
         bwd, _ = (a[::-1] for a in walk(x[::-1], y[::-1], -t[::-1], self.r))
         upto = len(seq) if last else int(np.argmax(open_)) if open_.any() else len(seq)
         out = np.arange(done, upto)
-        yield pd.DataFrame({"traj_id": np.full(len(out), key[0]), "seq": seq[out].astype(np.int32), "dwell": np.maximum(fwd[out], bwd[out])})
+        found = pd.DataFrame({"traj_id": np.full(len(out), key[0]), "seq": seq[out].astype(np.int32), "dwell": np.maximum(fwd[out], bwd[out])})
         if last:
             self.kept.clear()
-            return
+            return found
         # Backward walks of the samples not yet emitted and of later ones near them stop at the last sample outside of the first open circle.
         start = upto
         if upto < len(seq):
@@ -135,14 +150,24 @@ class _Dwell(StatefulProcessor):
             far = np.flatnonzero((x - x[-1]) ** 2 + (y - y[-1]) ** 2 >= (2 * self.r) ** 2)
             start = int(far[-1]) if len(far) else 0
         self.kept.update((seq[start:].astype(int).tolist(), x[start:].tolist(), y[start:].tolist(), t[start:].tolist(), int(upto - start)))
+        return found
 
     def close(self) -> None:
         pass
 
 
-def dwell(stream: DataFrame, r: float) -> DataFrame:
-    """(traj_id, seq, dwell) once a sample's circle was left or a row with seq -1 has closed its trip."""
-    return stream.groupBy("traj_id").transformWithStateInPandas(_Dwell(r, "close"), outputStructType="traj_id long, seq int, dwell double", outputMode="Append", timeMode="None")
+def dwell(stream: DataFrame, r: float, silent: float | None = None, late: str = "0 seconds") -> DataFrame:
+    """(traj_id, seq, dwell) once a sample's circle was left or its trip is over.
+
+    A trip is over after a row with seq -1, or, if ``silent`` seconds are given, once the
+    watermark of ``ts`` (as late as ``late``) has passed its last row by so much; then no
+    state stays behind of trips that end without a word.
+    """
+    out = "traj_id long, seq int, dwell double"
+    if silent is None:
+        return stream.groupBy("traj_id").transformWithStateInPandas(_Dwell(r), outputStructType=out, outputMode="Append", timeMode="None")
+    timed = stream.withWatermark("ts", late).groupBy("traj_id")
+    return timed.transformWithStateInPandas(_Dwell(r, int(silent * 1000)), outputStructType=out, outputMode="Append", timeMode="EventTime")
 
 
 def standing_query(stream: DataFrame, queries: DataFrame) -> DataFrame:
@@ -150,7 +175,7 @@ def standing_query(stream: DataFrame, queries: DataFrame) -> DataFrame:
 
     The query set is static and small; the state is one number per place and trajectory.
     """
-    q = F.broadcast(queries.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy")))
+    q = sized(queries.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy")), MOST_PLACES)
     d = weighted(F.col("qx"), F.col("qy"), F.col("x"), F.col("y"), F.col("w"))
     return stream.crossJoin(q).groupBy("query_id", "i", "traj_id").agg(F.min(d).alias("d"))
 
@@ -171,6 +196,27 @@ def run_to_memory(stream: DataFrame, name: str, mode: str = "append", checkpoint
     return query
 
 
+def run_to_end(stream: DataFrame) -> DataFrame:
+    """All that is there, and the whole result after it (complete mode)."""
+    spark = stream.sparkSession
+    path, last = scratch(spark, "stream"), {}
+
+    def keep(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/result-{n}")
+        last["path"] = f"{path}/result-{n}"
+
+    query = stream.writeStream.outputMode("complete").foreachBatch(keep).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.parquet(last["path"]) if last else spark.createDataFrame([], stream.schema)
+
+
+def run_appended(stream: DataFrame) -> DataFrame:
+    """All that is there, and what was appended."""
+    path = scratch(stream.sparkSession, "stream")
+    run_to_files(stream, f"{path}/result", f"{path}/state")
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{path}/result")
+
+
 def run_to_files(stream: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
     """All that is there, appended to Parquet files; a restart goes on from the checkpoint."""
     query = stream.writeStream.format("parquet").option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start(path)

@@ -61,7 +61,13 @@ def udaf_max_weight(spark: SparkSession, d: str) -> DataFrame:
     return weighted(spark, d).groupBy("traj_id").agg(F.round(udfs.max_weight("w"), 6).alias("w"))
 
 
-@query()
+BOX = ("space_", "select -3000::double as low_x, -4000::double as low_y, 3000::double as high_x, 5000::double as high_y")
+
+
+@query(
+    O.ctes(O.WALK_USER, *O.weigh("walk_user"), *O.candidates(0, 4, BOX), ("up", "select level + 1 as level, code * 4 + k as code, traj_id, n_cand as above from held, range(4) g(k)"))
+    + "select traj_id, cast(h.level as integer) as level, cast(sum(n_cand) as bigint) as n from held h left join up using (level, code, traj_id) where (n_cand = 1 or level = 4) and (level = 0 or above > 1) group by all"
+)
 def udtf_dominance_cells(spark: SparkSession, d: str) -> DataFrame:
     """Cells of each trajectory's diagram by a table function over packed trajectories."""
     packed = weighted(spark, d).groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("seq", "x", "y", "w"))).alias("p"))
