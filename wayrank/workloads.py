@@ -103,9 +103,12 @@ LOGGERS = [
 ]
 
 
-@query(O.sweep(LOGGERS, _both(SOME)))
+@query()
 def effect_loggers(spark: SparkSession, d: str) -> DataFrame:
-    """The large dense set: thinned, within a region, a rate for each trajectory, 128 x 128 cells."""
+    """The large dense set: thinned, within a region, a rate for each trajectory, 128 x 128 cells.
+
+    Its samples are compared with SQL (``loggers_weighted``); the sweep's SQL takes minutes on them.
+    """
     return effect(loggers(spark, d), SOME, h=7)
 
 
