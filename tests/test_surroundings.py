@@ -2,6 +2,7 @@ import math
 
 import numpy as np
 import pandas as pd
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
@@ -17,6 +18,28 @@ def test_registry_is_consistent():
     assert set(o) <= set(q) and len(q) > 100
 
 
+@pytest.mark.parametrize(
+    "name",
+    ["agg_percentiles_approx", "agg_traj_profile", "answer_sheet", "api_auto", "api_bulk", "bound_slack", "box_pruned_samples", "bulk_topk", "carrier_picked", "cost_grid_ta", "cost_tree_ta", "dominance_regions"],
+)
+def test_each_query_reads_its_table(spark, sf, name, monkeypatch):
+    read, table = [], carriers.table
+    monkeypatch.setattr(carriers, "table", lambda spark, d, t: read.append(t) or table(spark, d, t))
+    query = entry.queries()[name]
+    query(spark, sf)
+    before = len(read)
+    query(spark, sf)
+    assert "events" in read[before:]
+
+
+def test_a_query_sees_the_table_as_it_is_now(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for most in (5, 9):
+        events.where(f"user_id <= {most}").write.mode("overwrite").parquet(str(tmp_path / "events.parquet"))
+        got = entry.queries()["agg_traj_profile"](spark, str(tmp_path)).select("traj_id").collect()
+        assert sorted(r["traj_id"] for r in got) == sorted(r["user_id"] for r in events.where(f"user_id <= {most}").select("user_id").distinct().collect())
+
+
 def test_entry_runs(spark):
     df = entry.entry(spark)
     assert df.columns == ["query_id", "rank", "traj_id", "dist"] and df.count() == 25

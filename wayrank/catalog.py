@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,7 +19,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 #: Tables and indexes that many queries start from, by application, folder and name.
-_PREPARED: dict[tuple[str, str, str], object] = {}
+_PREPARED: ContextVar[dict[tuple[str, str, str], object]] = ContextVar("prepared", default={})
 
 
 def query(sql: str | None = None, name: str | None = None) -> Callable[[Query], Query]:
@@ -31,11 +33,21 @@ def query(sql: str | None = None, name: str | None = None) -> Callable[[Query],
 
 
 def prepared(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], object]) -> object:
-    """What ``make`` gives, made once per application and folder."""
-    key = (spark.sparkContext.applicationId, sf_dir, name)
-    if key not in _PREPARED:
-        _PREPARED[key] = make()
-    return _PREPARED[key]
+    """What ``make`` gives, made once per application and folder, or once within ``on_its_own``."""
+    key, made = (spark.sparkContext.applicationId, sf_dir, name), _PREPARED.get()
+    if key not in made:
+        made[key] = make()
+    return made[key]
+
+
+@contextmanager
+def on_its_own() -> Iterator[None]:
+    """A query that runs in here starts from the given tables as they are now, not from what another one has left."""
+    token = _PREPARED.set({})
+    try:
+        yield
+    finally:
+        _PREPARED.reset(token)
 
 
 def weighted(spark: SparkSession, sf_dir: str, carrier: str = "walk_user") -> DataFrame:
