@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from wayrank import api
 from wayrank.operators import boundtree, distance, dominance, exact, grid, gridindex, importance, measures, merge, topk_grid, topk_tree
+from wayrank.plans import planner
 from wayrank.session import checkpointed
 
 SAMPLES = "traj_id long, seq int, x double, y double, t double, dwell double, w double"
@@ -270,3 +271,9 @@ def test_costs_follow_the_reported_directions(walks, index):
     mean = lambda df, c: df.agg(F.avg(c)).first()[0]
     assert mean(measures.grid_reads(index, q, grid_ta.costs), "peak_queue") < mean(measures.tree_reads(tree, q, tree_ta.costs), "peak_queue")
     assert mean(grid_ta.costs, "depth") < mean(tree_ta.costs, "depth")
+
+
+def test_exhaustive_answers_sort_no_pairs(spark, walks):
+    """Samples beside places are aggregated by hash: at 36 million samples, sorting all pairs fills the disk."""
+    plan = planner.executed(exact.topk(*walks, 5))
+    assert "SortAggregate" not in plan and "HashAggregate" in plan

@@ -1,6 +1,7 @@
 import math
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -8,6 +9,8 @@ from pyspark.sql import functions as F
 
 from wayrank.operators import importance, resample
 from wayrank.operators.importance import walk
+from wayrank.plans import planner
+from wayrank.sources import carriers
 
 TRIP = [(0, 0, 0.0, 0.0), (1, 30, 0.0, 10.0), (2, 60, 0.0, 40.0), (3, 100, 0.0, 50.0)]
 TURN = [(0, 0.0, 0.0, 0.0), (1, 40.0, 0.0, 20.0), (2, 40.0, 40.0, 100.0), (3, 0.0, 60.0, 140.0)]
@@ -107,3 +110,28 @@ def test_given_importance_refuses_negative_values(spark):
     p = frame(spark, TRIP).withColumn("v", F.lit(-1.0))
     with pytest.raises(Exception, match="negative"):
         importance.given(p, "v").collect()
+
+
+def test_many_trajectories_are_walked_at_once(spark, monkeypatch):
+    """Also those without an id, out of order, and longer than what a task walks together."""
+    rng = np.random.default_rng(11)
+    rows = [(k, i, float(x), float(y), float(7 * i)) for k, n in ((1, 1), (2, 60), (None, 40), (3, 300), (4, 2)) for i, (x, y) in enumerate(np.cumsum(rng.uniform(-30, 30, (n, 2)), axis=0))]
+    df = spark.createDataFrame([rows[i] for i in rng.permutation(len(rows))], "traj_id long, seq int, x double, y double, t double")
+    want = {}
+    for k in {r[0] for r in rows}:
+        x, y, t = (np.array([r[c] for r in rows if r[0] == k]) for c in (2, 3, 4))
+        fwd, bwd = walk(x, y, t, 50.0)[0], walk(x[::-1], y[::-1], -t[::-1], 50.0)[0][::-1]
+        want |= {(k, i): (f, b) for i, (f, b) in enumerate(zip(fwd, bwd, strict=True))}
+    assert {(r["traj_id"], r["seq"]): (r["fwd"], r["bwd"]) for r in importance.stay(df, 50.0).collect()} == want
+    # Batches of few rows, as they come from large tables.
+    ordered = sorted(rows, key=lambda r: (r[0] is None, r[0] or 0))
+    cols = [pa.array([r[c] for r in ordered], t) for c, t in enumerate((pa.int64(), pa.int32(), *[pa.float64()] * 3))] + [pa.array([0] * len(ordered), pa.int32())]
+    table = pa.Table.from_arrays(cols, ["traj_id", "seq", "x", "y", "t", "n"])
+    monkeypatch.setattr(importance, "TOGETHER", 50)
+    got = [r for b in importance._walks(iter(table.to_batches(max_chunksize=17)), 50.0) for r in b.to_pylist()]
+    assert len(got) == len(rows) and {(r["traj_id"], r["seq"]): (r["fwd"], r["bwd"]) for r in got} == want
+
+
+def test_weighing_starts_no_task_group_per_trajectory(spark, sf):
+    plan = planner.executed(importance.stay(carriers.walk_user(spark, sf), 50.0))
+    assert "FlatMapGroups" not in plan and "MapInArrow" in plan and planner.exchanges(importance.stay(carriers.walk_user(spark, sf), 50.0)) == 1

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from wayrank.operators.distance import exp_similarity, to_places, to_query
+from wayrank.operators.distance import exp_similarity, nearest, to_query
 from wayrank.operators.importance import unit
 
 
@@ -21,7 +21,7 @@ def topk(wpoints: DataFrame, queries: DataFrame, k: int, measure: str = "weighte
     (query_id, rank, traj_id, similarity) by ``expsim``. Fewer than k trajectories are all returned."""
     if measure == "plain":
         wpoints = unit(wpoints)
-    places = to_places(wpoints, queries)
+    places = nearest(wpoints, queries)
     if measure == "expsim":
         return ranked(exp_similarity(places, scale), k, "similarity", ascending=False)
     return ranked(to_query(places), k)

@@ -1,19 +1,21 @@
 """Importance of samples: stays within a circle, and scores made of them.
 
-``stay`` walks each trajectory as arrays: for growing offsets all samples are compared
-at once with the sample so far ahead, until each has left its circle. A trajectory is
-one task's group; one that is longer than ``chunk`` is dealt out in chunks with a halo,
-and the few samples that do not leave their circle within it are resolved by a join.
+``stay`` walks many trajectories at once as arrays: for growing offsets all samples are
+compared at once with the sample so far ahead, until each has left its circle. A
+trajectory longer than ``chunk`` is dealt out in chunks with a halo, and the few samples
+that do not leave their circle within it are resolved by a join.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -21,17 +23,24 @@ from wayrank.functions.geo import dist2, exit_fraction
 from wayrank.session import checkpointed
 
 
-def walk(x: np.ndarray, y: np.ndarray, t: np.ndarray, r: float) -> tuple[np.ndarray, np.ndarray]:
-    """Forward stays, and whether the walk ended before the circle was left.
+#: Samples of whole trajectories that a task walks together, at least.
+TOGETHER = 32_768
+
+
+def walk_many(new: np.ndarray, x: np.ndarray, y: np.ndarray, t: np.ndarray, r: float) -> tuple[np.ndarray, np.ndarray]:
+    """Forward stays, and whether the walk ended before the circle was left; ``new`` marks each trajectory's first sample.
 
     A sample at distance r or more is outside. The time on the crossing segment counts
     in proportion to its inner part.
     """
     n = len(x)
+    first = np.flatnonzero(new)
+    end = np.repeat(np.r_[first[1:], n] - 1, np.diff(np.r_[first, n])) if n else np.zeros(0, np.int64)
     stay, open_ = np.zeros(n), np.ones(n, bool)
-    who = np.arange(n)
-    for ahead in range(1, n):
-        who = who[who + ahead < n]
+    who, ahead = np.arange(n), 0
+    while True:
+        ahead += 1
+        who = who[who + ahead <= end[who]]
         if not len(who):
             break
         j = who + ahead
@@ -45,10 +54,15 @@ def walk(x: np.ndarray, y: np.ndarray, t: np.ndarray, r: float) -> tuple[np.ndar
             stay[i] = (t[p] - t[i]) + share * (t[o] - t[p])
             open_[i] = False
         who = who[~out]
-    stay[open_] = t[-1] - t[open_] if n else 0.0
+    stay[open_] = t[end[open_]] - t[open_]
     return stay, open_
 
 
+def walk(x: np.ndarray, y: np.ndarray, t: np.ndarray, r: float) -> tuple[np.ndarray, np.ndarray]:
+    """The same of one trajectory."""
+    return walk_many(np.arange(len(x)) == 0, x, y, t, r)
+
+
 def _both(frame: pd.DataFrame, r: float) -> tuple[np.ndarray, ...]:
     x, y, t = (frame[c].to_numpy(float) for c in "xyt")
     fwd, f_open = walk(x, y, t, r)
@@ -56,19 +70,45 @@ def _both(frame: pd.DataFrame, r: float) -> tuple[np.ndarray, ...]:
     return fwd, f_open, bwd, b_open
 
 
+def _walks(batches: Iterator[pa.RecordBatch], r: float) -> Iterator[pa.RecordBatch]:
+    """Rows (traj_id, seq, x, y, t, n) of whole trajectories of n samples, one behind the other, with their stays."""
+
+    def stays(rows: pa.Table) -> pa.RecordBatch:
+        ids = rows["traj_id"].fill_null(0).to_numpy(), rows["traj_id"].is_null().to_numpy()
+        new = np.r_[True, (ids[0][1:] != ids[0][:-1]) | (ids[1][1:] != ids[1][:-1])]
+        rows = rows.take(np.lexsort((rows["seq"].to_numpy(), np.cumsum(new))))  # places of groups stay
+        x, y, t = (rows[c].to_numpy().astype(float) for c in "xyt")
+        fwd, _ = walk_many(new, x, y, t, r)
+        bwd, _ = walk_many(np.r_[new[1:], True][::-1], x[::-1], y[::-1], -t[::-1], r)
+        return rows.drop_columns("n").append_column("fwd", pa.array(fwd)).append_column("bwd", pa.array(bwd[::-1])).combine_chunks()
+
+    held, count = [], 0
+    for batch in batches:
+        held.append(batch)
+        count += batch.num_rows
+        if count < TOGETHER:
+            continue
+        rows = pa.Table.from_batches(held)
+        last = rows["traj_id"][count - 1]
+        same = pc.equal(rows["traj_id"], last) if last.is_valid else rows["traj_id"].is_null()
+        cut = count - pc.sum(same).as_py()  # the last trajectory may go on
+        if cut:
+            yield from stays(rows.slice(0, cut)).to_batches()
+            held, count = rows.slice(cut).to_batches(), count - cut
+    if count:
+        yield from stays(pa.Table.from_batches(held)).to_batches()
+
+
 def stay(points: DataFrame, r: float, chunk: int = 100_000, halo: int = 10_000) -> DataFrame:
     """``points`` (traj_id, seq without gaps, x, y, t) with the columns fwd and bwd."""
     slim = points.select("traj_id", "seq", "x", "y", "t")
     longest = slim.agg(F.max("seq")).first()[0]
     schema = "traj_id long, seq int, x double, y double, t double, fwd double, bwd double"
     if longest is None or longest < chunk:
-
-        def whole(frame: pd.DataFrame) -> pd.DataFrame:
-            frame = frame.sort_values("seq")
-            fwd, _, bwd, _ = _both(frame, r)
-            return frame.assign(fwd=fwd, bwd=bwd)
-
-        return slim.groupBy("traj_id").applyInPandas(whole, schema)
+        # The window brings a trajectory's rows together, without a shuffle if they are so already.
+        n = F.count(F.lit(1)).over(Window.partitionBy("traj_id")).cast("int").alias("n")
+        typed = slim.select(F.col("traj_id").cast("long"), F.col("seq").cast("int"), *[F.col(c).cast("double") for c in "xyt"])
+        return typed.select("*", n).mapInArrow(lambda batches: _walks(batches, r), schema)
     ends = slim.groupBy("traj_id").agg(F.max("seq").alias("stop"))
     own, at = F.floor(F.col("seq") / chunk).cast("int"), F.col("seq") % chunk
     to = F.array(own, F.when((at < halo) & (own > 0), own - 1).otherwise(own), F.when(at >= chunk - halo, own + 1).otherwise(own))

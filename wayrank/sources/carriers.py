@@ -24,10 +24,11 @@ def micros(ts: str) -> Column:
 
 
 def _walk(df: DataFrame, traj: str, order: list[str], dx: Column, dy: Column, x_scale: float, y_scale: float, t: Column) -> DataFrame:
-    w = Window.partitionBy(traj).orderBy(*order)
+    # Named and dealt out as given, so that nothing derived is shuffled and what follows by traj_id needs no other shuffle.
+    df, w = df.withColumnRenamed(traj, "traj_id").repartition("traj_id"), Window.partitionBy("traj_id").orderBy(*order)
     so_far = w.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return df.select(
-        F.col(traj).alias("traj_id"),
+        "traj_id",
         (F.row_number().over(w) - 1).alias("seq"),
         (F.sum(dx).over(so_far).cast("double") / F.lit(x_scale)).alias("x"),
         (F.sum(dy).over(so_far).cast("double") / F.lit(y_scale)).alias("y"),
@@ -69,9 +70,9 @@ def visit_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def spot_user(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Skewed: y is spread like an exponential."""
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    ev = table(spark, sf_dir, "events")
-    return ev.select(F.col("user_id").alias("traj_id"), (F.row_number().over(w) - 1).alias("seq"), (_key() * 50).cast("double").alias("x"), (F.col("value") * 10.0).alias("y"), (micros("ts") / F.lit(1e6) / F.lit(120.0)).alias("t"))
+    w = Window.partitionBy("traj_id").orderBy("ts", "event_id")
+    ev = table(spark, sf_dir, "events").withColumnRenamed("user_id", "traj_id")
+    return ev.select("traj_id", (F.row_number().over(w) - 1).alias("seq"), (_key() * 50).cast("double").alias("x"), (F.col("value") * 10.0).alias("y"), (micros("ts") / F.lit(1e6) / F.lit(120.0)).alias("t"))
 
 
 def geo_fixes(spark: SparkSession, sf_dir: str) -> DataFrame:
