@@ -243,3 +243,21 @@ def test_picked_trajectories(spark, walks):
     assert merge.sizes_of(many.select(F.lit(0).alias("query_id"), F.col("traj_id").alias("i"))).first()["m"] == 90
     near = distance.to_places(many, walks[1])
     assert near.count() == 90 * walks[1].count()
+
+
+def test_leaves_of_the_places_only(walks):
+    """The index over linear-quadtree leaves that places lie in is that part of the whole one, whose size is counted without it."""
+    wp, q = walks
+    space = grid.space_of(wp, 500.0)
+    cells = checkpointed(grid.linear_quadtree(wp, space, 40, 5))
+    at = checkpointed(gridindex.leaf_of(q, cells, space, 5))
+    whole = checkpointed(gridindex.over_leaves(wp, space, cells, 5))
+
+    def rows(df):
+        return sorted((r["traj_id"], r["cell"], round(r["lb"], 9), sorted(c["seq"] for c in r["cand"])) for r in df.collect())
+
+    want = rows(whole.join(at.select("cell").distinct(), "cell", "left_semi"))
+    nodes = checkpointed(gridindex.descend(wp, space, 5))
+    assert rows(gridindex.over_leaves(wp, space, cells, 5, at)) == want == rows(gridindex.over_leaves(wp, space, cells, 5, at, nodes))
+    assert len(want) < whole.count() == whole.select("traj_id", "cell").distinct().count()
+    assert tuple(gridindex.sizes_over(nodes, cells).first()) == (whole.count(), whole.select("cell").distinct().count())

@@ -404,8 +404,8 @@ def lqt_grid_ta_topk(spark: SparkSession, d: str) -> DataFrame:
     wp, q = weighted(spark, d, "spot_user"), places(spark, d, "spot_user")
     space = grid.space_of(wp, 500.0)
     cells = checkpointed(grid.linear_quadtree(wp, space, 256, 6))
-    lookup = checkpointed(gridindex.over_leaves(wp, space, cells, 6))
     at = checkpointed(gridindex.leaf_of(q, cells, space, 6))
+    lookup = checkpointed(gridindex.over_leaves(wp, space, cells, 6, at))
     return _topk(topk_grid.search_lists(gridindex.ordered(lookup), lookup, at, 5, "ta", first=40).answers)
 
 

@@ -290,26 +290,51 @@ def prefix_list(leaves: DataFrame, places: DataFrame, space: Space, h: int) -> D
     return ordered(rows.withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("cell"), h, space))))
 
 
-def over_leaves(wpoints: DataFrame, space: Space, cells: DataFrame, max_level: int) -> DataFrame:
+def over_leaves(wpoints: DataFrame, space: Space, cells: DataFrame, max_level: int, places: DataFrame | None = None, nodes: DataFrame | None = None) -> DataFrame:
     """The lookup index over linear-quadtree leaves (level, code): each leaf is a cell.
 
     A trajectory's candidates in a leaf are those of its node that contains the leaf, or
     of its nodes within the leaf together. The leaf table is small and broadcast-checked
-    by Spark; joins are equi-joins on prefixes.
+    by Spark; joins are equi-joins on prefixes. With ``places`` (cell, as ``leaf_of``
+    names it) only their leaves are indexed, and descents go nowhere else; ``nodes`` are
+    the descents' leaves, if they have been made.
     """
-    nodes = descend(wpoints, space, max_level)
+    if places is not None:
+        cells = cells.withColumn("cell", leaf_name(F.col("level"), F.col("code"))).join(places.select("cell").distinct(), "cell", "left_semi")
+    if nodes is None:
+        below = F.sequence(F.expr(f"shiftleft(code, 2 * ({max_level} - level))"), F.expr(f"shiftleft(code + 1, 2 * ({max_level} - level)) - 1"))
+        nodes = descend(wpoints, space, max_level, None if places is None else cells.select(F.explode(below).alias("cell")))
+    above = nodes.join(containing(cells), ["level", "code"]).select("traj_id", "c_level", "c_code", "cand")
     c = cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"))
-    # A node with level <= leaf level contains it: the leaf's prefixes meet it.
-    down = c.select("c_level", "c_code", F.explode(F.expr("sequence(0, c_level)")).alias("level")).withColumn("code", F.expr("shiftright(c_code, 2 * (c_level - level))"))
-    above = nodes.join(down, ["level", "code"]).select("traj_id", "c_level", "c_code", "cand")
-    # A node below the leaf: the node's proper prefixes meet the leaf.
-    up = nodes.where("level > 0").select("traj_id", "cand", F.col("code").alias("n_code"), F.col("level").alias("n_level"), F.explode(F.expr("sequence(0, level - 1)")).alias("c_level")).withColumn("c_code", F.expr("shiftright(n_code, 2 * (n_level - c_level))"))
-    below = up.join(c, ["c_level", "c_code"]).select("traj_id", "c_level", "c_code", "cand")
-    both = above.unionByName(below).groupBy("traj_id", "c_level", "c_code").agg(F.array_distinct(F.flatten(F.collect_list("cand"))).alias("cand"))
-    named = both.withColumn("cell", leaf_name(F.col("c_level"), F.col("c_code")))
+    below = ancestors(nodes.select("traj_id", "level", "code", "cand")).join(c, ["c_level", "c_code"])
+    # A trajectory has one node around a leaf, or some within it.
+    joined = below.groupBy("traj_id", "c_level", "c_code").agg(F.array_distinct(F.flatten(F.collect_list("cand"))).alias("cand"))
+    named = above.unionByName(joined).withColumn("cell", leaf_name(F.col("c_level"), F.col("c_code")))
     return named.withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("c_code"), F.col("c_level"), space))).select("traj_id", "cell", "cand", "lb")
 
 
+def containing(cells: DataFrame) -> DataFrame:
+    """(c_level, c_code, level, code): the nodes that contain each linear-quadtree leaf, itself included."""
+    c = cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"))
+    return c.select("c_level", "c_code", F.explode(F.expr("sequence(0, c_level)")).alias("level")).withColumn("code", F.expr("shiftright(c_code, 2 * (c_level - level))"))
+
+
+def ancestors(nodes: DataFrame) -> DataFrame:
+    """Nodes (level, code, ...) with each of their proper prefixes (c_level, c_code)."""
+    up = nodes.where("level > 0").select("*", F.explode(F.expr("sequence(0, level - 1)")).alias("c_level"))
+    return up.withColumn("c_code", F.expr("shiftright(code, 2 * (level - c_level))")).drop("level", "code")
+
+
+def sizes_over(nodes: DataFrame, cells: DataFrame) -> DataFrame:
+    """One row (entries, cells) of the whole lookup index over linear-quadtree leaves, counted
+    on the descents' leaves: an entry is written for every trajectory and leaf, which is not needed to count it."""
+    c = cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"))
+    around = nodes.groupBy("level", "code").agg(F.count(F.lit(1)).alias("n")).join(containing(cells), ["level", "code"]).select("c_level", "c_code", "n")
+    within = ancestors(nodes.select("traj_id", "level", "code")).join(c, ["c_level", "c_code"]).distinct().groupBy("c_level", "c_code").agg(F.count(F.lit(1)).alias("n"))
+    by_cell = around.unionByName(within).groupBy("c_level", "c_code").agg(F.sum("n").alias("n"))
+    return by_cell.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("entries"), F.count(F.lit(1)).alias("cells"))
+
+
 def leaf_name(level: Column, code: Column) -> Column:
     """One number for a node: its code behind a leading 1."""
     return F.pow(F.lit(4.0), level).cast("bigint") + code
