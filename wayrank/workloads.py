@@ -318,14 +318,17 @@ def _cells_searched(spark: SparkSession, d: str, carrier: str, h: int = 6, capac
     wp, q = weighted(spark, d, carrier), places(spark, d, carrier)
     space = grid.space_of(wp, 500.0)
     leaves = checkpointed(grid.linear_quadtree(wp, space, capacity, h))
-    over = checkpointed(gridindex.over_leaves(wp, space, leaves, h))
-    even = gridindex.build(wp, space, h).lookup
+    # One descent of all trajectories through all cells: both indexes are counted on it, lists are made of what is searched.
+    nodes = checkpointed(gridindex.descend(wp, space, h))
+    even = leaves.sparkSession.range(1 << (2 * h)).select(F.lit(h).alias("level"), F.col("id").alias("code"))
     out = None
-    for name, lookup, at in (("quadtree", over, gridindex.leaf_of(q, leaves, space, h)), ("uniform", even, gridindex.GridIndex(space, h, even, even).located(q))):
-        lists, at = checkpointed(gridindex.ordered(lookup, wide=True)), checkpointed(at)
+    for name, cells in (("quadtree", leaves), ("uniform", even)):
+        at = checkpointed(gridindex.leaf_of(q, cells, space, h))
+        lookup = checkpointed(gridindex.over_leaves(wp, space, cells, h, at, nodes))
+        lists = checkpointed(gridindex.ordered(lookup))
         costs = checkpointed(topk_grid.search_lists(lists, lookup, at, 5).costs)
         read = measures.list_reads(lists, at, costs).agg(F.round(F.avg("entries"), 3).alias("entries_read"))
-        one = lists.agg(F.count(F.lit(1)).alias("entries"), F.countDistinct("cell").alias("cells")).crossJoin(read).crossJoin(costs.agg(F.round(F.avg("depth"), 3).alias("depth")))  # one row each
+        one = gridindex.sizes_over(nodes, cells).crossJoin(read).crossJoin(costs.agg(F.round(F.avg("depth"), 3).alias("depth")))  # one row each
         one = one.select(F.lit(carrier).alias("carrier"), F.lit(name).alias("grid"), "*")
         out = one if out is None else out.unionByName(one)
     return out
