@@ -755,6 +755,19 @@ def brute_kept(rows_):
     return [(len({row for row in g if (row[0] is None, row[0] or 0) == least}), least[1] if not least[0] else None, g) for g in groups.values() for least in [min((row[0] is None, row[0] or 0) for row in g)]]
 
 
+def test_near_copies_come_through_simhash_and_its_trees(spark, real, monkeypatch):
+    """Without bands the trees still bring together what they can: a few words of many changed."""
+    words = [f"w{i}" for i in range(3000)]
+    near = [*words[:1500], "new", *words[1501:]]
+    made = spark.createDataFrame([(10**6 + i, " ".join(t), None, None, None) for i, t in enumerate((words, near, words[::-1]))], DOCS)
+    docs = real.limit(200).unionByName(made)
+    linked, links = [], simhash.links
+    monkeypatch.setattr(simhash, "links", lambda *a, **k: linked.append(1) or links(*a, **k))
+    monkeypatch.setattr(shingles, "bands_of", lambda *a: np.zeros(0, np.int64))
+    kept = {r["doc_id"] for r in corpus_pipeline.near_copies(spark, docs, "").collect()}
+    assert linked and 10**6 in kept and 10**6 + 1 not in kept and 10**6 + 2 in kept
+
+
 def test_one_row_of_each_group_stays_whatever_the_ids(spark):
     rng = np.random.default_rng(5)
     word = [f"w{i}" for i in range(60)]

@@ -35,6 +35,15 @@ from wayrank.session import sized
 SIGN = 1 << 63
 
 
+def of_hashes(h: np.ndarray) -> int:
+    """The bits that are 1 in over half the hashes; 0 without any."""
+    n, ones = len(h), np.zeros(64, np.int64)
+    for i in range(0, n, 65536):
+        bits = np.unpackbits(h[i : i + 65536].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        ones += bits.sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
+
+
 def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     """SimHash of the word shingles of a text, A-Z lower-cased; 0 without words."""
     parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
@@ -46,11 +55,7 @@ def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     stops = (ends[min(words, len(parts)) - 1 :] - 1).tolist()
     digest = xxhash.xxh64_intdigest
     h = np.fromiter((digest(joined[i:j], seed) for i, j in zip(starts, stops, strict=True)), np.uint64, n)
-    ones = np.zeros(64, np.int64)
-    for i in range(0, n, 65536):
-        bits = np.unpackbits(h[i : i + 65536].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        ones += bits.sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
+    return of_hashes(h)
 
 
 def fingerprint_column(text: Column, words: int = 4, seed: int = 42) -> Column:
