@@ -261,3 +261,76 @@ def test_leaves_of_the_places_only(walks):
     assert rows(gridindex.over_leaves(wp, space, cells, 5, at)) == want == rows(gridindex.over_leaves(wp, space, cells, 5, at, nodes))
     assert len(want) < whole.count() == whole.select("traj_id", "cell").distinct().count()
     assert tuple(gridindex.sizes_over(nodes, cells).first()) == (whole.count(), whole.select("cell").distinct().count())
+
+
+def test_descent_to_asked_cells_compares_few_pairs(monkeypatch):
+    rng = np.random.default_rng(8)
+    x, y = np.cumsum(rng.uniform(-3, 3, 600)), np.cumsum(rng.uniform(-3, 3, 600))
+    w, space, cells = rng.uniform(0.1, 1, 600), grid.Space(x.min() - 1, y.min() - 1, x.max() + 1, y.max() + 1), np.array([3, 40, 41, 700])
+    beaten, pairs = dominance._beaten, []
+
+    def counted(a, *more):
+        pairs.append(len(a))
+        return beaten(a, *more)
+
+    def by_cell(got):
+        ends = np.cumsum(got.count)
+        at = [(int(lev), int(c), frozenset(got.who[e - n : e].tolist())) for lev, c, n, e in zip(got.level, got.code, got.count, ends, strict=True)]
+        return {c: who for c in cells.tolist() for lev, code, who in at if c >> (2 * (5 - lev)) == code}
+
+    args = (np.zeros(600, int), np.arange(600), x, y, w, space, 5)
+    whole = by_cell(gridindex.descend_many(*args))
+    monkeypatch.setattr(dominance, "_beaten", counted)
+    assert by_cell(gridindex.descend_many(*args, cells)) == whole
+    assert sum(pairs) < 20_000
+
+
+def test_lookups_of_tasks_equal_leaves_joined_with_cells(spark, walks):
+    wp, q = walks
+    space = grid.space_of(wp, 500.0)
+    dead = wp.where("traj_id = 3").withColumn("traj_id", F.lit(999).cast("long")).withColumn("w", F.lit(0.0))
+    wp, cells = wp.unionByName(dead), checkpointed(grid.located(q, space, 5).select("cell"))
+
+    def rows(df):
+        return {(r["traj_id"], r["cell"]): (round(r["lb"], 9), frozenset(p["seq"] for p in r["cand"])) for r in df.collect()}
+
+    want = rows(gridindex.candidates(gridindex.descend(wp, space, 5), space, 5, cells))
+    assert rows(gridindex.lookups(wp, space, 5, cells)) == want
+    assert rows(gridindex.lookups(wp, space, 5, cells, longest=20)) == want
+    assert want[999, cells.first()["cell"]][0] == math.inf
+
+
+def test_both_schemes_read_the_same_pages(spark, walks, monkeypatch):
+    wp, q = walks
+    space = grid.space_of(wp, 500.0)
+    index, tree = gridindex.build(wp, space, 5, grid.located(q, space, 5).select("cell")), boundtree.build(wp)
+    one = lambda found: sorted(found.answers.collect()) + sorted(found.costs.collect())
+    want = {m: (one(topk_grid.search(index, q, 4, m)), one(topk_tree.search(tree, wp, q, 4, m, index=index))) for m in ("ta", "fa")}
+    pages, page_of = [], topk_grid.page_of
+    monkeypatch.setattr(topk_grid, "page_of", lambda *a: pages.append(1) or page_of(*a))
+    lists = topk_grid.search_all(index, q, 4, first=100_000)
+    assert len(pages) == 1
+    samples = topk_tree.search_all(tree, wp, q, 4, index=index, first=3)
+    assert {m: (one(lists[m]), one(samples[m])) for m in lists} == want
+
+
+def test_pages_of_the_tree_may_be_guessed_too_short(spark, walks):
+    wp, q = walks
+    tree = boundtree.build(wp)
+    n = tree.points.count()
+    for some in (25, 20_000):
+        limits = checkpointed(boundtree.Guess(tree, n, some).limits(q, 40))
+        got = boundtree.within(tree, limits).groupBy("query_id", "i").agg(F.count(F.lit(1)).alias("n"))
+        d = distance.weighted(F.col("qx"), F.col("qy"), F.col("x"), F.col("y"), F.col("w"))
+        want = tree.points.crossJoin(F.broadcast(limits)).where(d <= F.col("limit")).groupBy("query_id", "i").agg(F.count(F.lit(1)).alias("n"))
+        assert sorted(got.collect()) == sorted(want.collect())
+    assert {r["n"] for r in got.collect()} == {40}  # all samples are at hand
+
+
+def test_length_of_trajectories_is_told_without_their_order(spark, sf, monkeypatch):
+    from wayrank.operators import importance
+
+    plans, first = [], type(spark.range(1)).first
+    monkeypatch.setattr(type(spark.range(1)), "first", lambda df: plans.append(df._jdf.queryExecution().optimizedPlan().toString()) or first(df))
+    importance.stay(carriers.walk_user(spark, sf), 50.0)
+    assert len(plans) == 1 and "Window" not in plans[0]

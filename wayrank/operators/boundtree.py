@@ -8,8 +8,11 @@ An entry's bound is the distance to its rectangle over its largest importance.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -33,6 +36,8 @@ class BoundTree:
 ROUNDING = 1e-12
 #: Vertical slices at most: beyond it slices hold more, and are sorted in runs all the same.
 MOST_SLICES = 4096
+#: Samples by which the reach of a page is guessed.
+SOME = 20_000
 
 
 def slice_of(value: Column, cuts: list[float]) -> Column:
@@ -136,6 +141,49 @@ def nn_stream(tree: BoundTree, queries: DataFrame, upto: int) -> DataFrame:
     return first(near).select("query_id", "i", "rank", "id", "val", "seq", "dwell")
 
 
+class Guess:
+    """How far the nearest samples of a place may reach, told by some samples of the tree.
+
+    A page may hold more or fewer samples than asked for: it is whole up to its limit
+    whatever the limit is, so a guess costs time at most.
+    """
+
+    def __init__(self, tree: BoundTree, n: int, some: int = SOME) -> None:
+        """``n`` samples in all; about ``some`` of them, picked by a hash, come to the driver."""
+        every = max(1, n // some)
+        picked = tree.points.where(F.pmod(F.xxhash64("traj_id", "seq"), F.lit(every)) == 0) if every > 1 else tree.points
+        got = picked.select("x", "y", "w").limit(4 * some).toArrow()
+        self.x, self.y, self.w = (got.column(c).to_numpy() for c in ("x", "y", "w"))
+        self.n = n
+
+    def limits(self, queries: DataFrame, upto: int) -> DataFrame:
+        """(query_id, i, qx, qy, limit), with about ``upto`` samples or more within the limit; infinite if all are asked for."""
+        places = queries.select("query_id", "i", F.col("x").alias("qx"), F.col("y").alias("qy"))
+        share, few = len(self.x) / self.n, len(self.x)
+        # All of a small tree is at hand; of a part, a few more, for what chance may do.
+        at = upto if few >= self.n else int(upto * share + 2 * (upto * share) ** 0.5 + 2)
+        if upto >= self.n or at >= few:
+            return places.withColumn("limit", F.lit(float("inf")))
+        x, y, w = self.x, self.y, self.w
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                qx, qy = (batch.column(c).to_numpy() for c in ("qx", "qy"))
+                limit = [np.partition(np.sqrt((a - x) ** 2 + (b - y) ** 2) / w, at - 1)[at - 1] for a, b in zip(qx, qy, strict=True)]
+                yield batch.append_column("limit", pa.array(limit, pa.float64()))
+
+        fields = ", ".join(f"{n} {t}" for n, t in places.dtypes)
+        return places.mapInArrow(run, f"{fields}, limit double")
+
+
+def within(tree: BoundTree, places: DataFrame) -> DataFrame:
+    """(query_id, i, id, seq, val): all samples within the limit of each place (query_id, i, qx, qy, limit),
+    from the nodes whose bounds are within it."""
+    leaves = _expand(tree, checkpointed(places), lambda df: df.where(F.col("lb") <= F.col("limit") * (1 + ROUNDING)))
+    d = weighted(F.col("qx"), F.col("qy"), F.col("x"), F.col("y"), F.col("w"))
+    return leaves.join(tree.points, "leaf_id").withColumn("val", d).where("val <= limit").select("query_id", "i", F.col("traj_id").alias("id"), "seq", "val")
+
+
 def opened(tree: BoundTree, places_at: DataFrame) -> DataFrame:
     """(query_id, i, lb, n_children) of the nodes that each place (query_id, i, x, y, d) has opened when it
     was given a sample at distance d: the root and all whose bound is at most d (a sample at the corner of

@@ -117,6 +117,24 @@ def box_prune(node: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rec
     return near / w <= np.repeat(least, np.diff(np.r_[first, len(node)])) * (1 + SLACK)
 
 
+def rival_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray) -> np.ndarray:
+    """Keep what may be nearest by boxes and by one rival, the best one of the node. Rows are sorted by node.
+
+    What it leaves to deeper nodes costs them less than all pairs would cost in a large one.
+    """
+    near, far = _min_max(x, y, rects)
+    far = far / w
+    first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
+    count = np.diff(np.r_[first, len(node)])
+    least = np.repeat(np.minimum.reduceat(far, first), count)
+    rows = np.flatnonzero(far == least)
+    rival = np.repeat(rows[np.searchsorted(rows, first)], count)
+    keep = near / w <= least * (1 + SLACK)
+    a = np.flatnonzero(keep & (rival != np.arange(len(node))))
+    keep[a[_beaten(a, rival[a], seq, x, y, w, rects[a])]] = False
+    return keep
+
+
 def disc_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray, most: int = 256, complete: bool = True, pairs: int = 300_000) -> np.ndarray:
     """Keep what no rival in the same node beats all over its rectangle. Rows are sorted by node.
 
@@ -137,7 +155,7 @@ def disc_prune(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray,
 def _all_pairs(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, rects: np.ndarray, most: int, complete: bool, pairs: int) -> np.ndarray:
     n = len(node)
     _, far = _min_max(x, y, rects)
-    order = np.lexsort((far / w, node))
+    order = np.lexsort((seq, far / w, node))
     node, seq, x, y, w, rects = node[order], seq[order], x[order], y[order], w[order], rects[order]
     first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
     count = np.diff(np.r_[first, n])
@@ -152,7 +170,8 @@ def _all_pairs(node: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray,
             rows, many = who[parts == k], block[parts == k]
             a = np.repeat(rows, many)
             b = start[a] + offset + np.arange(len(a)) - np.repeat(np.cumsum(many) - many, many)
-            a, b = a[a != b], b[a != b]
+            # What beats a row everywhere is nearer at the farthest point too, so it comes before it.
+            a, b = a[b < a], b[b < a]
             alive[a[_beaten(a, b, seq, x, y, w, rects[a])]] = False
         offset += most
         if not complete:
@@ -166,13 +185,21 @@ def _beaten(a: np.ndarray, b: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.
     """Whether b beats a all over a's rectangle; of samples alike in place and importance the first one wins."""
     wa, wb = w[a], w[b]
     gap = wb * wb - wa * wa
-    same, together = gap == 0, (x[a] == x[b]) & (y[a] == y[b])
+    same = gap == 0
     safe = np.where(same, 1.0, gap)
-    cx, cy = (wb * wb * x[a] - wa * wa * x[b]) / safe, (wb * wb * y[a] - wa * wa * y[b]) / safe
-    rad = wa * wb * np.hypot(x[a] - x[b], y[a] - y[b]) / np.abs(safe)
-    near, far = _min_max(cx, cy, r)
-    lx, ly = 2 * (x[b] - x[a]), 2 * (y[b] - y[a])
-    c = x[b] ** 2 + y[b] ** 2 - x[a] ** 2 - y[a] ** 2
-    least = np.minimum(lx * r[:, 0], lx * r[:, 2]) + np.minimum(ly * r[:, 1], ly * r[:, 3])
-    beaten = np.where(same, least > c + SLACK * np.abs(c), np.where(gap > 0, near > rad * (1 + SLACK), far < rad * (1 - SLACK)))
+    xa, ya, xb, yb, (x0, y0, x1, y1) = x[a], y[a], x[b], y[b], r.T
+    cx, cy = (wb * wb * xa - wa * wa * xb) / safe, (wb * wb * ya - wa * wa * yb) / safe
+    rad = wa * wb / safe
+    rad = rad * rad * ((xa - xb) ** 2 + (ya - yb) ** 2)
+    # Squares are compared: the nearest point with an outer disc, the farthest one with an inner.
+    left, right, below, above = x0 - cx, cx - x1, y0 - cy, cy - y1
+    near = np.maximum(np.maximum(left, right), 0) ** 2 + np.maximum(np.maximum(below, above), 0) ** 2
+    far = np.minimum(left, right) ** 2 + np.minimum(below, above) ** 2
+    beaten = np.where(gap > 0, near > rad * (1 + SLACK) ** 2, far < rad * (1 - SLACK) ** 2)
+    together = (xa == xb) & (ya == yb)
+    if same.any():
+        lx, ly = 2 * (xb - xa), 2 * (yb - ya)
+        c = xb**2 + yb**2 - xa**2 - ya**2
+        least = np.minimum(lx * x0, lx * x1) + np.minimum(ly * y0, ly * y1)
+        beaten = np.where(same, least > c + SLACK * np.abs(c), beaten)
     return np.where(together, (gap > 0) | (same & (seq[b] < seq[a])), beaten)

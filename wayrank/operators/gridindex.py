@@ -12,7 +12,7 @@ layout, for the nodes themselves: a cell's list is then that of its prefixes tog
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from wayrank.functions.geo import dist, rect_mindist
 from wayrank.operators.distance import MOST_PLACES
-from wayrank.operators.dominance import box_prune, disc_prune
+from wayrank.operators.dominance import box_prune, disc_prune, rival_prune
 from wayrank.operators.grid import Space, located, rect_of, rects_of
 from wayrank.operators.ranks import rank_by_range
 from wayrank.session import checkpointed
@@ -52,7 +52,8 @@ class Leaves:
 def descend_many(group: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, space: Space, h: int, cells: np.ndarray | None = None) -> Leaves:
     """Leaves of several trajectories (groups, ascending), all nodes of a level at once.
 
-    With ``cells`` (of level h) only nodes that such a cell lies in are opened.
+    With ``cells`` (of level h) only nodes that such a cell lies in are opened. Few of them are
+    leaves, so what is above the cells only meets its best rival; all cells are pruned in full.
     """
     live = np.flatnonzero(w > 0)
     groups, node = np.unique(group[live], return_inverse=True)
@@ -67,10 +68,11 @@ def descend_many(group: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarra
         if not len(node):
             break
         rects = rects_of(codes, level, space)[node]
-        keep = box_prune(node, x[who], y[who], w[who], rects)
+        keep = box_prune(node, x[who], y[who], w[who], rects) if cells is None else rival_prune(node, seq[who], x[who], y[who], w[who], rects)
         node, who, rects = node[keep], who[keep], rects[keep]
-        keep = disc_prune(node, seq[who], x[who], y[who], w[who], rects, complete=level == h)
-        node, who = node[keep], who[keep]
+        if cells is None or level == h:
+            keep = disc_prune(node, seq[who], x[who], y[who], w[who], rects, complete=level == h)
+            node, who = node[keep], who[keep]
         first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
         count = np.diff(np.r_[first, len(node)])
         done = (count == 1) | (level == h)
@@ -107,41 +109,18 @@ def descend(wpoints: DataFrame, space: Space, h: int, only_cells: DataFrame | No
     samples is dealt out in parts; what its parts hold in a cell is joined and pruned once
     more, so its leaves are cells of level h.
     """
-    cells = None
-    if only_cells is not None:
-        rows = only_cells.select("cell").distinct().limit(MOST_CELLS + 1).collect()
-        cells = np.unique(np.array([r["cell"] for r in rows], np.int64)) if len(rows) <= MOST_CELLS else None
+    cells = None if only_cells is None else named_cells(only_cells)
     deal = wpoints.select("traj_id", "seq", "x", "y", "w", F.floor(F.col("seq") / longest).cast("int").alias("part"))
     schema = f"traj_id long, part int, level int, code long, cand {CAND}"
 
     def leaves_of(ids: np.ndarray, part: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray) -> pa.RecordBatch:
-        new = np.r_[True, (ids[1:] != ids[:-1]) | (part[1:] != part[:-1])]
-        got = descend_many(np.cumsum(new) - 1, seq, x, y, w, space, h, cells)
-        at = np.flatnonzero(new)[got.group]
+        at, got = _descent(ids, part, seq, x, y, w, space, h, cells)
         cand = _listed(got.count, seq[got.who], x[got.who], y[got.who], w[got.who])
         return pa.RecordBatch.from_arrays([pa.array(ids[at]), pa.array(part[at], pa.int32()), pa.array(got.level, pa.int32()), pa.array(got.code, pa.int64()), cand], names)
 
     names = ["traj_id", "part", "level", "code", "cand"]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] | None = None
-        for batch in batches:
-            cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 5, 1, 2, 3, 4)]
-            held = cols if held is None else [np.concatenate(c) for c in zip(held, cols, strict=True)]
-            starts = np.flatnonzero(np.r_[True, (held[0][1:] != held[0][:-1]) | (held[1][1:] != held[1][:-1])])
-            # Whole groups only; the last one may go on.
-            cut = 0
-            for stop in starts[1:]:
-                if stop - cut >= TOGETHER:
-                    yield leaves_of(*(c[cut:stop] for c in held))
-                    cut = stop
-            held = [c[cut:] for c in held]
-        if held is not None and len(held[0]):
-            yield leaves_of(*held)
-
-    # A fixed number of tasks: the rows are few bytes and much work, so they aren't put together by their size.
-    tasks = int(wpoints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    leaves = deal.repartition(tasks, "traj_id", "part").sortWithinPartitions("traj_id", "part", "seq").mapInArrow(run, schema)
+    leaves = _dealt(deal).mapInArrow(lambda batches: _by_parts(batches, leaves_of), schema)
     if not (deal.agg(F.max("part")).first()[0] or 0):
         return leaves.drop("part")
     long = deal.where("part > 0").select("traj_id").distinct()
@@ -164,6 +143,78 @@ def descend(wpoints: DataFrame, space: Space, h: int, only_cells: DataFrame | No
     return whole.unionByName(pieces.mapInArrow(prune, f"traj_id long, level int, code long, cand {CAND}"))
 
 
+def named_cells(only_cells: DataFrame) -> np.ndarray | None:
+    """The cells (cell) in order, if tasks may know them all."""
+    rows = only_cells.select("cell").distinct().limit(MOST_CELLS + 1).collect()
+    return np.unique(np.array([r["cell"] for r in rows], np.int64)) if len(rows) <= MOST_CELLS else None
+
+
+def _dealt(deal: DataFrame) -> DataFrame:
+    # A fixed number of tasks: the rows are few bytes and much work, so they aren't put together by their size.
+    tasks = int(deal.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return deal.repartition(tasks, "traj_id", "part").sortWithinPartitions("traj_id", "part", "seq")
+
+
+def _by_parts(batches: Iterator[pa.RecordBatch], made: Callable[..., pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """What ``made`` gives for rows (traj_id, seq, x, y, w, part) of whole parts, some together."""
+    held: list[np.ndarray] | None = None
+    for batch in batches:
+        cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 5, 1, 2, 3, 4)]
+        held = cols if held is None else [np.concatenate(c) for c in zip(held, cols, strict=True)]
+        starts = np.flatnonzero(np.r_[True, (held[0][1:] != held[0][:-1]) | (held[1][1:] != held[1][:-1])])
+        # Whole groups only; the last one may go on.
+        cut = 0
+        for stop in starts[1:]:
+            if stop - cut >= TOGETHER:
+                yield made(*(c[cut:stop] for c in held))
+                cut = stop
+        held = [c[cut:] for c in held]
+    if held is not None and len(held[0]):
+        yield made(*held)
+
+
+def _descent(ids: np.ndarray, part: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray, space: Space, h: int, cells: np.ndarray | None) -> tuple[np.ndarray, Leaves]:
+    """Leaves of some parts, and the row that each leaf's part begins with."""
+    new = np.r_[True, (ids[1:] != ids[:-1]) | (part[1:] != part[:-1])]
+    got = descend_many(np.cumsum(new) - 1, seq, x, y, w, space, h, cells)
+    return np.flatnonzero(new)[got.group], got
+
+
+def lookups(wpoints: DataFrame, space: Space, h: int, only_cells: DataFrame, longest: int = LONGEST) -> DataFrame:
+    """The lookup index for some cells: ``candidates`` of ``descend``, made by the tasks that descend.
+
+    A leaf's cells follow one another among the cells in order, so no join is needed;
+    more cells than tasks may know, and long trajectories, take the two steps.
+    """
+    cells = named_cells(only_cells)
+    deal = wpoints.select("traj_id", "seq", "x", "y", "w", F.floor(F.col("seq") / longest).cast("int").alias("part"))
+    if cells is None or (deal.agg(F.max("part")).first()[0] or 0):
+        return candidates(descend(wpoints, space, h, only_cells, longest), space, h, only_cells)
+
+    def entries_of(ids: np.ndarray, part: np.ndarray, seq: np.ndarray, x: np.ndarray, y: np.ndarray, w: np.ndarray) -> pa.RecordBatch:
+        at, got = _descent(ids, part, seq, x, y, w, space, h, cells)
+        low = np.searchsorted(cells, got.code << (2 * (h - got.level)))
+        many = np.searchsorted(cells, (got.code + 1) << (2 * (h - got.level))) - low
+        leaf = np.repeat(np.arange(len(low)), many)
+        cell = cells[low[leaf] + _within(many)]
+        count = got.count[leaf]
+        who = got.who[np.repeat((np.cumsum(got.count) - got.count)[leaf], count) + _within(count)]
+        x0, y0, x1, y1 = np.repeat(rects_of(cell, h, space), count, axis=0).T
+        dx, dy = np.maximum(np.maximum(x0 - x[who], x[who] - x1), 0), np.maximum(np.maximum(y0 - y[who], y[who] - y1), 0)
+        lb, some = np.full(len(cell), np.inf), count > 0
+        if len(who):
+            lb[some] = np.minimum.reduceat(np.sqrt(dx * dx + dy * dy) / w[who], (np.cumsum(count) - count)[some])
+        cand = _listed(count, seq[who], x[who], y[who], w[who])
+        return pa.RecordBatch.from_arrays([pa.array(ids[at][leaf]), pa.array(cell, pa.int64()), cand, pa.array(lb)], ["traj_id", "cell", "cand", "lb"])
+
+    return _dealt(deal).mapInArrow(lambda batches: _by_parts(batches, entries_of), f"traj_id long, cell long, cand {CAND}, lb double")
+
+
+def _within(counts: np.ndarray) -> np.ndarray:
+    """0, 1, ... within each of some runs."""
+    return np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+
+
 def _cells_of(leaves: DataFrame, h: int, only_cells: DataFrame | None) -> DataFrame:
     """(traj_id, cell, cand): leaves as cells of level h, all or only some (cell)."""
     if only_cells is None:

@@ -102,7 +102,9 @@ def _walks(batches: Iterator[pa.RecordBatch], r: float) -> Iterator[pa.RecordBat
 def stay(points: DataFrame, r: float, chunk: int = 100_000, halo: int = 10_000) -> DataFrame:
     """``points`` (traj_id, seq without gaps, x, y, t) with the columns fwd and bwd."""
     slim = points.select("traj_id", "seq", "x", "y", "t")
-    longest = slim.agg(F.max("seq")).first()[0]
+    # Counted, for what gives seq need not be run for that.
+    most = slim.groupBy("traj_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
+    longest = None if most is None else most - 1
     schema = "traj_id long, seq int, x double, y double, t double, fwd double, bwd double"
     if longest is None or longest < chunk:
         # The window brings a trajectory's rows together, without a shuffle if they are so already.

@@ -12,7 +12,7 @@ than a group may be are finished by the set forms of ``merge``.
 from __future__ import annotations
 
 import pickle
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
 import numpy as np
@@ -29,7 +29,7 @@ from wayrank.session import checkpointed
 #: Random accesses of one round that may be broadcast to the index.
 FEW_PAIRS = 500_000
 #: Entries of a query's pages that may meet in one group.
-MOST_PAGE = 1_000_000
+MOST_PAGE = 4_000_000
 #: Answers of a round that the driver may hold, to hand them on as a local table.
 MOST_ANSWERS = 200_000
 
@@ -202,11 +202,17 @@ def whole_lists(places: DataFrame, k: int, method: str, stream: DataFrame, fetch
 COSTS = ("depth", "seq_access", "rand_access", "seen")
 
 
-def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int, growth: int = 4, stop_check: str = "round", ties: str = "any", most_page: int = MOST_PAGE) -> Found:  # noqa: ANN001
-    """Rounds of growing pages over places (query_id, i, x, y, cell; i from 0).
+def advance(places: DataFrame, k: int, method: str, page, fetch, **options) -> Found:  # noqa: ANN001
+    """One method's rounds, see ``advance_all``."""
+    return advance_all(places, k, (method,), page, fetch, **options)[method]
+
+
+def advance_all(places: DataFrame, k: int, methods: Sequence[str], page, fetch, *, first: int, growth: int = 4, stop_check: str = "round", ties: str = "any", most_page: int = MOST_PAGE) -> dict[str, Found]:  # noqa: ANN001
+    """Rounds of growing pages over places (query_id, i, x, y, cell; i from 0), for several methods at once:
+    a query goes on until all of them have stopped within its pages, which don't change their counts.
 
     ``page(places, upto)`` gives either entries (query_id, i, id, val, lb) of grid lists or
-    samples (query_id, i, id, val, rank, whole) in order, and for ``upto`` None a whole
+    samples (query_id, i, id, val, seq, whole), all up to some value of each list, and for ``upto`` None a whole
     stream (query_id, i, rank, id, val); ``fetch(pairs)`` gives exact distances. Per round
     pages and results are materialised; the driver gets the ids of queries that have stopped.
     """
@@ -216,13 +222,18 @@ def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int,
     most, left, todo, upto, answers, costs = max(known.values(), default=1), set(known), places, first, None, None
     by_round = stop_check == "round"
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def add(best: DataFrame, cost: DataFrame) -> None:
+        nonlocal answers, costs
+        answers, costs = (best, cost) if answers is None else (answers.unionByName(best), costs.unionByName(cost))
+
     while left:
         if upto * most > most_page:
-            found = whole_lists(todo, k, method, page(todo, None), fetch, stop_check, ties)
-            answers = found.answers if answers is None else answers.unionByName(found.answers)
-            costs = found.costs if costs is None else costs.unionByName(found.costs)
+            for at, method in enumerate(methods):
+                found = whole_lists(todo, k, method, page(todo, None), fetch, stop_check, ties)
+                add(*(df.withColumn("scheme", F.lit(at)) for df in (found.answers, found.costs)))
             break
-        plan, finish = _round(k, method, by_round, ties, upto)
+        plan, finish = _round(k, methods, by_round, ties, upto)
         # Dealt out by query to a fixed number of tasks: a group is few bytes and much work.
         read = page(todo, upto).join(sizes, "query_id").repartition(max(1, min(tasks, len(left))), "query_id")
         planned = checkpointed(read.groupBy("query_id").applyInPandas(plan, f"query_id {kind}, i int, id long, state binary"))
@@ -231,21 +242,21 @@ def advance(places: DataFrame, k: int, method: str, page, fetch, *, first: int,
         got = got.select("query_id", "i", F.col("traj_id").alias("id"), F.col("d").alias("val"))
         both = planned.where("state is not null").select("query_id", "state").unionByName(got, allowMissingColumns=True)
         both = both.repartition(max(1, min(tasks, len(left))), "query_id")
-        done = both.groupBy("query_id").applyInPandas(finish, f"query_id {kind}, rank int, traj_id long, dist double, depth long, seq_access long, rand_access long, seen long")
-        done = spark.createDataFrame(done.toArrow()) if len(left) * k <= MOST_ANSWERS else checkpointed(done)
-        best, cost = done.select("query_id", "rank", "traj_id", "dist"), done.where("rank = 1").select("query_id", *COSTS)
-        answers, costs = (best, cost) if answers is None else (answers.unionByName(best), costs.unionByName(cost))
-        left -= {r["query_id"] for r in cost.select("query_id").collect()}
-        upto *= growth
-        todo = places.where(F.col("query_id").isin(list(left))) if len(left) <= 1000 else places.join(cost.select("query_id"), "query_id", "left_anti")
+        done = both.groupBy("query_id").applyInPandas(finish, f"query_id {kind}, scheme int, rank int, traj_id long, dist double, depth long, seq_access long, rand_access long, seen long")
+        done = spark.createDataFrame(done.toArrow()) if len(left) * k * len(methods) <= MOST_ANSWERS else checkpointed(done)
+        add(done.select("query_id", "scheme", "rank", "traj_id", "dist"), done.where("rank = 1").select("query_id", "scheme", *COSTS))
+        stopped = done.where("rank = 1").select("query_id").distinct()
+        left -= {r["query_id"] for r in stopped.collect()}
+        upto = min(upto * growth, most_page // most) if upto * most <= most_page // 2 else upto * growth  # the largest page before whole lists
+        todo = places.where(F.col("query_id").isin(list(left))) if len(left) <= 1000 else places.join(stopped, "query_id", "left_anti")
         places = todo
     if answers is None:
-        empty = spark.createDataFrame([], f"query_id {kind}, rank int, traj_id long, dist double, {', '.join(f'{c} long' for c in COSTS)}")
-        return Found(empty.select("query_id", "rank", "traj_id", "dist"), empty.select("query_id", *COSTS))
-    return Found(answers, costs)
+        empty = spark.createDataFrame([], f"query_id {kind}, scheme int, rank int, traj_id long, dist double, {', '.join(f'{c} long' for c in COSTS)}")
+        answers, costs = empty.select("query_id", "scheme", "rank", "traj_id", "dist"), empty.select("query_id", "scheme", *COSTS)
+    return {m: Found(*(df.where(F.col("scheme") == at).drop("scheme") for df in (answers, costs))) for at, m in enumerate(methods)}
 
 
-def _round(k: int, method: str, by_round: bool, ties: str, upto: int) -> tuple[Callable, Callable]:
+def _round(k: int, methods: Sequence[str], by_round: bool, ties: str, upto: int) -> tuple[Callable, Callable]:
     """The two looks at a query's pages, as functions of its group."""
 
     def plan(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
@@ -255,11 +266,15 @@ def _round(k: int, method: str, by_round: bool, ties: str, upto: int) -> tuple[C
             rows, rank, ended = released(frame["lb"].to_numpy(float), i, val, id_, upto, m)
             i, id_, val = i[rows], id_[rows], val[rows]
         else:
-            rank, ended = frame["rank"].to_numpy(np.int64), bool(frame["whole"].iloc[0])
+            rows = np.lexsort((frame["seq"].to_numpy(), id_, val, i))
+            i, id_, val = i[rows], id_[rows], val[rows]
+            first = np.flatnonzero(np.r_[True, i[1:] != i[:-1]])
+            rank, ended = np.arange(len(i)) - np.repeat(first, np.diff(np.r_[first, len(i)])) + 1, bool(frame["whole"].iloc[0])
         p = read_page(i, rank, id_, val, m, ended)
-        ask = plan_fa(p, k, by_round) if method == "fa" else plan_ta(p, k, ties)
-        if ask is None:
+        asks = [plan_fa(p, k, by_round) if method == "fa" else plan_ta(p, k, ties) for method in methods]
+        if any(ask is None for ask in asks):
             return pd.DataFrame({"query_id": [], "i": [], "id": [], "state": []})
+        ask = np.unique(np.concatenate(asks))
         row, col = np.nonzero(np.isnan(p.vals[ask]))
         n = len(row)
         return pd.DataFrame({"query_id": [key[0]] * (n + 1), "i": [None, *col.tolist()], "id": [None, *p.ids[ask][row].tolist()], "state": [pickle.dumps(p), *[None] * n]}).astype({"i": "Int32", "id": "Int64"})
@@ -268,11 +283,14 @@ def _round(k: int, method: str, by_round: bool, ties: str, upto: int) -> tuple[C
         p: Page = pickle.loads(frame["state"].dropna().iloc[0])
         new = frame[frame["state"].isna()]
         p.vals[np.searchsorted(p.ids, new["id"].to_numpy(np.int64)), new["i"].to_numpy(np.int64)] = new["val"].to_numpy(float)
-        got = finish_fa(p, k, by_round) if method == "fa" else finish_ta(p, k, ties)
-        if got is None:
-            return pd.DataFrame({c: [] for c in ("query_id", "rank", "traj_id", "dist", *COSTS)})
-        best, cost = got
-        return pd.DataFrame({"query_id": key[0], "rank": np.arange(1, len(best) + 1, dtype=np.int32), "traj_id": p.ids[best], "dist": p.scores()[best], **cost})
+        got = [finish_fa(p, k, by_round) if method == "fa" else finish_ta(p, k, ties) for method in methods]
+        if any(g is None for g in got):
+            return pd.DataFrame({c: [] for c in ("query_id", "scheme", "rank", "traj_id", "dist", *COSTS)})
+        rows = [
+            pd.DataFrame({"query_id": key[0], "scheme": np.full(len(best), at, np.int32), "rank": np.arange(1, len(best) + 1, dtype=np.int32), "traj_id": p.ids[best], "dist": p.scores()[best], **cost})
+            for at, (best, cost) in enumerate(got)
+        ]
+        return pd.concat(rows)
 
     return plan, finish
 
@@ -284,6 +302,15 @@ def search(index: GridIndex, queries: DataFrame, k: int, method: str = "ta", *,
 
 def search_lists(lists: DataFrame, lookup: DataFrame, places: DataFrame, k: int, method: str = "ta", *, first: int | None = None, **options) -> Found:
     """The same over lists and lookups by cells of any kind, for places that have their cell."""
+    return _search_lists(lists, lookup, places, k, (method,), first, **options)[method]
+
+
+def search_all(index: GridIndex, queries: DataFrame, k: int, methods: Sequence[str] = ("ta", "fa"), *, first: int | None = None, **options) -> dict[str, Found]:
+    """Several methods on the same pages."""
+    return _search_lists(index.ordered, index.lookup, index.located(queries), k, methods, first, **options)
+
+
+def _search_lists(lists: DataFrame, lookup: DataFrame, places: DataFrame, k: int, methods: Sequence[str], first: int | None, **options) -> dict[str, Found]:
     places = at_hand(places)
     lists, lookup = in_cells(lists, places), in_cells(lookup, places)
 
@@ -292,7 +319,7 @@ def search_lists(lists: DataFrame, lookup: DataFrame, places: DataFrame, k: int,
             return traj_stream(lists, todo).select("query_id", "i", "rank", "id", "val")
         return page_of(lists, todo, upto).select("query_id", "i", "id", "val", "lb")
 
-    return advance(places, k, method, page, lambda pairs: lookup_distance(lookup, pairs), first=first or 32 * k, **options)
+    return advance_all(places, k, methods, page, lambda pairs: lookup_distance(lookup, pairs), first=first or 32 * k, **options)
 
 
 def ta(index: GridIndex, queries: DataFrame, k: int, **options) -> DataFrame:

@@ -7,14 +7,15 @@ trajectories themselves.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wayrank.operators.boundtree import BoundTree, nn_stream
+from wayrank.operators.boundtree import BoundTree, Guess, nn_stream, within
 from wayrank.operators.distance import weighted
 from wayrank.operators.gridindex import GridIndex, at_hand, lookup_distance
-from wayrank.operators.topk_grid import Found, advance
-from wayrank.session import checkpointed
+from wayrank.operators.topk_grid import Found, advance_all
 
 
 def scan_distance(wpoints: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -24,17 +25,24 @@ def scan_distance(wpoints: DataFrame, pairs: DataFrame) -> DataFrame:
     return asked.join(wpoints.select("traj_id", "x", "y", "w"), "traj_id").groupBy("query_id", "i", "traj_id").agg(F.min(d).alias("d"))
 
 
-def search(tree: BoundTree, wpoints: DataFrame, queries: DataFrame, k: int, method: str = "ta", *, index: GridIndex | None = None, first: int | None = None, stop_check: str = "round", ties: str = "any") -> Found:
+def search(tree: BoundTree, wpoints: DataFrame, queries: DataFrame, k: int, method: str = "ta", **options) -> Found:
     """tree-TA or tree-FA. Pages grow until every query stops; at the tree's end all samples have been read."""
+    return search_all(tree, wpoints, queries, k, (method,), **options)[method]
+
+
+def search_all(tree: BoundTree, wpoints: DataFrame, queries: DataFrame, k: int, methods: Sequence[str] = ("ta", "fa"), *, index: GridIndex | None = None, first: int | None = None, **options) -> dict[str, Found]:
+    """Several methods on the same pages."""
     n = tree.points.count()
     places = at_hand(index.located(queries) if index else queries.withColumn("cell", F.lit(0).cast("bigint")))
     fetch = (lambda pairs: lookup_distance(index.lookup, pairs)) if index else (lambda pairs: scan_distance(wpoints, pairs))
+    some = Guess(tree, n)
 
     def page(todo: DataFrame, upto: int | None) -> DataFrame:
-        got = nn_stream(tree, todo, min(upto or n, n)).select("query_id", "i", "rank", "id", "val")
-        return got if upto is None else got.withColumn("whole", F.lit(upto >= n))
+        if upto is None:
+            return nn_stream(tree, todo, n).select("query_id", "i", "rank", "id", "val")
+        return within(tree, some.limits(todo, upto)).select("query_id", "i", "id", "val", "seq").withColumn("whole", F.lit(upto >= n))
 
-    return advance(places, k, method, page, fetch, first=first or 64 * k, stop_check=stop_check, ties=ties)
+    return advance_all(places, k, methods, page, fetch, first=first or 64 * k, **options)
 
 
 def ta(tree: BoundTree, wpoints: DataFrame, queries: DataFrame, k: int, **options) -> DataFrame:

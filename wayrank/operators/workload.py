@@ -24,6 +24,16 @@ def unit_hash(a: Column, b: Column | int, seed: int) -> Column:
     return lehmer(a, b, seed).cast("double") / float(PRIME)
 
 
+def _picked(wpoints: DataFrame, count: int, seed: int) -> tuple[DataFrame, tuple[Column, Column]]:
+    order = (lehmer(F.col("traj_id"), 17, seed), F.col("traj_id"))
+    return wpoints.select("traj_id").distinct().orderBy(*order).limit(count), order
+
+
+def drawn(wpoints: DataFrame, count: int, seed: int = 42) -> DataFrame:
+    """All samples of the trajectories that ``stop_queries`` takes, of which it makes the same queries."""
+    return wpoints.join(F.broadcast(_picked(wpoints, count, seed)[0]), "traj_id", "left_semi")
+
+
 def stop_queries(wpoints: DataFrame, count: int, m: int, seed: int = 42, shift: float = 200.0, fraction: float = 0.10) -> DataFrame:
     """(query_id, i, x, y): each query takes a trajectory, m of its most important samples
     (the top ``fraction`` or m), and moves each by at most ``shift`` metres.
@@ -31,9 +41,7 @@ def stop_queries(wpoints: DataFrame, count: int, m: int, seed: int = 42, shift:
     Trajectories come in hash order, over again if there are fewer than ``count``.
     Trajectories with fewer than m samples give shorter queries.
     """
-    ids = wpoints.select("traj_id").distinct()
-    order = (lehmer(F.col("traj_id"), 17, seed), F.col("traj_id"))
-    few = ids.orderBy(*order).limit(count)
+    few, order = _picked(wpoints, count, seed)
     picked = few.withColumn("r", F.row_number().over(Window.orderBy(*order)) - 1)  # at most ``count`` rows
     n = F.count(F.lit(1)).over(Window.partitionBy())
     picked = picked.withColumn("n", n).select("traj_id", F.explode(F.sequence(F.col("r").cast("int"), F.lit(count - 1), F.col("n").cast("int"))).alias("query_id"))

@@ -33,9 +33,10 @@ def sparse(spark: SparkSession, d: str) -> DataFrame:
 
 def query_sets(wp: DataFrame, ms: tuple[int, ...], count: int = 20) -> DataFrame:
     """Query sets of several sizes m together; ``query_id % 100`` is m."""
-    q = None
+    # All sets take the same trajectories, which are read once.
+    picked, q = checkpointed(workload.drawn(wp, count)), None
     for m in ms:
-        one = workload.stop_queries(wp, count, m).withColumn("query_id", F.col("query_id") * 100 + m)
+        one = workload.stop_queries(picked, count, m).withColumn("query_id", F.col("query_id") * 100 + m)
         q = one if q is None else q.unionByName(one)
     return checkpointed(q)
 
@@ -43,31 +44,30 @@ def query_sets(wp: DataFrame, ms: tuple[int, ...], count: int = 20) -> DataFrame
 ALGORITHMS = ("grid_ta", "grid_fa", "tree_ta", "tree_fa")
 
 
-def costs_of(name: str, ix: gridindex.GridIndex, t: boundtree.BoundTree, wp: DataFrame, q: DataFrame, k: int) -> DataFrame:
-    kind, method = name.split("_")
-    return (topk_grid.search(ix, q, k, method) if kind == "grid" else topk_tree.search(t, wp, q, k, method, index=ix)).costs
+def costs_of(ix: gridindex.GridIndex, t: boundtree.BoundTree, wp: DataFrame, q: DataFrame, k: int) -> dict[str, DataFrame]:
+    """Costs of the four algorithms; those on the same lists read the same pages."""
+    found = {"grid": topk_grid.search_all(ix, q, k), "tree": topk_tree.search_all(t, wp, q, k, index=ix)}
+    return {name: found[name.split("_")[0]][name.split("_")[1]].costs for name in ALGORITHMS}
 
 
 def built(wp: DataFrame, q: DataFrame, h: int) -> tuple[gridindex.GridIndex, boundtree.BoundTree]:
+    """Both indexes; the lists are written once, and lookups find their entries in them."""
     space = grid.space_of(wp, 500.0)
-    ix = gridindex.build(wp, space, h, grid.located(q, space, h).select("cell"))
-    return gridindex.GridIndex(space, h, ix.lookup, checkpointed(ix.ordered)), boundtree.build(wp)
-
-
-def effect(wp: DataFrame, sets: tuple[tuple[int, ...], tuple[int, ...]], more: tuple[tuple[int, ...], tuple[int, ...]] | None = None, h: int = 5, count: int = 20) -> DataFrame:
-    """Mean costs (algorithm, m, k, depth, seq_access, rand_access) of the four algorithms over (ms, ks) and over ``more``."""
-    out, done = None, {}
-    for ms, ks in (sets, *((more,) if more else ())):
-        q = query_sets(wp, ms, count)
-        if not done:
-            every = query_sets(wp, tuple(sorted({*ms, *(more[0] if more else ())})), count)
-            done["built"] = built(wp, every, h)
-        ix, t = done["built"]
-        for k in ks:
-            for name in ALGORITHMS:
-                one = costs_of(name, ix, t, wp, q, k).groupBy((F.col("query_id") % 100).cast("int").alias("m"))
-                one = one.agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access")]).select(F.lit(name).alias("algorithm"), "m", F.lit(k).alias("k"), "depth", "seq_access", "rand_access")
-                out = one if out is None else out.unionByName(one)
+    cells = grid.located(q, space, h).select("cell")
+    lists = checkpointed(gridindex.ordered(gridindex.lookups(wp, space, h, cells)))
+    return gridindex.GridIndex(space, h, lists.drop("rank"), lists), boundtree.build(wp)
+
+
+def effect(wp: DataFrame, sets: tuple[tuple[int, ...], tuple[int, ...]], h: int = 5, count: int = 20) -> DataFrame:
+    """Mean costs (algorithm, m, k, depth, seq_access, rand_access) of the four algorithms over (ms, ks)."""
+    (ms, ks), out = sets, None
+    q = query_sets(wp, ms, count)
+    ix, t = built(wp, q, h)
+    for k in ks:
+        for name, costs in costs_of(ix, t, wp, q, k).items():
+            one = costs.groupBy((F.col("query_id") % 100).cast("int").alias("m"))
+            one = one.agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access")]).select(F.lit(name).alias("algorithm"), "m", F.lit(k).alias("k"), "depth", "seq_access", "rand_access")
+            out = one if out is None else out.unionByName(one)
     return out
 
 
@@ -140,8 +140,8 @@ def scalability(spark: SparkSession, d: str) -> DataFrame:
     for n in SIZES:
         many = checkpointed(carriers.picked(wp, n))
         ix, t = built(many, q, 6)
-        for name in ALGORITHMS:
-            one = costs_of(name, ix, t, many, q, 5).groupBy(F.lit(3).alias("m")).agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access")])
+        for name, costs in costs_of(ix, t, many, q, 5).items():
+            one = costs.groupBy(F.lit(3).alias("m")).agg(*[F.round(F.avg(c), 3).alias(c) for c in ("depth", "seq_access", "rand_access")])
             one = one.select(F.lit(n).alias("n"), F.lit(name).alias("algorithm"), "m", F.lit(5).alias("k"), "depth", "seq_access", "rand_access")
             out = one if out is None else out.unionByName(one)
     return out
