@@ -135,3 +135,11 @@ def test_many_trajectories_are_walked_at_once(spark, monkeypatch):
 def test_weighing_starts_no_task_group_per_trajectory(spark, sf):
     plan = planner.executed(importance.stay(carriers.walk_user(spark, sf), 50.0))
     assert "FlatMapGroups" not in plan and "MapInArrow" in plan and planner.exchanges(importance.stay(carriers.walk_user(spark, sf), 50.0)) == 1
+
+
+def test_rates_of_trajectories_walk_stays_once(spark, sf):
+    points = carriers.walk_user(spark, sf)
+    got = importance.weigh(points, importance.PerTrajectory())
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1
+    longest = got.groupBy("traj_id").agg(F.max("dwell").alias("d"), F.max("w").alias("w")).where("d > 0").collect()
+    assert longest and all(abs(r["w"] - 0.99) < 1e-12 for r in longest)

@@ -184,9 +184,10 @@ class PerTrajectory:
     top: float = 0.99
 
     def apply(self, dwelt: DataFrame) -> DataFrame:
-        longest = dwelt.groupBy("traj_id").agg(F.max("dwell").alias("_longest"))
+        # A window and no join with an aggregate, for which all stays would be walked twice.
+        longest = F.max("dwell").over(Window.partitionBy("traj_id"))
         alpha = F.when(F.col("_longest") > 0, F.lit(-math.log1p(-self.top)) / F.col("_longest")).otherwise(0.0)
-        return dwelt.join(longest, "traj_id").withColumn("w", score(F.col("dwell"), alpha)).drop("_longest")
+        return dwelt.where("traj_id is not null").withColumn("_longest", longest).withColumn("w", score(F.col("dwell"), alpha)).drop("_longest")
 
 
 @dataclass(frozen=True)
