@@ -9,6 +9,7 @@ import pytest
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from wayrank import workloads
 from wayrank.operators import boundtree, distance, dominance, exact, grid, gridindex, measures, merge, ranks, resample, topk_grid, topk_tree
 from wayrank.plans import planner
 from wayrank.session import checkpointed
@@ -263,6 +264,18 @@ def test_leaves_of_the_places_only(walks):
     assert tuple(gridindex.sizes_over(nodes, cells).first()) == (whole.count(), whole.select("cell").distinct().count())
 
 
+def test_skew_search_leaves_only_rows_for_the_end(spark, walks):
+    """Bounds are reckoned with rectangles made per cell, and the searches' figures are taken one after the other, not in one last plan."""
+    space = grid.space_of(walks[0], 500.0)
+    cells = checkpointed(grid.linear_quadtree(walks[0], space, 40, 5))
+    plan = gridindex.over_leaves(walks[0], space, cells, 5)._jdf.queryExecution().optimizedPlan().toString()
+    assert "POWER" not in plan.upper()
+    out = workloads.skew_search(spark, "/root/testdata/sf0.001")
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Window" not in plan and "Aggregate" not in plan
+    assert sorted((r["carrier"], r["grid"]) for r in out.collect()) == [(c, g) for c in ("spot_user", "walk_user") for g in ("quadtree", "uniform")]
+
+
 def test_descent_to_asked_cells_compares_few_pairs(monkeypatch):
     rng = np.random.default_rng(8)
     x, y = np.cumsum(rng.uniform(-3, 3, 600)), np.cumsum(rng.uniform(-3, 3, 600))

@@ -25,7 +25,7 @@ from wayrank.operators.distance import MOST_PLACES
 from wayrank.operators.dominance import box_prune, disc_prune, rival_prune
 from wayrank.operators.grid import Space, located, rect_of, rects_of
 from wayrank.operators.ranks import rank_by_range
-from wayrank.session import checkpointed
+from wayrank.session import checkpointed, sized
 
 CAND = "array<struct<seq:int,x:double,y:double,w:double>>"
 
@@ -355,13 +355,16 @@ def over_leaves(wpoints: DataFrame, space: Space, cells: DataFrame, max_level: i
     if nodes is None:
         below = F.sequence(F.expr(f"shiftleft(code, 2 * ({max_level} - level))"), F.expr(f"shiftleft(code + 1, 2 * ({max_level} - level)) - 1"))
         nodes = descend(wpoints, space, max_level, None if places is None else cells.select(F.explode(below).alias("cell")))
-    above = nodes.join(containing(cells), ["level", "code"]).select("traj_id", "c_level", "c_code", "cand")
-    c = cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"))
-    below = ancestors(nodes.select("traj_id", "level", "code", "cand")).join(c, ["c_level", "c_code"])
+    cells = checkpointed(cells.select("level", "code"))
+    # Rectangles are reckoned per cell, not per entry: their formula is long, and cells are few.
+    corners = [v.alias(n) for v, n in zip(rect_of(F.col("code"), F.col("level"), space), ("x0", "y0", "x1", "y1"), strict=True)]
+    c = checkpointed(cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"), leaf_name(F.col("level"), F.col("code")).alias("cell"), *corners))
+    above = nodes.join(sized(containing(cells)), ["level", "code"]).select("traj_id", "c_level", "c_code", "cand")
+    below = ancestors(nodes.select("traj_id", "level", "code", "cand")).join(sized(c.select("c_level", "c_code")), ["c_level", "c_code"])
     # A trajectory has one node around a leaf, or some within it.
     joined = below.groupBy("traj_id", "c_level", "c_code").agg(F.array_distinct(F.flatten(F.collect_list("cand"))).alias("cand"))
-    named = above.unionByName(joined).withColumn("cell", leaf_name(F.col("c_level"), F.col("c_code")))
-    return named.withColumn("lb", cell_bound(F.col("cand"), *rect_of(F.col("c_code"), F.col("c_level"), space))).select("traj_id", "cell", "cand", "lb")
+    named = above.unionByName(joined).join(sized(c), ["c_level", "c_code"])
+    return named.withColumn("lb", cell_bound(F.col("cand"), *map(F.col, ("x0", "y0", "x1", "y1")))).select("traj_id", "cell", "cand", "lb")
 
 
 def containing(cells: DataFrame) -> DataFrame:
@@ -380,8 +383,8 @@ def sizes_over(nodes: DataFrame, cells: DataFrame) -> DataFrame:
     """One row (entries, cells) of the whole lookup index over linear-quadtree leaves, counted
     on the descents' leaves: an entry is written for every trajectory and leaf, which is not needed to count it."""
     c = cells.select(F.col("level").alias("c_level"), F.col("code").alias("c_code"))
-    around = nodes.groupBy("level", "code").agg(F.count(F.lit(1)).alias("n")).join(containing(cells), ["level", "code"]).select("c_level", "c_code", "n")
-    within = ancestors(nodes.select("traj_id", "level", "code")).join(c, ["c_level", "c_code"]).distinct().groupBy("c_level", "c_code").agg(F.count(F.lit(1)).alias("n"))
+    around = nodes.groupBy("level", "code").agg(F.count(F.lit(1)).alias("n")).join(sized(containing(cells)), ["level", "code"]).select("c_level", "c_code", "n")
+    within = ancestors(nodes.select("traj_id", "level", "code")).join(sized(c), ["c_level", "c_code"]).distinct().groupBy("c_level", "c_code").agg(F.count(F.lit(1)).alias("n"))
     by_cell = around.unionByName(within).groupBy("c_level", "c_code").agg(F.sum("n").alias("n"))
     return by_cell.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("entries"), F.count(F.lit(1)).alias("cells"))
 

@@ -327,9 +327,11 @@ def _cells_searched(spark: SparkSession, d: str, carrier: str, h: int = 6, capac
         lookup = checkpointed(gridindex.over_leaves(wp, space, cells, h, at, nodes))
         lists = checkpointed(gridindex.ordered(lookup))
         costs = checkpointed(topk_grid.search_lists(lists, lookup, at, 5).costs)
-        read = measures.list_reads(lists, at, costs).agg(F.round(F.avg("entries"), 3).alias("entries_read"))
-        one = gridindex.sizes_over(nodes, cells).crossJoin(read).crossJoin(costs.agg(F.round(F.avg("depth"), 3).alias("depth")))  # one row each
-        one = one.select(F.lit(carrier).alias("carrier"), F.lit(name).alias("grid"), "*")
+        # Each figure is taken where its tables are at hand: what is left for the end is rows, not one plan of all searches.
+        read = checkpointed(measures.list_reads(lists, at, costs).agg(F.round(F.avg("entries"), 3).alias("entries_read")))
+        size = checkpointed(gridindex.sizes_over(nodes, cells))
+        one = size.crossJoin(read).crossJoin(costs.agg(F.round(F.avg("depth"), 3).alias("depth")))  # one row each
+        one = checkpointed(one.select(F.lit(carrier).alias("carrier"), F.lit(name).alias("grid"), "*"))
         out = one if out is None else out.unionByName(one)
     return out
 
