@@ -768,6 +768,25 @@ def test_near_copies_come_through_simhash_and_its_trees(spark, real, monkeypatch
     assert linked and 10**6 in kept and 10**6 + 1 not in kept and 10**6 + 2 in kept
 
 
+def test_every_pair_of_a_wide_bucket_is_compared(spark, monkeypatch):
+    """All texts in one bucket of many chunks: near copies are found wherever they are dealt to, and a large group's strays too."""
+    rng = np.random.default_rng(11)
+    word = [f"w{i}" for i in range(500)]
+    texts = [" ".join(rng.choice(word, 60)) for _ in range(20)]
+    data = [(i, t) for i, t in enumerate(texts)] + [(100 + i, "also " + t) for i, t in enumerate(texts)]
+    data += [(200 + i, f"{texts[0]} n{i}") for i in range(12)]
+    far = texts[0].split()
+    data += [(300 + i, " ".join([*far[: 60 - 3 * i], *[f"v{j}" for j in range(3 * i)]])) for i in range(1, 9)]
+    monkeypatch.setattr(shingles, "bands_of", lambda *a: np.array([7], np.int64))
+    df = spark.createDataFrame([(i, t, "en", "a", 1) for i, t in data], DOCS).repartition(3)
+    want = {min(i for i, _ in group): {i for i, _ in group} for _, _, group in brute_kept(data)}
+    for chunk in (1, 2, 5):
+        got = defaultdict(set)
+        for r in shingles.near_groups(df, chunk=chunk).collect():
+            got[r["component_id"]].add(r["doc_id"])
+        assert got == want, chunk
+
+
 def test_one_row_of_each_group_stays_whatever_the_ids(spark):
     rng = np.random.default_rng(5)
     word = [f"w{i}" for i in range(60)]
